@@ -7,6 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 
 
+def op2_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import toxicity_chain
+
+    return toxicity_chain.predict(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_bpe_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     from topojoin import _tokenizer_assets
 
@@ -15,11 +21,31 @@ def op4_bpe_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_lexicon.encode_decode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op5_length_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import length_buckets
+
+    return length_buckets.pack(table(spark, sf_dir, "documents"))
+
+
+def op7_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import quality_fm
+
+    return quality_fm.scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op9_cdc_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import cdc_dedup
+
+    return cdc_dedup.report(table(spark, sf_dir, "documents"))
+
+
 def op10_pii_boost(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import pii_boost
 
     return pii_boost.find(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op4_bpe_lexicon, op10_pii_boost)}
+QUERIES = {f.__name__: f for f in (
+    op2_toxicity_chain, op4_bpe_lexicon, op5_length_buckets, op7_quality_fm, op9_cdc_dedup, op10_pii_boost
+)}
 ORACLE: dict[str, str] = {}
