@@ -7,6 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 
 
+def op1_permutation_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import permutation_index
+
+    return permutation_index.nearest(table(spark, sf_dir, "embeddings"))
+
+
 def op2_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import toxicity_chain
 
@@ -33,6 +39,12 @@ def op7_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_fm.scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op8_norm_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import norm_topk
+
+    return norm_topk.top_products(table(spark, sf_dir, "embeddings"))
+
+
 def op9_cdc_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import cdc_dedup
 
@@ -46,6 +58,23 @@ def op10_pii_boost(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    op2_toxicity_chain, op4_bpe_lexicon, op5_length_buckets, op7_quality_fm, op9_cdc_dedup, op10_pii_boost
+    op1_permutation_index, op2_toxicity_chain, op4_bpe_lexicon, op5_length_buckets, op7_quality_fm,
+    op8_norm_topk, op9_cdc_dedup, op10_pii_boost
 )}
-ORACLE: dict[str, str] = {}
+#: The exact search. Integer products, so both engines agree to the last digit.
+_OP8 = """
+WITH v AS (
+  SELECT CAST(vec_id AS BIGINT) AS vec_id, list_transform(embedding, x -> CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS vec
+  FROM embeddings
+  WHERE embedding IS NOT NULL AND len(embedding) > 0
+    AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0
+), s AS (
+  SELECT q.vec_id AS query_id, x.vec_id, CAST(list_dot_product(CAST(q.vec AS DOUBLE[]), CAST(x.vec AS DOUBLE[])) AS BIGINT) AS score
+  FROM v q JOIN v x ON q.vec_id % 100 = 0 AND q.vec_id <> x.vec_id
+), r AS (
+  SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM s
+)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 10
+"""
+
+ORACLE: dict[str, str] = {"op8_norm_topk": _OP8}
