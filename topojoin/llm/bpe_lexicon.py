@@ -14,11 +14,14 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
+import mmap
 import os
 import re
+import struct
 import tempfile
 import unicodedata
 import uuid
+from bisect import bisect_left
 from collections import Counter
 
 import numpy as np
@@ -84,12 +87,16 @@ class Splitter:
 class Merger:
     """Exact merging of one word: lowest rank first, leftmost among equals."""
 
+    #: Symbols up to which a plain list of ranks beats a heap.
+    SHORT = 48
+
     def __init__(self, path: str):
         spec = json.load(open(path))
         model = spec["model"]
         self.vocab, self.suffix = model["vocab"], model["end_of_word_suffix"] or ""
         merges = [tuple(m) if not isinstance(m, str) else tuple(m.split(" ")) for m in model["merges"]]
         self.rank = {m: i for i, m in enumerate(merges)}
+        self.joined = [a + b for a, b in merges]
         self.chars = byte_chars()
 
     def ids(self, word: str) -> list[int]:
@@ -97,6 +104,23 @@ class Merger:
         if not sym:
             return []
         sym[-1] += self.suffix
+        sym = self._short(sym) if len(sym) <= self.SHORT else self._long(sym)
+        return [self.vocab[s] for s in sym if s in self.vocab]
+
+    def _short(self, sym: list[str]) -> list[str]:
+        none, get = len(self.joined), self.rank.get
+        ranks = [get(p, none) for p in zip(sym, sym[1:])]
+        while ranks and (r := min(ranks)) < none:
+            i = ranks.index(r)
+            sym[i : i + 2] = [self.joined[r]]
+            del ranks[i]
+            if i < len(ranks):
+                ranks[i] = get((sym[i], sym[i + 1]), none)
+            if i:
+                ranks[i - 1] = get((sym[i - 1], sym[i]), none)
+        return sym
+
+    def _long(self, sym: list[str]) -> list[str]:
         n, rank = len(sym), self.rank
         nxt, prv, heap = list(range(1, n + 1)), list(range(-1, n - 1)), []
 
@@ -119,7 +143,7 @@ class Merger:
             offer(i)
             if prv[i] >= 0:
                 offer(prv[i])
-        return [self.vocab[s] for s in sym if s and s in self.vocab]
+        return [s for s in sym if s]
 
 
 def compile_lexicon(entries: list[tuple[str, list[int]]], path: str) -> None:
@@ -174,20 +198,25 @@ class Lexicon:
     """A compiled lexicon, memory-mapped."""
 
     def __init__(self, path: str):
-        data = np.memmap(path, np.int32, "r")
-        cut = 7 + np.cumsum(data[:7].astype(np.int64))[:-1]
-        self.first, self.label, self.target, self.skip, self.final, self.ends, self.out = np.split(data[7:], cut - 7)
+        with open(path, "rb") as f:
+            self.map = mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ)
+        data = memoryview(self.map).cast("i")
+        at, parts = 7, []
+        for n in data[:7]:
+            parts.append(data[at : at + n])
+            at += n
+        self.first, self.label, self.target, self.skip, self.final, self.ends, self.out = parts
         self.root = len(self.final) - 1
 
     def ids(self, word: str) -> list[int] | None:
-        state, number = self.root, 0
-        for c in word:
-            lo, hi = int(self.first[state]), int(self.first[state + 1])
-            at = lo + int(np.searchsorted(self.label[lo:hi], ord(c)))
-            if at == hi or self.label[at] != ord(c):
+        state, number, first, label = self.root, 0, self.first, self.label
+        for c in map(ord, word):
+            hi = first[state + 1]
+            at = bisect_left(label, c, first[state], hi)
+            if at == hi or label[at] != c:
                 return None
-            number += int(self.skip[at])
-            state = int(self.target[at])
+            number += self.skip[at]
+            state = self.target[at]
         return self.out[self.ends[number] : self.ends[number + 1]].tolist() if self.final[state] else None
 
 
@@ -255,8 +284,8 @@ class Codec:
     def __init__(self, path: str, lexicon: Lexicon | None):
         self.splitter, self.merger, self.lexicon = Splitter(path), Merger(path), lexicon
         self.token = {i: t for t, i in self.merger.vocab.items()} | {i: t for t, i in self.splitter.special.items()}
-        self.memo = Memo(lambda w: np.array(self.word_ids(w), "<u4").tobytes())
-        self.spoken = Memo(lambda b: " ".join(self.token[i] for i in np.frombuffer(b, "<u4").tolist()))
+        self.memo = Memo(lambda w: struct.pack(f"<{len(i := self.word_ids(w))}I", *i))
+        self.spoken = Memo(lambda b: " ".join(map(self.token.__getitem__, struct.unpack(f"<{len(b) // 4}I", b))))
 
     def word_ids(self, word: str) -> list[int]:
         known = self.lexicon.ids(word) if self.lexicon else None
