@@ -33,6 +33,12 @@ def op5_length_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return length_buckets.pack(table(spark, sf_dir, "documents"))
 
 
+def op6_parity_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import parity_join
+
+    return parity_join.components(table(spark, sf_dir, "documents"))
+
+
 def op7_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import quality_fm
 
@@ -58,7 +64,8 @@ def op10_pii_boost(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    op1_permutation_index, op2_toxicity_chain, op4_bpe_lexicon, op5_length_buckets, op7_quality_fm,
+    op1_permutation_index, op2_toxicity_chain, op4_bpe_lexicon, op5_length_buckets,
+    op6_parity_join, op7_quality_fm,
     op8_norm_topk, op9_cdc_dedup, op10_pii_boost
 )}
 #: The exact search. Integer products, so both engines agree to the last digit.
