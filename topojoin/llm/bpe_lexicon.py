@@ -29,10 +29,10 @@ from pyspark import SparkFiles
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .common import Memo, map_rows
+from .common import Memo, map_rows, materialise
 
 #: Words compiled into the automaton, by corpus frequency. A bound of the driver's memory.
-LEXICON_WORDS = 60_000
+LEXICON_WORDS = 100_000
 #: Distinct words that a counting task holds before it hands its counts on.
 COUNT_FLUSH = 300_000
 LONGEST_WORD = 64
@@ -263,18 +263,28 @@ def _map_with_rest(docs: DataFrame, make, schema: StructType) -> DataFrame:
     return docs.select("text").mapInArrow(run, schema)
 
 
+def frequent_words(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> list[str]:
+    """At most ``most`` words, the most frequent of the corpus; never more than those reach the driver.
+
+    Counts are put in classes of an eighth of an octave, and whole classes are taken from the top.
+    """
+    counts = word_counts(docs, path).where((F.col("n") > 1) & (F.length("word") <= LONGEST_WORD))
+    counts = materialise(counts.withColumn("class", F.floor(F.log2("n") * 8).cast("int")), "words")
+    least, total = 1 << 30, 0
+    for r in counts.groupBy("class").count().orderBy(F.desc("class")).collect():  # 512 classes at most
+        if total + r["count"] > most:
+            break
+        least, total = r["class"], total + r["count"]
+    return [r.word for r in counts.where(F.col("class") >= least).select("word").collect()]
+
+
 def build_lexicon(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> str:
     """Compile the corpus's most frequent words; returns the name under which executors find the file."""
-    spark = docs.sparkSession
-    top = (
-        word_counts(docs, path).where(F.length("word") <= LONGEST_WORD)
-        .orderBy(F.desc("n"), "word").limit(most).select("word").collect()
-    )
     merger = Merger(path)
     name = f"lexicon-{uuid.uuid4().hex}.bin"
     local = os.path.join(tempfile.mkdtemp(), name)
-    compile_lexicon([(r.word, merger.ids(r.word)) for r in top], local)
-    spark.sparkContext.addFile(local)
+    compile_lexicon([(w, merger.ids(w)) for w in frequent_words(docs, path, most)], local)
+    docs.sparkSession.sparkContext.addFile(local)
     return name
 
 

@@ -19,6 +19,12 @@ def op2_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity_chain.predict(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import suffix_dedup
+
+    return suffix_dedup.report(table(spark, sf_dir, "documents"))
+
+
 def op4_bpe_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     from topojoin import _tokenizer_assets
 
@@ -64,7 +70,7 @@ def op10_pii_boost(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    op1_permutation_index, op2_toxicity_chain, op4_bpe_lexicon, op5_length_buckets,
+    op1_permutation_index, op2_toxicity_chain, op3_suffix_dedup, op4_bpe_lexicon, op5_length_buckets,
     op6_parity_join, op7_quality_fm,
     op8_norm_topk, op9_cdc_dedup, op10_pii_boost
 )}
