@@ -7,6 +7,7 @@ them in Arrow batches.
 
 from __future__ import annotations
 
+import datetime
 import heapq
 from collections import defaultdict
 from dataclasses import dataclass
@@ -193,10 +194,13 @@ class _Job:
         return ds.dataset([p for _, p in at], filesystem=at[0][0], format="parquet")
 
     @staticmethod
-    def condition(pred):
+    def condition(pred, schema: pa.Schema):
         out = None
         for c, op, v in pred or []:
-            e = getattr(ds.field(c), _OPS[op])(v)
+            kind = schema.field(c).type
+            if isinstance(v, datetime.datetime) and v.tzinfo and kind.tz is None:
+                v = v.astimezone(datetime.timezone.utc).replace(tzinfo=None)  # files hold instants in UTC
+            e = getattr(ds.field(c), _OPS[op])(pa.scalar(v, kind))
             out = e if out is None else out & e
         return out
 
@@ -234,12 +238,15 @@ class _Job:
             if self.algorithm == "index" and self.how in ("inner", "left", "left_semi", "left_anti"):
                 seek = data
             else:
-                inner = data.to_table(filter=self.condition(self.s_pred))
+                inner = data.to_table(filter=self.condition(self.s_pred, data.schema))
         if self.algorithm == "merge" and inner.num_rows:
             inner = inner.sort_by([(y, "ascending") for _, y in self.pairs])
         inner_keys = self.keys(inner, 1, "_s")
         met = np.zeros(inner.num_rows, bool)
-        outer = self.dataset(t_paths).to_batches(filter=self.condition(self.t_pred), batch_size=self.batch_rows) if t_paths else []
+        outer = []
+        if t_paths:
+            data = self.dataset(t_paths)
+            outer = data.to_batches(filter=self.condition(self.t_pred, data.schema), batch_size=self.batch_rows)
         for batch in outer:
             if not batch.num_rows:
                 continue
@@ -274,7 +281,7 @@ class _Job:
 
     def looked_up(self, data: ds.Dataset, tk: pa.Table) -> pa.Table:
         """Inner rows that can match a batch: statistics skip row groups, the key list skips rows."""
-        cond = self.condition(self.s_pred)
+        cond = self.condition(self.s_pred, data.schema)
         for i, (_, y) in enumerate(self.pairs):
             c = tk.column(f"k{i}").cast(self.s_schema.field(y).type)
             values = pc.unique(pc.drop_null(c))
