@@ -29,7 +29,7 @@ from pyspark import SparkFiles
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .common import Memo, map_rows, materialise
+from .common import Memo, bounded_batches, map_rows, materialise
 
 #: Words compiled into the automaton, by corpus frequency. A bound of the driver's memory.
 LEXICON_WORDS = 100_000
@@ -260,6 +260,7 @@ def _map_with_rest(docs: DataFrame, make, schema: StructType) -> DataFrame:
                 yield from out(each(batch.slice(at, 256).column(0).to_pylist()))
         yield from out(rest())
 
+    bounded_batches(docs.sparkSession)
     return docs.select("text").mapInArrow(run, schema)
 
 

@@ -1,12 +1,14 @@
 """N-gram Jaccard join through parity sketches.
 
-A document's shingles are hashed into blocks of a bit sketch; each shingle flips one
-bit, so two sketches differ in no more bits than the sets differ in shingles. In a
-band of sizes the similarity asked for bounds that difference by some d, and with
-more than d blocks at least one block must be equal: equal blocks are the join
-keys (pigeonhole). Blocks that hold next to nothing would be equal by chance; there
-are enough spare blocks that a document may pass over a number of these, and one
-with more of them joins them with the blocks of a second, independent partition.
+A document's shingles are XOR-ed into the blocks of a sketch, each shingle into one
+block, so two sketches differ in no more blocks than the sets differ in shingles.
+In a band of sizes the similarity asked for bounds that difference by some d, and
+with more than d blocks at least one block must be equal: equal blocks are the join
+keys (pigeonhole). Empty blocks are equal by chance; there are enough spare blocks
+that a document may pass over a number of these, and one with more of them joins
+them with the blocks of a second, independent partition. A small sketch of single
+bits, whose Hamming distance bounds the difference from below, looks at candidates
+before whole sets do.
 
 Equal sets are one node from the start. Among the nodes of an equal block only the
 edges to its smallest node are tested first, strongest first; nodes that end in
@@ -29,13 +31,11 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import BinaryType, IntegerType, LongType, StructField, StructType
 
-from .common import Memo, map_rows, materialise, partitions
+from .common import Memo, bounded_batches, map_rows, materialise, partitions
 from .components import connected
 
 #: Similarity in hundredths: link when 100 * intersection >= SIMILAR * union.
 SIMILAR = 85
-#: Bits of a block that may be set for it to count as next to nothing; share of spare blocks; d up to which all keys combine two partitions.
-WEAK_BITS, SPARE, BOTH_UP_TO = 1, 0.08, 5
 SKETCH_WORDS = 8
 FLUSH_RECORDS = 400_000
 
@@ -76,7 +76,7 @@ class Bands:
     """Bands of set sizes: sets that can link lie in the same band or in neighbours."""
 
     def __init__(self, similar: int):
-        self.similar, self.top = similar, [0]
+        self.similar, self.top, self.sizes = similar, [0], {}
 
     def of(self, n: int) -> int:
         while self.top[-1] < n:
@@ -89,20 +89,31 @@ class Bands:
         self.of(self.top[-1] + 1) if band >= len(self.top) else None
         return 2 * self.top[band] * (100 - self.similar) // (100 + self.similar)
 
-
-def _blocks(h: np.ndarray, k: int, seed: int) -> np.ndarray:
-    """The k blocks of the sketch, 64 bits each."""
-    out = np.zeros(k, np.uint64)
-    if seed:
-        h = mix(h + _U(seed))
-    block = ((h >> _U(32)) * _U(k)) >> _U(32)
-    bit = _U(1) << (h & _U(63))
+    def blocks(self, band: int) -> tuple[int, int]:
+        """(d, blocks): over d blocks by as many spare ones as the band's sets are likely to leave empty."""
+        if band not in self.sizes:
+            d, spare = self.difference(band), 1
+            least = self.top[max(band - 2, 0)] + 1  # of the band before, whose sets join here too
+            while spare < d:
+                k = d + 1 + spare
+                empty = k * np.exp(-least / k)
+                if spare >= empty + 2.5 * np.sqrt(empty):
+                    break
+                spare += 1
+            self.sizes[band] = d, d + 1 + spare
+        return self.sizes[band]
+
+
+def _blocks(h: np.ndarray, k: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """The k blocks of the sketch, 64 bits each, and which of them no shingle is in."""
+    out, empty = np.zeros(k, np.uint64), np.ones(k, bool)
     if seed:
-        np.bitwise_xor.at(out, block.astype(np.int64), bit)
-    elif len(h):  # h ascends, so do the blocks
-        start = np.flatnonzero(np.concatenate([[True], block[1:] != block[:-1]]))
-        out[block[start].astype(np.int64)] = np.bitwise_xor.reduceat(bit, start)
-    return out
+        h = np.sort(mix(h + _U(seed)))
+    block = (((h >> _U(32)) * _U(k)) >> _U(32)).astype(np.int64)  # h ascends, so do the blocks
+    start = np.flatnonzero(np.concatenate([[True], block[1:] != block[:-1]]))
+    out[block[start]] = np.bitwise_xor.reduceat(mix(h), start)
+    empty[block[start]] = False
+    return out, empty
 
 
 def block_keys(h: np.ndarray, bands: Bands) -> np.ndarray:
@@ -111,21 +122,15 @@ def block_keys(h: np.ndarray, bands: Bands) -> np.ndarray:
         return np.zeros(0, np.uint64)
     own, out = bands.of(len(h)), []
     for band in (own, own + 1):
-        d = bands.difference(band)
+        d, k = bands.blocks(band)
         if not d:
             continue  # only equal sets can link
-        two = lambda d=d, band=band: mix(_blocks(h, d + 1, 0x5851) + mix(np.arange(d + 1, dtype=np.uint64) * _MULT[1] + _U(band)))
-        if d <= BOTH_UP_TO:
-            one = mix(_blocks(h, d + 1, 0) ^ mix(np.arange(d + 1, dtype=np.uint64) * _MULT[0] + _U(band)))
-            out.append(mix((one[:, None] * _MULT[2]) ^ two()[None, :]).ravel())
-            continue
-        k = d + 1 + int(np.ceil(SPARE * (d + 1)))
-        bits = _blocks(h, k, 0)
+        bits, empty = _blocks(h, k, 0)
         one = mix(bits ^ mix(np.arange(k, dtype=np.uint64) * _MULT[0] + _U(band)))
-        weak = np.bitwise_count(bits) <= WEAK_BITS
-        out.append(one[~weak])
-        if weak.sum() > k - d - 1:
-            out.append(mix((one[weak][:, None] * _MULT[2]) ^ two()[None, :]).ravel())
+        out.append(one[~empty])
+        if empty.sum() > k - d - 1:  # a linked set may share nothing but empty blocks with this one
+            two = mix(_blocks(h, d + 1, 0x5851)[0] + mix(np.arange(d + 1, dtype=np.uint64) * _MULT[1] + _U(band)))
+            out.append(mix((one[empty][:, None] * _MULT[2]) ^ two[None, :]).ravel())
     return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
 
@@ -185,6 +190,7 @@ def records(docs: DataFrame, words: int, similar: int, parts: int) -> DataFrame:
         if size:
             yield _packed(held, parts)
 
+    bounded_batches(docs.sparkSession)
     return docs.select("text").mapInArrow(run, BLOBS)
 
 

@@ -77,10 +77,10 @@ QUERIES = {f.__name__: f for f in (
 #: The exact search. Integer products, so both engines agree to the last digit.
 _OP8 = """
 WITH v AS (
-  SELECT CAST(vec_id AS BIGINT) AS vec_id, list_transform(embedding, x -> CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS vec
+  SELECT CAST(vec_id AS BIGINT) AS vec_id, list_transform(embedding, lambda x: CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS vec
   FROM embeddings
   WHERE embedding IS NOT NULL AND len(embedding) > 0
-    AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0
+    AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
 ), s AS (
   SELECT q.vec_id AS query_id, x.vec_id, CAST(list_dot_product(CAST(q.vec AS DOUBLE[]), CAST(x.vec AS DOUBLE[])) AS BIGINT) AS score
   FROM v q JOIN v x ON q.vec_id % 100 = 0 AND q.vec_id <> x.vec_id

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import BinaryType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import map_rows, materialise, partitions
+from .common import bounded_batches, map_rows, materialise, partitions
 
 LENGTH, GRAM = 100, 40
 #: Bytes of text that a task scans at once (positions take 20 bits), records that it holds, bytes that one sort takes.
@@ -163,6 +163,7 @@ def scanned(docs: DataFrame, parts: int) -> DataFrame:
         if size:
             yield from _packed(held, parts)
 
+    bounded_batches(docs.sparkSession)
     return docs.select("doc_id", "text").mapInArrow(run, FOUND)
 
 
