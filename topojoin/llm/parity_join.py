@@ -38,6 +38,8 @@ from .components import connected
 SIMILAR = 85
 SKETCH_WORDS = 8
 FLUSH_RECORDS = 400_000
+#: Sets of a cell when the nodes around a hub are tested.
+CELL_MEMBERS, CELL_LOST = 512, 256
 
 _U = np.uint64
 _MULT = [_U(0x9E3779B97F4A7C15), _U(0xC2B2AE3D27D4EB4F), _U(0x165667B19E3779F9), _U(0xD6E8FEB86659FD93)]
@@ -295,23 +297,8 @@ class JaccardJoin:
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The pairs (a, b) that link, by their whole sets."""
         pairs = materialise(pairs.select("a", "b"), "pairs")
-        need = pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct()
-        ids = need.join(self.sets.select("sid", "doc"), "sid").select(F.col("doc").alias("doc_id"), "sid")
-        texts = self.docs.join(ids, "doc_id").select("sid", "text")
-        words, similar = self.words, self.similar
-
-        def shingle():
-            shingler = Shingler(words)
-
-            def run(sids, texts):
-                sets = [shingler(t) for t in texts]
-                ok = [i for i, s in enumerate(sets) if set_id(s) == sids[i]]  # a repeated doc_id has several texts
-                yield [sids[i] for i in ok], [sets[i].tobytes() for i in ok]
-
-            return run
-
-        schema = StructType([StructField("sid", LongType()), StructField("bag", BinaryType())])
-        sets = materialise(map_rows(texts, ["sid", "text"], shingle, schema).dropDuplicates(["sid"]), "sets")
+        sets = self.bags(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct())
+        similar = self.similar
         side = lambda x: sets.select(F.col("sid").alias(x), F.col("bag").alias(f"bag_{x}"))
         both = pairs.join(side("a"), "a").join(side("b"), "b")
 
@@ -330,31 +317,82 @@ class JaccardJoin:
         out = StructType([StructField("a", LongType()), StructField("b", LongType())])
         return materialise(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64), "linked")
 
+    def bags(self, need: DataFrame) -> DataFrame:
+        """sid, bag: the whole set of each named node."""
+        ids = need.join(self.sets.select("sid", "doc"), "sid").select(F.col("doc").alias("doc_id"), "sid")
+        texts = self.docs.join(ids, "doc_id").select("sid", "text")
+        words = self.words
+
+        def shingle():
+            shingler = Shingler(words)
+
+            def run(sids, texts):
+                sets = [shingler(t) for t in texts]
+                ok = [i for i, s in enumerate(sets) if set_id(s) == sids[i]]  # a repeated doc_id has several texts
+                yield [sids[i] for i in ok], [sets[i].tobytes() for i in ok]
+
+            return run
+
+        schema = StructType([StructField("sid", LongType()), StructField("bag", BinaryType())])
+        return materialise(map_rows(texts, ["sid", "text"], shingle, schema).dropDuplicates(["sid"]), "sets")
+
     def apart(self, pairs: DataFrame, labels: DataFrame) -> DataFrame:
         """Pairs whose ends are not yet in one component."""
         side = lambda x: labels.select(F.col("node").alias(x), F.col("component").alias(f"c_{x}"))
         both = pairs.join(side("a"), "a", "left").join(side("b"), "b", "left")
         return both.where(F.coalesce("c_a", "a") != F.coalesce("c_b", "b")).select(*pairs.columns)
 
-    def within_blocks(self, open_edges: DataFrame) -> DataFrame:
-        """Nodes that stand apart from their block's smallest node, with the block's other nodes."""
+    def around_hubs(self, open_edges: DataFrame, labels: DataFrame) -> DataFrame:
+        """Links of nodes that stand apart from a block's smallest node to other nodes of its blocks.
+
+        Both sides of a hub are dealt into chunks of bounded size, each pair of chunks
+        is one task's cell with the whole sets, and a cell hands on one link for each
+        node and component that it reaches.
+        """
         hubs = open_edges.select(F.col("b").alias("hub")).distinct()
-        held = self.groups.join(hubs, "hub")
 
         def spread():
-            def run(keys, hub, members):
-                for k, h, m in zip(keys, hub, members):
+            def run(hub, members):
+                for h, m in zip(hub, members):
                     s = np.frombuffer(m, np.int64)
-                    yield np.full(len(s), k), np.full(len(s), h), s
+                    yield np.full(len(s), h), s
 
             return run
 
-        schema = StructType([StructField(c, LongType()) for c in ("key", "hub", "sid")])
-        rows = materialise(map_rows(held, ["key", "hub", "members"], spread, schema), "members")
-        lost = rows.join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["sid", "hub"], "left_semi").select("key", F.col("sid").alias("a"))
-        return lost.join(rows.select("key", F.col("sid").alias("b")), "key").where("a <> b").select(
-            F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")
-        ).distinct()
+        pair = StructType([StructField(c, LongType()) for c in ("hub", "sid")])
+        around = materialise(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct(), "around")
+        lost = around.join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
+        sizes = around.groupBy("hub").agg(F.count("*").alias("n")).join(lost.groupBy("hub").agg(F.count("*").alias("m")), "hub")
+        sizes = sizes.select("hub", F.ceil(F.col("n") / CELL_MEMBERS).cast("int").alias("n"), F.ceil(F.col("m") / CELL_LOST).cast("int").alias("m"))
+        named = labels.select(F.col("node").alias("sid"), "component")
+        bags = self.bags(around.join(sizes.select("hub"), "hub", "left_semi").select("sid").distinct()).join(named, "sid", "left").select(
+            "sid", "bag", F.coalesce("component", "sid").alias("component")
+        )
+        chunk = lambda most, seed: F.pmod(F.xxhash64("sid", F.lit(seed)), F.col(most)).cast("int")
+        along = lambda most: F.explode(F.sequence(F.lit(0), F.col(most) - 1))
+        left = lost.join(sizes, "hub").withColumn("i", chunk("m", 1)).withColumn("j", along("n")).join(bags, "sid").select("hub", "i", "j", "sid", "component", "bag")
+        right = around.join(sizes, "hub").withColumn("j", chunk("n", 2)).withColumn("i", along("m")).join(bags, "sid").select("hub", "i", "j", "sid", "component", "bag")
+        similar = self.similar
+
+        def cell(a: pa.Table, b: pa.Table) -> pa.Table:
+            out: list[tuple[int, int]] = []
+            if a.num_rows and b.num_rows:
+                sets = [np.frombuffer(x.as_py(), np.uint64) for x in b.column("bag")]
+                size, whole = np.array([len(s) for s in sets]), np.concatenate(sets)
+                start = np.concatenate([[0], np.cumsum(size)[:-1]])
+                sid, comp = b.column("sid").to_numpy(), b.column("component").to_numpy()
+                for own, mine, bag in zip(a.column("sid").to_pylist(), a.column("component").to_pylist(), a.column("bag")):
+                    s = np.frombuffer(bag.as_py(), np.uint64)
+                    at = np.minimum(np.searchsorted(s, whole), len(s) - 1)
+                    common = np.add.reduceat((s[at] == whole).astype(np.int64), start)
+                    hit = np.flatnonzero((100 * common >= similar * (len(s) + size - common)) & (comp != mine))
+                    _, first = np.unique(comp[hit], return_index=True)
+                    out += [(own, int(sid[hit[i]])) for i in first]
+            return pa.table([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], names=["a", "b"])
+
+        keys = ("hub", "i", "j")
+        left, right = materialise(left, "lost"), materialise(right, "kept")  # also keeps apart the columns that both take from ``around``
+        return materialise(left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(cell, "a long, b long"), "linked")
 
     def components(self) -> DataFrame:
         edges = materialise(self.edges, "edges")
@@ -362,8 +400,8 @@ class JaccardJoin:
         top = likely.groupBy("a").agg(F.max(F.struct("w", "b")).alias("best")).select("a", F.col("best.b").alias("b"))
         links = self.verified(top)
         labels = connected(links)
-        for candidates in (lambda: self.apart(likely, labels), lambda: self.plausible(self.apart(self.within_blocks(self.apart(edges, labels)), labels))):
-            more = self.verified(candidates())
+        for step in (lambda: self.verified(self.apart(likely, labels)), lambda: self.around_hubs(self.apart(edges, labels), labels)):
+            more = step()
             if not more.isEmpty():
                 links = links.unionByName(more)
                 labels = connected(links)
