@@ -45,6 +45,13 @@ def normal(c: Column, kind: DataType) -> Column:
     return c + F.lit(0.0).cast(kind) if isinstance(kind, (FloatType, DoubleType)) else c
 
 
+def present(df: DataFrame, keys: list[str]) -> DataFrame:
+    """Rows without a null key. (``dropna`` would also drop NaN, which matches itself.)"""
+    for k in keys:
+        df = df.where(F.col(k).isNotNull())
+    return df
+
+
 @dataclass
 class Sides:
     """Both inputs under internal names: keys k0.., columns l0.. and r0..."""

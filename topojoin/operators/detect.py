@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
-from ..keys import Sides
+from ..keys import Sides, present
 from .costs import CostModel
 
 #: Most hot keys that are held on the driver and broadcast; beyond it they stay a table and join by shuffle.
@@ -13,7 +13,7 @@ PINNED = 200_000
 
 def exact(df: DataFrame, keys: list[str], threshold: float | None = None, fraction: float | None = None) -> DataFrame:
     """Keys with more rows than an absolute threshold (or, for comparison, a share of all rows)."""
-    counts = df.select(*keys).dropna(how="any").groupBy(*keys).agg(F.count("*").alias("m"))
+    counts = present(df.select(*keys), keys).groupBy(*keys).agg(F.count("*").alias("m"))
     if fraction is not None:
         total = df.agg(F.count("*").alias("total"))
         return counts.crossJoin(F.broadcast(total)).where(F.col("m") > F.col("total") * fraction).drop("total")
@@ -22,14 +22,14 @@ def exact(df: DataFrame, keys: list[str], threshold: float | None = None, fracti
 
 def sampled(df: DataFrame, keys: list[str], threshold: float, fraction: float = 0.1, seed: int = 7) -> DataFrame:
     """Counts of a sample, scaled up."""
-    counts = df.select(*keys).dropna(how="any").sample(False, fraction, seed).groupBy(*keys).agg(F.count("*").alias("m"))
+    counts = present(df.select(*keys), keys).sample(False, fraction, seed).groupBy(*keys).agg(F.count("*").alias("m"))
     return counts.withColumn("m", F.round(F.col("m") / fraction).cast("long")).where(F.col("m") > threshold)
 
 
 def sketch(df: DataFrame, keys: list[str], threshold: float, max_items: int = 4096, verify: bool = True) -> DataFrame:
     """Frequent-items sketch of bounded size; ``verify`` counts its candidates exactly."""
     name = F.to_json(F.struct(*keys))
-    named = df.select(*keys).dropna(how="any").withColumn("_name", name)
+    named = present(df.select(*keys), keys).withColumn("_name", name)
     top = min(max_items // 4, 1024)
     found = named.agg(F.expr(f"approx_top_k(_name, {top}, {max_items})").alias("t")).select(F.explode("t").alias("t"))
     found = found.select(F.col("t.item").alias("_name"), F.col("t.count").alias("m")).where(F.col("m") > threshold)
@@ -42,7 +42,7 @@ def sketch(df: DataFrame, keys: list[str], threshold: float, max_items: int = 40
 
 def from_stats(stats: DataFrame, keys: list[str], threshold: float, count: str = "m") -> DataFrame:
     """Keys of a table of known or estimated counts (a histogram, a manifest, a past run)."""
-    return stats.select(*keys, F.col(count).cast("long").alias("m")).where(F.col("m") > threshold).dropna(how="any")
+    return present(stats.select(*keys, F.col(count).cast("long").alias("m")).where(F.col("m") > threshold), keys)
 
 
 DETECTORS = {"exact": exact, "sampled": sampled, "sketch": sketch}
@@ -91,7 +91,7 @@ def sides_hot(s: Sides, costs: CostModel, n: int, mode: str, dop_rule: str, thre
         find = DETECTORS[mode]
         hot = find(s.left, s.keys, limit, **options).select(*s.keys).union(find(s.right, s.keys, limit, **options).select(*s.keys)).distinct()
     else:
-        hot = given.dropna(how="any").distinct()
+        hot = present(given, s.keys).distinct()
     hot, rows = pinned(hot)
     if rows is not None and not rows:
         return _empty(hot, s.keys), []

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
-from ..keys import Sides
+from ..keys import Sides, present
 
 
 def _named(left: DataFrame, reduced: DataFrame, s: Sides) -> DataFrame:
@@ -14,7 +14,7 @@ def _named(left: DataFrame, reduced: DataFrame, s: Sides) -> DataFrame:
 def semi_join(left: DataFrame, right: DataFrame, on) -> DataFrame:
     """Rows of ``left`` that have a partner; only the right side's distinct keys move."""
     s = Sides.of(left, right, on)
-    return _named(left, s.left.join(s.right.select(*s.keys).dropna(how="any").distinct(), s.keys, "left_semi"), s)
+    return _named(left, s.left.join(present(s.right.select(*s.keys), s.keys).distinct(), s.keys, "left_semi"), s)
 
 
 #: Bits of a word of the filter; the filter has ``bits`` in all and is broadcast, so its size is fixed by the parameter.
@@ -29,7 +29,7 @@ def bloom(left: DataFrame, right: DataFrame, on, bits: int = 1 << 20, hashes: in
     """
     s = Sides.of(left, right, on)
     slot = lambda i: F.pmod(F.xxhash64(*s.keys, F.lit(i)), F.lit(bits))
-    marks = s.right.select(*s.keys).dropna(how="any").select(F.explode(F.array(*(slot(i) for i in range(hashes)))).alias("slot"))
+    marks = present(s.right.select(*s.keys), s.keys).select(F.explode(F.array(*(slot(i) for i in range(hashes)))).alias("slot"))
     words = marks.groupBy(F.floor(F.col("slot") / _WORD).cast("int").alias("word")).agg(
         F.bit_or(F.pow(F.lit(2.0), F.col("slot") % _WORD).cast("long")).alias("set")
     )
@@ -39,4 +39,4 @@ def bloom(left: DataFrame, right: DataFrame, on, bits: int = 1 << 20, hashes: in
         kept = kept.withColumn("_slot", slot(i)).join(
             w, (F.floor(F.col("_slot") / _WORD).cast("int") == F.col("_word")) & (F.col("_set").bitwiseAND(F.pow(F.lit(2.0), F.col("_slot") % _WORD).cast("long")) != 0), "left_semi"
         ).drop("_slot")
-    return _named(left, kept.dropna(how="any", subset=s.keys), s)
+    return _named(left, present(kept, s.keys), s)

@@ -20,7 +20,7 @@ from dataclasses import replace
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from ..keys import OUTER, Sides, kind_of
+from ..keys import OUTER, Sides, kind_of, present
 from ..session import materialise, partitions
 from . import detect, partitioner, witness
 from .costs import CostModel
@@ -98,7 +98,7 @@ def skew_join(
             threshold, rule, shard, rotate, placement, "none", on_illegal, **options,
         )
     if one_sided:
-        s = replace(s, right=s.right.select(*s.keys).dropna(how="any").distinct())
+        s = replace(s, right=present(s.right.select(*s.keys), s.keys).distinct())
     given = None
     if hot is not None:
         given = hot.select(*(F.col(x).cast(s.left.schema[k].dataType).alias(k) for (x, _), k in zip(s.pairs, s.keys)))
@@ -179,7 +179,7 @@ class _Core:
     def dealt(self, df: DataFrame, hot: DataFrame, side: str) -> DataFrame:
         preserved = OUTER.get(self.how, {"L"})
         if side not in preserved:
-            df = df.dropna(how="any", subset=self.keys)
+            df = present(df, self.keys)
         return partitioner.assign(df, hot, side, self.keys, self.n, self.shard, self.rotate, self.grid, self.small)
 
     def full(self, l: DataFrame, r: DataFrame, hot: DataFrame) -> DataFrame:

@@ -17,7 +17,7 @@ def enrich(stream: DataFrame, dim: DataFrame, on, hot: DataFrame, how: str = "le
     if how not in ("inner", "left"):
         raise ValueError("a stream can be enriched by an inner or a left join")
     pairs = key_pairs(on)
-    listed = F.broadcast(hot.select(*(F.col(x).alias(f"_h{i}") for i, (x, _) in enumerate(pairs))).dropna().distinct().withColumn("_hot", F.lit(True)))
+    listed = F.broadcast(hot.select(*(F.col(x).alias(f"_h{i}") for i, (x, _) in enumerate(pairs))).distinct().withColumn("_hot", F.lit(True)))
     match = lambda cols: [F.col(c) == F.col(f"_h{i}") for i, c in enumerate(cols)]
     spread = stream.join(listed, match([x for x, _ in pairs]), "left").withColumn(
         "_salt", F.when(F.col("_hot"), F.pmod(F.xxhash64(*stream.columns), F.lit(salt))).otherwise(0).cast("int")
