@@ -7,6 +7,8 @@ from pyspark.sql import DataFrame, functions as F
 from .common import materialise
 
 MOST_ROUNDS = 40
+#: Links of a written file, nearly: few files for few links.
+FILE_ROWS = 200_000
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -20,9 +22,9 @@ def connected(links: DataFrame) -> DataFrame:
     Minima are aggregated before the shuffle and joined back, so a node with very
     many links is not gathered in one task. Each round is written out.
     """
-    edges = materialise(
-        links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "links"
-    )
+    files = links.count() // FILE_ROWS + 1
+    edges = links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    edges = materialise(edges.coalesce(files), "links")
     state = _state(edges)
     for _ in range(MOST_ROUNDS):
         both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -31,7 +33,7 @@ def connected(links: DataFrame) -> DataFrame:
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         hung = large.join(least, "u")
         small = hung.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(hung.select("u", F.col("m").alias("v")))
-        edges = materialise(small.where("u <> v").distinct(), "stars")
+        edges = materialise(small.where("u <> v").distinct().coalesce(files), "stars")
         new = _state(edges)
         if new == state:
             break

@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import BinaryType, IntegerType, LongType, StructField, StructType
 
-from .common import Memo, bounded_batches, map_rows, materialise, partitions
+from .common import Memo, bounded_batches, kept, map_rows, materialise, partitions
 from .components import connected
 
 #: Similarity in hundredths: link when 100 * intersection >= SIMILAR * union.
@@ -296,7 +296,7 @@ class JaccardJoin:
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The pairs (a, b) that link, by their whole sets."""
-        pairs = materialise(pairs.select("a", "b"), "pairs")
+        pairs = kept(pairs.select("a", "b"))
         sets = self.bags(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct())
         similar = self.similar
         side = lambda x: sets.select(F.col("sid").alias(x), F.col("bag").alias(f"bag_{x}"))
@@ -315,7 +315,7 @@ class JaccardJoin:
             return run
 
         out = StructType([StructField("a", LongType()), StructField("b", LongType())])
-        return materialise(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64), "linked")
+        return kept(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64))
 
     def bags(self, need: DataFrame) -> DataFrame:
         """sid, bag: the whole set of each named node."""
@@ -360,8 +360,8 @@ class JaccardJoin:
             return run
 
         pair = StructType([StructField(c, LongType()) for c in ("hub", "sid")])
-        around = materialise(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct(), "around")
-        lost = around.join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
+        around = kept(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct())
+        lost = around.select(F.col("hub").alias("hub"), F.col("sid").alias("sid")).join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
         sizes = around.groupBy("hub").agg(F.count("*").alias("n")).join(lost.groupBy("hub").agg(F.count("*").alias("m")), "hub")
         sizes = sizes.select("hub", F.ceil(F.col("n") / CELL_MEMBERS).cast("int").alias("n"), F.ceil(F.col("m") / CELL_LOST).cast("int").alias("m"))
         named = labels.select(F.col("node").alias("sid"), "component")
@@ -391,12 +391,12 @@ class JaccardJoin:
             return pa.table([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], names=["a", "b"])
 
         keys = ("hub", "i", "j")
-        left, right = materialise(left, "lost"), materialise(right, "kept")  # also keeps apart the columns that both take from ``around``
-        return materialise(left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(cell, "a long, b long"), "linked")
+        anew = lambda df: df.select(*(F.col(c).alias(c) for c in df.columns))  # noqa: E731  both take columns from ``around``
+        return kept(anew(left).groupBy(*keys).cogroup(anew(right).groupBy(*keys)).applyInArrow(cell, "a long, b long"))
 
     def components(self) -> DataFrame:
-        edges = materialise(self.edges, "edges")
-        likely = materialise(self.plausible(edges), "likely")
+        edges = kept(self.edges)
+        likely = kept(self.plausible(edges))
         top = likely.groupBy("a").agg(F.max(F.struct("w", "b")).alias("best")).select("a", F.col("best.b").alias("b"))
         links = self.verified(top)
         labels = connected(links)
@@ -423,6 +423,6 @@ def components(docs: DataFrame, words: int = 4, similar: int = SIMILAR) -> DataF
 
 
 def keep_one(docs: DataFrame, words: int = 5, similar: int = 80) -> DataFrame:
-    """The documents that are the smallest of their component, all columns unchanged."""
-    kept = components(docs, words, similar).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(kept.withColumnRenamed("doc_id", "_kept"), F.col("doc_id").cast("long") == F.col("_kept"), "left_semi")
+    """The documents that are the smallest of their component, all columns unchanged. Rows without an id stay."""
+    found = components(docs, words, similar).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
+    return docs.join(found, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
