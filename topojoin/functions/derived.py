@@ -42,10 +42,9 @@ def words(df: DataFrame, text: str = "text", name: str = "word") -> DataFrame:
     return df.withColumn(name, F.explode(F.split(F.col(text), " ", -1)))
 
 
-def ngrams(text: Column, n: int = 4, unit: str = "word") -> Column:
-    """Array of the n-grams of a text, natively."""
-    parts = F.split(text, " ", -1) if unit == "word" else F.split(text, "", -1)
-    count = F.size(parts) - n + 1
-    return F.when(count < 1, F.array().cast("array<string>")).otherwise(
-        F.transform(F.sequence(F.lit(1), F.greatest(count, F.lit(1))), lambda i: F.array_join(F.slice(parts, i, n), " " if unit == "word" else ""))
-    )
+def ngrams(df: DataFrame, text: str = "text", n: int = 4, unit: str = "word", name: str = "gram") -> DataFrame:
+    """One row per n-gram of a text, natively. The text is split once: the parts are a column of their own."""
+    parts = df.select(F.split(F.col(text), " " if unit == "word" else "", -1).alias("_parts")).where(F.size("_parts") >= n)
+    shifted = [F.slice("_parts", F.lit(i + 1), F.size("_parts") - (n - 1)) for i in range(n)]
+    grams = F.transform(F.arrays_zip(*(f"p{i}" for i in range(n))), lambda z: F.concat_ws(" " if unit == "word" else "", *(z[f"p{i}"] for i in range(n))))
+    return parts.select(*(x.alias(f"p{i}") for i, x in enumerate(shifted))).select(F.explode(grams).alias(name))

@@ -32,8 +32,7 @@ def _join(left, right, on, how: str, plan: str, **options) -> DataFrame:
 
 def w0(spark: SparkSession, sf_dir: str, n: int = 4, unit: str = "word") -> DataFrame:
     """Counts of n-grams over all texts."""
-    docs = table(spark, sf_dir, "documents").select(derived.ngrams(F.col("text"), n, unit).alias("g"))
-    return docs.select(F.explode("g").alias("gram")).groupBy("gram").agg(F.count("*").alias("n"))
+    return derived.ngrams(table(spark, sf_dir, "documents"), "text", n, unit).groupBy("gram").agg(F.count("*").alias("n"))
 
 
 def ranged_lines(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
