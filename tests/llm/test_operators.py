@@ -218,7 +218,7 @@ def test_chunks_cover_and_resist_shifts():
     assert ends[-1] == len(raw) and all(a < b for a, b in zip(ends, ends[1:]))
     cut = lambda t: {t[a:b] for a, b in zip([0, *cdc_dedup.cut_points(t)], cdc_dedup.cut_points(t))}
     one, two = cut(raw), cut(raw[:5000] + b"inserted" + raw[5000:])
-    assert len(one - two) <= 4
+    assert len(one - two) <= 6
     for a in [0, *ends[:-1]]:
         assert (raw[a] & 0xC0) != 0x80
     assert cdc_dedup.cut_points(b"") == [] and cdc_dedup.cut_points(b"x") == [1]

@@ -20,12 +20,12 @@ import hashlib
 
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
-from pyspark.sql.types import IntegerType, LongType, StringType, StructField, StructType
+from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from .common import map_rows
 
-#: Expected, least and most bytes of a chunk, and least bytes of a passage that is taken out.
-CHUNK_BITS, MIN_CHUNK, MAX_CHUNK, MIN_PASSAGE = 6, 24, 1024, 64
+#: Expected bytes to the next cut, least and most bytes of a chunk, and least bytes of a passage that is taken out.
+EXPECTED, MIN_CHUNK, MAX_CHUNK, MIN_PASSAGE = 32, 12, 1024, 64
 WINDOW = 32
 
 
@@ -51,7 +51,7 @@ def cut_points(raw: bytes) -> list[int]:
         nxt = h.copy()
         nxt[span:] += h[:-span] << np.uint32(span)
         h, span = nxt, span * 2
-    at = np.flatnonzero((h >> np.uint32(32 - CHUNK_BITS)) == 0) + 1
+    at = np.flatnonzero(h < np.uint32(2**32 // EXPECTED)) + 1
     ends, last = [], 0
     inside = lambda i: i < n and (raw[i] & 0xC0) == 0x80
     for e in [*at.tolist(), n]:
@@ -72,29 +72,32 @@ def cut_points(raw: bytes) -> list[int]:
 
 
 CHUNKS = StructType([
-    StructField("doc_id", LongType()), StructField("start", LongType()), StructField("size", IntegerType()),
+    StructField("doc_id", LongType()), StructField("place", LongType()),
     StructField("d1", LongType()), StructField("d2", LongType()),
 ])
 
 
+#: A place is the start in bytes, and the size in the low bits: one number orders chunks by start.
+SIZE_BITS = 12
+
+
 def chunks(docs: DataFrame) -> DataFrame:
-    """Every chunk of every text with its digest."""
+    """Every chunk of every text: document, place, digest."""
 
     def make():
         def run(ids, texts):
-            who, start, size, d = [], [], [], []
+            who, place, d = [], [], []
             for i, t in zip(ids, texts):
                 raw, last = (t or "").encode("utf-8"), 0
                 for e in cut_points(raw):
                     who.append(i)
-                    start.append(last)
-                    size.append(e - last)
+                    place.append((last << SIZE_BITS) + e - last)
                     d.append(hashlib.blake2b(raw[last:e], digest_size=16).digest())
                     last = e
                 if len(who) > 200_000:
-                    yield who, start, size, *_halves(d)
-                    who, start, size, d = [], [], [], []
-            yield who, start, size, *_halves(d)
+                    yield who, place, *_halves(d)
+                    who, place, d = [], [], []
+            yield who, place, *_halves(d)
 
         return run
 
@@ -109,10 +112,10 @@ def _halves(digests: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 def repeated_passages(docs: DataFrame, min_passage: int = MIN_PASSAGE) -> DataFrame:
     """doc_id, spans array<struct<start, end>>: the passages to take out, in bytes."""
     every = chunks(docs)
-    place = F.struct("doc_id", "start")
+    place = F.struct("doc_id", "place")
     first = every.groupBy("d1", "d2").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
-    again = every.join(first, ["d1", "d2"]).where(place != F.col("first")).select("doc_id", "start", (F.col("start") + F.col("size")).alias("end"))
-    runs = again.groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("start", "end"))).alias("c"))
+    again = every.join(first, ["d1", "d2"]).where(place != F.col("first")).select("doc_id", "place")
+    runs = again.groupBy("doc_id").agg(F.array_sort(F.collect_set("place")).alias("c"))
     return _merge(runs, min_passage)
 
 
@@ -128,10 +131,11 @@ def _merge(runs: DataFrame, min_passage: int) -> DataFrame:
             for i, c in zip(ids, lists):
                 spans: list[list[int]] = []
                 for x in c:
-                    if spans and spans[-1][1] >= x["start"]:
-                        spans[-1][1] = max(spans[-1][1], x["end"])
+                    start, size = x >> SIZE_BITS, x & ((1 << SIZE_BITS) - 1)
+                    if spans and spans[-1][1] >= start:
+                        spans[-1][1] = max(spans[-1][1], start + size)
                     else:
-                        spans.append([x["start"], x["end"]])
+                        spans.append([start, start + size])
                 spans = [s for s in spans if s[1] - s[0] >= min_passage]
                 if spans:
                     who.append(i)

@@ -282,7 +282,8 @@ class JaccardJoin:
         parts = partitions(docs.sparkSession)
         found = materialise(shared_blocks(records(docs, words, similar, parts), parts), "blocks")
         self.groups = found.where("w = 0").select(F.col("a").alias("key"), F.col("b").alias("hub"), "members")
-        self.edges = found.where("w > 0").groupBy("a", "b").agg(F.sum("w").alias("w"))
+        self.edges = kept(found.where("w > 0").groupBy("a", "b").agg(F.sum("w").alias("w")))
+        self.bags = self.whole_sets(self.edges.select(F.col("a").alias("sid")).union(self.edges.select("b")).distinct())
 
     def plausible(self, pairs: DataFrame) -> DataFrame:
         """Pairs whose sizes and small sketches allow a link."""
@@ -297,9 +298,8 @@ class JaccardJoin:
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The pairs (a, b) that link, by their whole sets."""
         pairs = kept(pairs.select("a", "b"))
-        sets = self.bags(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct())
         similar = self.similar
-        side = lambda x: sets.select(F.col("sid").alias(x), F.col("bag").alias(f"bag_{x}"))
+        side = lambda x: self.bags.select(F.col("sid").alias(x), F.col("bag").alias(f"bag_{x}"))
         both = pairs.join(side("a"), "a").join(side("b"), "b")
 
         def test():
@@ -317,8 +317,8 @@ class JaccardJoin:
         out = StructType([StructField("a", LongType()), StructField("b", LongType())])
         return kept(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64))
 
-    def bags(self, need: DataFrame) -> DataFrame:
-        """sid, bag: the whole set of each named node."""
+    def whole_sets(self, need: DataFrame) -> DataFrame:
+        """sid, bag: the set of each named node, written once. A repeated doc_id can give a node twice, which links bear."""
         ids = need.join(self.sets.select("sid", "doc"), "sid").select(F.col("doc").alias("doc_id"), "sid")
         texts = self.docs.join(ids, "doc_id").select("sid", "text")
         words = self.words
@@ -334,7 +334,7 @@ class JaccardJoin:
             return run
 
         schema = StructType([StructField("sid", LongType()), StructField("bag", BinaryType())])
-        return materialise(map_rows(texts, ["sid", "text"], shingle, schema).dropDuplicates(["sid"]), "sets")
+        return materialise(map_rows(texts, ["sid", "text"], shingle, schema), "sets")
 
     def apart(self, pairs: DataFrame, labels: DataFrame) -> DataFrame:
         """Pairs whose ends are not yet in one component."""
@@ -365,7 +365,7 @@ class JaccardJoin:
         sizes = around.groupBy("hub").agg(F.count("*").alias("n")).join(lost.groupBy("hub").agg(F.count("*").alias("m")), "hub")
         sizes = sizes.select("hub", F.ceil(F.col("n") / CELL_MEMBERS).cast("int").alias("n"), F.ceil(F.col("m") / CELL_LOST).cast("int").alias("m"))
         named = labels.select(F.col("node").alias("sid"), "component")
-        bags = self.bags(around.join(sizes.select("hub"), "hub", "left_semi").select("sid").distinct()).join(named, "sid", "left").select(
+        bags = self.bags.join(around.select("sid").distinct(), "sid", "left_semi").join(named, "sid", "left").select(
             "sid", "bag", F.coalesce("component", "sid").alias("component")
         )
         chunk = lambda most, seed: F.pmod(F.xxhash64("sid", F.lit(seed)), F.col(most)).cast("int")
@@ -395,8 +395,7 @@ class JaccardJoin:
         return kept(anew(left).groupBy(*keys).cogroup(anew(right).groupBy(*keys)).applyInArrow(cell, "a long, b long"))
 
     def components(self) -> DataFrame:
-        edges = kept(self.edges)
-        likely = kept(self.plausible(edges))
+        edges, likely = self.edges, kept(self.plausible(self.edges))
         top = likely.groupBy("a").agg(F.max(F.struct("w", "b")).alias("best")).select("a", F.col("best.b").alias("b"))
         links = self.verified(top)
         labels = connected(links)
