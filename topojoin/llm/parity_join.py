@@ -273,7 +273,7 @@ class JaccardJoin:
 
     def __init__(self, docs: DataFrame, words: int, similar: int):
         self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-        self.words, self.similar = words, similar
+        self.words, self.similar, self.held = words, similar, []
         self.nodes = materialise(nodes(docs, words), "nodes")
         cols = [f"s{i}" for i in range(SKETCH_WORDS)]
         self.sets = self.nodes.where("n > 0").groupBy("sid").agg(
@@ -282,9 +282,13 @@ class JaccardJoin:
         parts = partitions(docs.sparkSession)
         found = materialise(shared_blocks(records(docs, words, similar, parts), parts), "blocks")
         self.groups = found.where("w = 0").select(F.col("a").alias("key"), F.col("b").alias("hub"), "members")
-        self.edges = kept(found.where("w > 0").groupBy("a", "b").agg(F.sum("w").alias("w")))
+        self.edges = self.hold(found.where("w > 0").groupBy("a", "b").agg(F.sum("w").alias("w")))
         self.bags = self.whole_sets(self.edges.select(F.col("a").alias("sid")).union(self.edges.select("b")).distinct())
 
+    def hold(self, df: DataFrame) -> DataFrame:
+        self.held.append(kept(df))
+        return self.held[-1]
+
     def plausible(self, pairs: DataFrame) -> DataFrame:
         """Pairs whose sizes and small sketches allow a link."""
         side = lambda x: self.sets.select(F.col("sid").alias(x), F.col("n").alias(f"n_{x}"), *(F.col(f"s{i}").alias(f"{x}{i}") for i in range(SKETCH_WORDS)))
@@ -297,7 +301,7 @@ class JaccardJoin:
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """The pairs (a, b) that link, by their whole sets."""
-        pairs = kept(pairs.select("a", "b"))
+        pairs = self.hold(pairs.select("a", "b"))
         similar = self.similar
         side = lambda x: self.bags.select(F.col("sid").alias(x), F.col("bag").alias(f"bag_{x}"))
         both = pairs.join(side("a"), "a").join(side("b"), "b")
@@ -315,7 +319,7 @@ class JaccardJoin:
             return run
 
         out = StructType([StructField("a", LongType()), StructField("b", LongType())])
-        return kept(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64))
+        return self.hold(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64))
 
     def whole_sets(self, need: DataFrame) -> DataFrame:
         """sid, bag: the set of each named node, written once. A repeated doc_id can give a node twice, which links bear."""
@@ -345,9 +349,9 @@ class JaccardJoin:
     def around_hubs(self, open_edges: DataFrame, labels: DataFrame) -> DataFrame:
         """Links of nodes that stand apart from a block's smallest node to other nodes of its blocks.
 
-        Both sides of a hub are dealt into chunks of bounded size, each pair of chunks
-        is one task's cell with the whole sets, and a cell hands on one link for each
-        node and component that it reaches.
+        Both sides of a hub are dealt into chunks of bounded size, and each pair of
+        chunks is one task's cell: first with sizes and small sketches, which leaves few
+        nodes, then with the whole sets of those.
         """
         hubs = open_edges.select(F.col("b").alias("hub")).distinct()
 
@@ -360,18 +364,50 @@ class JaccardJoin:
             return run
 
         pair = StructType([StructField(c, LongType()) for c in ("hub", "sid")])
-        around = kept(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct())
+        around = self.hold(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct())
         lost = around.select(F.col("hub").alias("hub"), F.col("sid").alias("sid")).join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
-        sizes = around.groupBy("hub").agg(F.count("*").alias("n")).join(lost.groupBy("hub").agg(F.count("*").alias("m")), "hub")
-        sizes = sizes.select("hub", F.ceil(F.col("n") / CELL_MEMBERS).cast("int").alias("n"), F.ceil(F.col("m") / CELL_LOST).cast("int").alias("m"))
         named = labels.select(F.col("node").alias("sid"), "component")
-        bags = self.bags.join(around.select("sid").distinct(), "sid", "left_semi").join(named, "sid", "left").select(
-            "sid", "bag", F.coalesce("component", "sid").alias("component")
-        )
+        looks = self.sets.drop("doc").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
+        near = self.hold(self.cells(lost, around, looks, self.near_cell(), "hub long, side string, sid long").distinct())
+        lost, around = (near.where(F.col("side") == x).select(F.col("hub").alias("hub"), F.col("sid").alias("sid")) for x in "AB")
+        bags = self.bags.join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
+        return self.hold(self.cells(lost, around, bags, self.linked_cell(), "a long, b long"))
+
+    @staticmethod
+    def cells(lost: DataFrame, around: DataFrame, info: DataFrame, cell, schema: str) -> DataFrame:
+        """``cell`` over pairs of bounded chunks of a hub's lost and other nodes, each with what ``info`` knows of it."""
+        sizes = around.groupBy("hub").agg(F.count("*").alias("n")).join(lost.groupBy("hub").agg(F.count("*").alias("m")), "hub")
+        sizes = sizes.select("hub", F.ceil(F.col("n") / CELL_MEMBERS).cast("int").alias("_n"), F.ceil(F.col("m") / CELL_LOST).cast("int").alias("_m"))
         chunk = lambda most, seed: F.pmod(F.xxhash64("sid", F.lit(seed)), F.col(most)).cast("int")
         along = lambda most: F.explode(F.sequence(F.lit(0), F.col(most) - 1))
-        left = lost.join(sizes, "hub").withColumn("i", chunk("m", 1)).withColumn("j", along("n")).join(bags, "sid").select("hub", "i", "j", "sid", "component", "bag")
-        right = around.join(sizes, "hub").withColumn("j", chunk("n", 2)).withColumn("i", along("m")).join(bags, "sid").select("hub", "i", "j", "sid", "component", "bag")
+        left = lost.join(sizes, "hub").withColumn("i", chunk("_m", 1)).withColumn("j", along("_n")).join(info, "sid").drop("_n", "_m")
+        right = around.join(sizes, "hub").withColumn("j", chunk("_n", 2)).withColumn("i", along("_m")).join(info, "sid").drop("_n", "_m")
+        anew = lambda df: df.select(*(F.col(c).alias(c) for c in df.columns)).groupBy("hub", "i", "j")
+        return anew(left).cogroup(anew(right)).applyInArrow(cell, schema)
+
+    def near_cell(self):
+        """Lost nodes, and others, that have a plausible partner in another component: by sizes and small sketches."""
+        similar = self.similar
+        cols = [f"s{i}" for i in range(SKETCH_WORDS)]
+
+        def cell(a: pa.Table, b: pa.Table) -> pa.Table:
+            mine, other = np.zeros(a.num_rows, bool), np.zeros(b.num_rows, bool)
+            if a.num_rows and b.num_rows:
+                x, y = (np.stack([t.column(c).to_numpy() for c in cols], 1).view(np.uint64) for t in (a, b))
+                n, m, c = a.column("n").to_numpy(), b.column("n").to_numpy(), b.column("component").to_numpy()
+                for k, own in enumerate(a.column("component").to_pylist()):
+                    differ = np.bitwise_count(x[k] ^ y).sum(1, dtype=np.int64)
+                    ok = (differ * (100 + similar) <= (n[k] + m) * (100 - similar)) & (np.minimum(n[k], m) * 100 >= np.maximum(n[k], m) * similar) & (c != own)
+                    mine[k] = ok.any()
+                    other |= ok
+            hub = np.concatenate([a.column("hub").to_numpy()[mine], b.column("hub").to_numpy()[other]])
+            sid = np.concatenate([a.column("sid").to_numpy()[mine], b.column("sid").to_numpy()[other]])
+            return pa.table([pa.array(hub, pa.int64()), pa.array(["A"] * int(mine.sum()) + ["B"] * int(other.sum()), pa.string()), pa.array(sid, pa.int64())], names=["hub", "side", "sid"])
+
+        return cell
+
+    def linked_cell(self):
+        """One link for each lost node and component that it reaches: by the whole sets."""
         similar = self.similar
 
         def cell(a: pa.Table, b: pa.Table) -> pa.Table:
@@ -390,12 +426,10 @@ class JaccardJoin:
                     out += [(own, int(sid[hit[i]])) for i in first]
             return pa.table([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], names=["a", "b"])
 
-        keys = ("hub", "i", "j")
-        anew = lambda df: df.select(*(F.col(c).alias(c) for c in df.columns))  # noqa: E731  both take columns from ``around``
-        return kept(anew(left).groupBy(*keys).cogroup(anew(right).groupBy(*keys)).applyInArrow(cell, "a long, b long"))
+        return cell
 
     def components(self) -> DataFrame:
-        edges, likely = self.edges, kept(self.plausible(self.edges))
+        edges, likely = self.edges, self.hold(self.plausible(self.edges))
         top = likely.groupBy("a").agg(F.max(F.struct("w", "b")).alias("best")).select("a", F.col("best.b").alias("b"))
         links = self.verified(top)
         labels = connected(links)
@@ -404,6 +438,8 @@ class JaccardJoin:
             if not more.isEmpty():
                 links = links.unionByName(more)
                 labels = connected(links)
+        for df in self.held:  # the labels are written; nothing below reads these
+            df.unpersist()
         return labels
 
 
