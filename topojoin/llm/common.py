@@ -21,6 +21,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: No success marker: on file systems without native support each one makes the driver start a process.
+NO_MARKER = {"mapreduce.fileoutputcommitter.marksuccessfuljobs": "false"}
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; our own only where the session names none."""
     return (spark.conf.get("spark.checkpoint.dir", None) or LOCAL_CHECKPOINTS).rstrip("/")
@@ -30,7 +34,7 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     """Cut the lineage: write to the shared folder and read back. Survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/topojoin-{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.options(**NO_MARKER).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
