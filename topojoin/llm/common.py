@@ -7,7 +7,6 @@ from collections.abc import Callable, Iterable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession, functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
@@ -38,11 +37,6 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def kept(df: DataFrame) -> DataFrame:
-    """Held on the executors' disks for further use; what a lost executor held is computed again."""
-    return df.persist(StorageLevel.DISK_ONLY)
-
-
 #: Rows and bytes of an Arrow batch at most: a worker holds a few batches at a time, whatever the texts' length.
 BATCH_ROWS, BATCH_BYTES = 2000, 8 << 20
 

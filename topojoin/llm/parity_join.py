@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import BinaryType, IntegerType, LongType, StructField, StructType
 
-from .common import Memo, bounded_batches, kept, map_rows, materialise, partitions
+from .common import Memo, bounded_batches, map_rows, materialise, partitions
 from .components import connected
 
 #: Similarity in hundredths: link when 100 * intersection >= SIMILAR * union.
@@ -273,7 +273,7 @@ class JaccardJoin:
 
     def __init__(self, docs: DataFrame, words: int, similar: int):
         self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-        self.words, self.similar, self.held = words, similar, []
+        self.words, self.similar = words, similar
         self.nodes = materialise(nodes(docs, words), "nodes")
         cols = [f"s{i}" for i in range(SKETCH_WORDS)]
         self.sets = self.nodes.where("n > 0").groupBy("sid").agg(
@@ -285,9 +285,10 @@ class JaccardJoin:
         self.edges = self.hold(found.where("w > 0").groupBy("a", "b").agg(F.sum("w").alias("w")))
         self.bags = self.whole_sets(self.edges.select(F.col("a").alias("sid")).union(self.edges.select("b")).distinct())
 
-    def hold(self, df: DataFrame) -> DataFrame:
-        self.held.append(kept(df))
-        return self.held[-1]
+    @staticmethod
+    def hold(df: DataFrame) -> DataFrame:
+        """Written out: plans stay short, whatever the number of rounds."""
+        return materialise(df, "round")
 
     def plausible(self, pairs: DataFrame) -> DataFrame:
         """Pairs whose sizes and small sketches allow a link."""
@@ -438,8 +439,6 @@ class JaccardJoin:
             if not more.isEmpty():
                 links = links.unionByName(more)
                 labels = connected(links)
-        for df in self.held:  # the labels are written; nothing below reads these
-            df.unpersist()
         return labels
 
 
