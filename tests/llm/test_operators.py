@@ -186,6 +186,42 @@ def test_parity_join_dense_and_borderline(spark):
     assert kept == {i for i, (_, c) in got.items() if i == c}
 
 
+def test_wide_sketches_bound_the_difference():
+    """Sketches of different sizes, folded to the smaller, never differ in more bits than the sets in members."""
+    r = np.random.default_rng(1)
+    for n in (513, 900, 1024, 1025, 5000):
+        a = np.unique(r.integers(0, 2**64, n, dtype=np.uint64))
+        assert np.array_equal(parity_join.folded(np.frombuffer(parity_join.wide_sketch(a), np.uint64), 8), parity_join.sketch(a).view(np.uint64))
+        b = np.unique(np.concatenate([a[n // 20 :], r.integers(0, 2**64, n // 8, dtype=np.uint64)]))
+        far = np.unique(r.integers(0, 2**64, n, dtype=np.uint64))
+        for other in (b, far):
+            x, y = (np.frombuffer(parity_join.wide_sketch(s), np.uint64) for s in (a, other)) if len(other) > 512 else (np.zeros(8, np.uint64),) * 2
+            k = min(len(x), len(y))
+            differ = int(np.bitwise_count(parity_join.folded(x, k) ^ parity_join.folded(y, k)).sum())
+            assert differ <= len(np.setxor1d(a, other))
+        assert differ * 180 > 2 * n * 20  # unrelated sets do not pass
+    assert parity_join.wide_sketch(a[:512]) is None
+
+
+def test_parity_join_long_texts(spark):
+    """Texts over the small sketch: near copies of several lengths, unrelated texts that share a passage."""
+    r = random.Random(8)
+    shared = [f"s{i}" for i in range(60)]
+    rows = []
+    for g, n in enumerate((480, 700, 1100, 2300)):
+        base = [f"g{g}_{r.randrange(10**6)}" for _ in range(n)]
+        for k in range(5):
+            w = list(base)
+            for _ in range(k * n // 60):
+                w[r.randrange(n)] = f"e{r.randrange(10**6)}"
+            rows.append((len(rows), " ".join(w + shared)))
+            rows.append((len(rows), " ".join([f"x{r.randrange(10**6)}" for _ in range(n)] + shared)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for words, similar in ((4, 85), (5, 80)):
+        got = {x.doc_id: (x.n_shingles, x.component_id) for x in parity_join.components(df, words, similar).collect()}
+        assert got == brute_components(rows, words, similar)
+
+
 def test_linked_sets_share_a_key():
     """Pigeonhole: whatever the sizes and the edits, two linked sets have a key in common."""
     r = np.random.default_rng(0)

@@ -6,9 +6,10 @@ In a band of sizes the similarity asked for bounds that difference by some d, an
 with more than d blocks at least one block must be equal: equal blocks are the join
 keys (pigeonhole). Empty blocks are equal by chance; there are enough spare blocks
 that a document may pass over a number of these, and one with more of them joins
-them with the blocks of a second, independent partition. A small sketch of single
-bits, whose Hamming distance bounds the difference from below, looks at candidates
-before whole sets do.
+them with the blocks of a second, independent partition. A sketch of single bits,
+whose Hamming distance bounds the difference from below, looks at candidates before
+whole sets do; it has about a bit for each shingle, so that it tells long texts apart
+too, and folds to the size of a shorter one.
 
 Equal sets are one node from the start. Among the nodes of an equal block only the
 edges to its smallest node are tested first, strongest first; nodes that end in
@@ -136,22 +137,33 @@ def block_keys(h: np.ndarray, bands: Bands) -> np.ndarray:
     return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
 
-def sketch(h: np.ndarray) -> np.ndarray:
-    """A small parity sketch of the whole set, for a first look at candidates."""
-    out = np.zeros(SKETCH_WORDS, np.uint64)
-    at = (h >> _U(17)) & _U(64 * SKETCH_WORDS - 1)
-    np.bitwise_xor.at(out, (at >> _U(6)).astype(np.int64), _U(1) << (at & _U(63)))
-    return out.view(np.int64)
+def sketch(h: np.ndarray, words: int = SKETCH_WORDS) -> np.ndarray:
+    """A parity sketch of the whole set, for a first look at candidates."""
+    at = ((h >> _U(17)) & _U(64 * words - 1)).astype(np.int64)
+    odd = (np.bincount(at, minlength=64 * words) & 1).astype(np.uint8)
+    return np.packbits(odd, bitorder="little").view(np.int64)
+
+
+def wide_sketch(h: np.ndarray) -> bytes | None:
+    """A sketch with at least a bit for each shingle; none where the small one has that many."""
+    if len(h) <= 64 * SKETCH_WORDS:
+        return None
+    return sketch(h, 1 << (-(-len(h) // 64) - 1).bit_length()).tobytes()
+
+
+def folded(wide: np.ndarray, words: int) -> np.ndarray:
+    """Wide sketches (the last axis) as they would be with fewer words."""
+    return np.bitwise_xor.reduce(wide.reshape(*wide.shape[:-1], -1, words), axis=-2)
 
 
 NODES = StructType(
     [StructField("doc_id", LongType()), StructField("n", LongType()), StructField("sid", LongType())]
-    + [StructField(f"s{i}", LongType()) for i in range(SKETCH_WORDS)]
-)
+    + [StructField(f"s{i}", LongType()) for i in range(SKETCH_WORDS)] + [StructField("wide", BinaryType())]
+)
 
 
 def nodes(docs: DataFrame, words: int) -> DataFrame:
-    """doc_id, size and name of its set, and the small sketch."""
+    """doc_id, size and name of its set, the small sketch, and the wide one of a large set."""
 
     def make():
         shingler = Shingler(words)
@@ -159,7 +171,7 @@ def nodes(docs: DataFrame, words: int) -> DataFrame:
         def run(ids, texts):
             sets = [shingler(t) for t in texts]
             sk = np.array([sketch(s) for s in sets])
-            yield [ids, [len(s) for s in sets], [set_id(s) for s in sets], *sk.T]
+            yield [ids, [len(s) for s in sets], [set_id(s) for s in sets], *sk.T, [wide_sketch(s) for s in sets]]
 
         return run
 
@@ -279,11 +291,11 @@ class JaccardJoin:
         self.sets = self.nodes.where("n > 0").groupBy("sid").agg(
             F.min("doc_id").alias("doc"), F.min("n").alias("n"), *(F.min(c).alias(c) for c in cols)
         )
+        self.wides = materialise(self.nodes.where("wide is not null").groupBy("sid").agg(F.min("wide").alias("wide")), "wides")
         parts = partitions(docs.sparkSession)
         found = materialise(shared_blocks(records(docs, words, similar, parts), parts), "blocks")
         self.groups = found.where("w = 0").select(F.col("a").alias("key"), F.col("b").alias("hub"), "members")
         self.edges = self.hold(found.where("w > 0").groupBy("a", "b").agg(F.sum("w").alias("w")))
-        self.bags = self.whole_sets(self.edges.select(F.col("a").alias("sid")).union(self.edges.select("b")).distinct())
 
     @staticmethod
     def hold(df: DataFrame) -> DataFrame:
@@ -298,13 +310,33 @@ class JaccardJoin:
         ok = (F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * self.similar) & (
             differ * (100 + self.similar) <= (F.col("n_a") + F.col("n_b")) * (100 - self.similar)
         )
-        return both.where(ok).select(*pairs.columns)
+        seen = self.hold(both.where(ok).select(*pairs.columns, "n_a", "n_b"))
+        large = F.least("n_a", "n_b") > 64 * SKETCH_WORDS
+        wide = lambda x: self.wides.select(F.col("sid").alias(x), F.col("wide").alias(f"wide_{x}"))
+        names, similar = pairs.columns, self.similar
+
+        def test():
+            def run(n, m, x, y, *cols):
+                ok = []
+                for i in range(len(n)):
+                    s, t = np.frombuffer(x[i], np.uint64), np.frombuffer(y[i], np.uint64)
+                    k = min(len(s), len(t))
+                    differ = int(np.bitwise_count(folded(s, k) ^ folded(t, k)).sum(dtype=np.int64))
+                    if differ * (100 + similar) <= (n[i] + m[i]) * (100 - similar):
+                        ok.append(i)
+                yield [[c[i] for i in ok] for c in cols]
+
+            return run
 
-    def verified(self, pairs: DataFrame) -> DataFrame:
+        out = StructType([StructField(c, LongType()) for c in names])
+        looked = seen.where(large).join(wide("a"), "a").join(wide("b"), "b")
+        return seen.where(~large).select(*names).unionByName(map_rows(looked, ["n_a", "n_b", "wide_a", "wide_b", *names], test, out))
+
+    def verified(self, pairs: DataFrame, bags: DataFrame) -> DataFrame:
         """The pairs (a, b) that link, by their whole sets."""
         pairs = self.hold(pairs.select("a", "b"))
         similar = self.similar
-        side = lambda x: self.bags.select(F.col("sid").alias(x), F.col("bag").alias(f"bag_{x}"))
+        side = lambda x: bags.select(F.col("sid").alias(x), F.col("bag").alias(f"bag_{x}"))
         both = pairs.join(side("a"), "a").join(side("b"), "b")
 
         def test():
@@ -323,8 +355,11 @@ class JaccardJoin:
         return self.hold(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64))
 
     def whole_sets(self, need: DataFrame) -> DataFrame:
-        """sid, bag: the set of each named node, written once. A repeated doc_id can give a node twice, which links bear."""
-        ids = need.join(self.sets.select("sid", "doc"), "sid").select(F.col("doc").alias("doc_id"), "sid")
+        """sid, bag: the set of each named node, written once. A repeated doc_id can give a node twice, which links bear.
+
+        The names are written first, so that the planner knows their size and moves no texts for a short list.
+        """
+        ids = self.hold(need.join(self.sets.select("sid", "doc"), "sid").select(F.col("doc").alias("doc_id"), "sid"))
         texts = self.docs.join(ids, "doc_id").select("sid", "text")
         words = self.words
 
@@ -368,10 +403,10 @@ class JaccardJoin:
         around = self.hold(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct())
         lost = around.select(F.col("hub").alias("hub"), F.col("sid").alias("sid")).join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
         named = labels.select(F.col("node").alias("sid"), "component")
-        looks = self.sets.drop("doc").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
+        looks = self.sets.drop("doc").join(self.wides, "sid", "left").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
         near = self.hold(self.cells(lost, around, looks, self.near_cell(), "hub long, side string, sid long").distinct())
         lost, around = (near.where(F.col("side") == x).select(F.col("hub").alias("hub"), F.col("sid").alias("sid")) for x in "AB")
-        bags = self.bags.join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
+        bags = self.whole_sets(near.select("sid").distinct()).join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
         return self.hold(self.cells(lost, around, bags, self.linked_cell(), "a long, b long"))
 
     @staticmethod
@@ -387,7 +422,7 @@ class JaccardJoin:
         return anew(left).cogroup(anew(right)).applyInArrow(cell, schema)
 
     def near_cell(self):
-        """Lost nodes, and others, that have a plausible partner in another component: by sizes and small sketches."""
+        """Lost nodes, and others, that have a plausible partner in another component: by sizes and sketches."""
         similar = self.similar
         cols = [f"s{i}" for i in range(SKETCH_WORDS)]
 
@@ -396,9 +431,22 @@ class JaccardJoin:
             if a.num_rows and b.num_rows:
                 x, y = (np.stack([t.column(c).to_numpy() for c in cols], 1).view(np.uint64) for t in (a, b))
                 n, m, c = a.column("n").to_numpy(), b.column("n").to_numpy(), b.column("component").to_numpy()
+                mine_wide, classes = a.column("wide").to_pylist(), {}
+                for at, w in enumerate(b.column("wide").to_pylist()):
+                    if w is not None:
+                        classes.setdefault(len(w) // 8, []).append((at, w))
+                wides = [(k, np.array([i for i, _ in c]), np.stack([np.frombuffer(w, np.uint64) for _, w in c])) for k, c in classes.items()]
                 for k, own in enumerate(a.column("component").to_pylist()):
                     differ = np.bitwise_count(x[k] ^ y).sum(1, dtype=np.int64)
                     ok = (differ * (100 + similar) <= (n[k] + m) * (100 - similar)) & (np.minimum(n[k], m) * 100 >= np.maximum(n[k], m) * similar) & (c != own)
+                    if mine_wide[k] is not None and ok.any():
+                        s = np.frombuffer(mine_wide[k], np.uint64)
+                        for words, at, rows in wides:
+                            use = ok[at]
+                            if use.any():
+                                at, least = at[use], min(words, len(s))
+                                differ = np.bitwise_count(folded(rows[use], least) ^ folded(s, least)).sum(1, dtype=np.int64)
+                                ok[at] = differ * (100 + similar) <= (n[k] + m[at]) * (100 - similar)
                     mine[k] = ok.any()
                     other |= ok
             hub = np.concatenate([a.column("hub").to_numpy()[mine], b.column("hub").to_numpy()[other]])
@@ -432,9 +480,10 @@ class JaccardJoin:
     def components(self) -> DataFrame:
         edges, likely = self.edges, self.hold(self.plausible(self.edges))
         top = likely.groupBy("a").agg(F.max(F.struct("w", "b")).alias("best")).select("a", F.col("best.b").alias("b"))
-        links = self.verified(top)
+        bags = self.whole_sets(likely.select(F.col("a").alias("sid")).union(likely.select("b")).distinct())
+        links = self.verified(top, bags)
         labels = connected(links)
-        for step in (lambda: self.verified(self.apart(likely, labels)), lambda: self.around_hubs(self.apart(edges, labels), labels)):
+        for step in (lambda: self.verified(self.apart(likely, labels), bags), lambda: self.around_hubs(self.apart(edges, labels), labels)):
             more = step()
             if not more.isEmpty():
                 links = links.unionByName(more)
@@ -459,4 +508,5 @@ def components(docs: DataFrame, words: int = 4, similar: int = SIMILAR) -> DataF
 def keep_one(docs: DataFrame, words: int = 5, similar: int = 80) -> DataFrame:
     """The documents that are the smallest of their component, all columns unchanged. Rows without an id stay."""
     found = components(docs, words, similar).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
+    found = materialise(found, "gone")  # of a known size, before the planner chooses how to join
     return docs.join(found, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
