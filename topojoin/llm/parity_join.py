@@ -39,8 +39,8 @@ from .components import connected
 SIMILAR = 85
 SKETCH_WORDS = 8
 FLUSH_RECORDS = 400_000
-#: Sets of a cell when the nodes around a hub are tested.
-CELL_MEMBERS, CELL_LOST = 512, 256
+#: Sets on either side of a cell when the nodes around a hub are tested, and their shingles altogether: with sketches, and with whole sets.
+SKETCH_CELL, SET_CELL = (4096, 4096, 1 << 25), (512, 256, 1 << 21)
 
 _U = np.uint64
 _MULT = [_U(0x9E3779B97F4A7C15), _U(0xC2B2AE3D27D4EB4F), _U(0x165667B19E3779F9), _U(0xD6E8FEB86659FD93)]
@@ -404,16 +404,18 @@ class JaccardJoin:
         lost = around.select(F.col("hub").alias("hub"), F.col("sid").alias("sid")).join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
         named = labels.select(F.col("node").alias("sid"), "component")
         looks = self.sets.drop("doc").join(self.wides, "sid", "left").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
-        near = self.hold(self.cells(lost, around, looks, self.near_cell(), "hub long, side string, sid long").distinct())
+        near = self.hold(self.cells(lost, around, looks, self.near_cell(), SKETCH_CELL, "hub long, side string, sid long").distinct())
         lost, around = (near.where(F.col("side") == x).select(F.col("hub").alias("hub"), F.col("sid").alias("sid")) for x in "AB")
         bags = self.whole_sets(near.select("sid").distinct()).join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
-        return self.hold(self.cells(lost, around, bags, self.linked_cell(), "a long, b long"))
+        return self.hold(self.cells(lost, around, bags, self.linked_cell(), SET_CELL, "a long, b long"))
 
-    @staticmethod
-    def cells(lost: DataFrame, around: DataFrame, info: DataFrame, cell, schema: str) -> DataFrame:
+    def cells(self, lost: DataFrame, around: DataFrame, info: DataFrame, cell, bounds: tuple[int, int, int], schema: str) -> DataFrame:
         """``cell`` over pairs of bounded chunks of a hub's lost and other nodes, each with what ``info`` knows of it."""
-        sizes = around.groupBy("hub").agg(F.count("*").alias("n")).join(lost.groupBy("hub").agg(F.count("*").alias("m")), "hub")
-        sizes = sizes.select("hub", F.ceil(F.col("n") / CELL_MEMBERS).cast("int").alias("_n"), F.ceil(F.col("m") / CELL_LOST).cast("int").alias("_m"))
+        weight, heavy = self.sets.select("sid", "n"), bounds[2]
+        chunks = lambda df, most, name: df.join(weight, "sid").groupBy("hub").agg(
+            F.greatest(F.ceil(F.count("*") / most), F.ceil(F.sum("n") / heavy)).cast("int").alias(name)
+        )
+        sizes = self.hold(chunks(around, bounds[0], "_n").join(chunks(lost, bounds[1], "_m"), "hub"))
         chunk = lambda most, seed: F.pmod(F.xxhash64("sid", F.lit(seed)), F.col(most)).cast("int")
         along = lambda most: F.explode(F.sequence(F.lit(0), F.col(most) - 1))
         left = lost.join(sizes, "hub").withColumn("i", chunk("_m", 1)).withColumn("j", along("_n")).join(info, "sid").drop("_n", "_m")
