@@ -369,6 +369,27 @@ def test_permutation_index_recall_on_the_given_table(spark, sf):
     assert len(got & want) >= 0.9 * len(want)
 
 
+def test_permutation_index_keeps_the_smaller_ids_of_a_common_vector(spark):
+    r = np.random.default_rng(18)
+    common = r.normal(size=8).astype(np.float32).tolist()
+    rows = [(i, common if i % 10 < 7 else r.normal(size=8).astype(np.float32).tolist()) for i in range(1, 1200)]
+    rows += [(11, common)] * 3
+    r.shuffle(order := np.arange(len(rows)))
+    df = spark.createDataFrame([rows[i] for i in order], "vec_id long, embedding array<float>")
+    got = {}
+    for x in permutation_index.nearest(df).orderBy("query_id", "rank", "vec_id").collect():
+        got.setdefault(x.query_id, []).append(x.vec_id)
+    x, ids = np.array([v for _, v in rows], float), np.array([i for i, _ in rows])
+    for q, v in {i: v for i, v in rows if i % 20 == 0 and v == common}.items():
+        s = (x * np.array(v)).sum(1)
+        assert got[q] == [j for j in ids[np.lexsort((ids, -s))] if j != q][:20]
+
+
+def test_rerank_rule_does_not_depend_on_size():
+    shares = {round((permutation_index.reranked(n, 20) - 20) / n, 3) for n in (256, 1024, 8192, 65536)}
+    assert len(shares) == 1 and permutation_index.reranked(5, 20) == 5
+
+
 def test_empty_vectors(spark):
     none = spark.createDataFrame([], "vec_id long, embedding array<float>")
     assert norm_topk.top_products(none).count() == permutation_index.nearest(none).count() == 0

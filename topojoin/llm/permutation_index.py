@@ -8,7 +8,12 @@ rows of least footrule are ranked again by the exact inner product.
 
 Inner products become distances by one more coordinate that gives all vectors the
 same length, so vectors of any length may take part. The pivots are a bounded
-sample, chosen by a hash of the id; every row is indexed.
+sample of the different vectors, chosen by a hash of the id; every vector is indexed.
+
+Equal vectors are one entry of the index, which carries the ids that can be among
+the best of any query, and is expanded when it is ranked. The share of a block's
+entries that is ranked again is the same at any size of the table or block; entries
+of equal footrule are ranked again together.
 
 Defined results: null, empty, zero and non-finite vectors take no part, nor do
 vectors of another length than most have; a query never finds itself (rows that
@@ -19,14 +24,14 @@ candidates than asked give fewer rows; an empty table gives none.
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from .common import finite_vectors
 from .vector_cells import as_matrix, best, block_count, local_best, sizes
 
 PIVOTS, POSTED = 128, 112
-#: Rows of a block that are ranked again: a share, and at least so many.
-SHARE, LEAST = 0.12, 96
+#: Share of a block's entries that is ranked again, besides as many as are asked for.
+SHARE = 0.375
 
 
 def ordered_pivots(x: np.ndarray, pivots: np.ndarray, longest: float, posted: int, query: bool = False) -> np.ndarray:
@@ -41,6 +46,27 @@ def ordered_pivots(x: np.ndarray, pivots: np.ndarray, longest: float, posted: in
     return places
 
 
+def reranked(n: int, k: int) -> int:
+    """How many of ``n`` entries are ranked again for the ``k`` best."""
+    return min(n, k + int(np.ceil(SHARE * n)))
+
+
+def entries(base: DataFrame, k: int) -> DataFrame:
+    """vec, ids: each different vector once, with the ids that the ``k`` best of a query can need.
+
+    These are the ``k`` + 1 smallest, as a query may be one of them; an id that rows
+    repeat is listed as often, up to ``k`` times.
+    """
+    vec = F.transform("vec", lambda x: F.when(x == 0, F.lit(0.0)).otherwise(x))  # -0.0 is 0.0
+    keyed = base.select("vec_id", vec.alias("vec")).withColumn("key", F.md5(F.col("vec").cast("string")))
+    place = F.dense_rank().over(Window.partitionBy("key").orderBy("vec_id"))
+    few = keyed.withColumn("place", place).where(F.col("place") <= k + 1)
+    rows = few.groupBy("key", "vec_id").agg(F.first("vec").alias("vec"), F.count("*").alias("n"))
+    repeat = lambda m: F.array_repeat(m["vec_id"], F.least(m["n"], F.lit(k)).cast("int"))
+    ids = F.flatten(F.transform(F.collect_list(F.struct("vec_id", "n")), repeat))
+    return rows.groupBy("key").agg(F.first("vec").alias("vec"), ids.alias("ids")).drop("key")
+
+
 def nearest(embeddings: DataFrame, vec_col: str = "embedding", id_col: str = "vec_id", k: int = 20, query_mod: int = 20) -> DataFrame:
     """query_id, rank, vec_id, score for the rows whose id is divisible by ``query_mod``."""
     base = finite_vectors(embeddings, id_col, vec_col, drop_zero=True)
@@ -49,33 +75,41 @@ def nearest(embeddings: DataFrame, vec_col: str = "embedding", id_col: str = "ve
     blocks = block_count(n)
     squares = F.aggregate("vec", F.lit(0.0), lambda a, v: a + v * v)
     longest = float(np.sqrt(base.agg(F.max(squares)).first()[0] or 0.0))
-    chosen = base.orderBy(F.xxhash64("vec_id", F.lit(5)), "vec_id").limit(PIVOTS).collect()
+    different = entries(base, k)
+    chosen = different.orderBy(F.xxhash64(F.col("ids")[0], F.lit(5)), "ids").limit(PIVOTS).collect()
     pivots = np.array([r.vec for r in chosen]).reshape(-1, max(dim, 1))
     posted = min(POSTED, len(pivots))
 
     def search(q, x):
-        ids, own = x.column("vec_id").to_numpy(), q.column("query_id").to_numpy()
+        own, members = q.column("query_id").to_numpy(), x.column("ids").combine_chunks()
+        ids, ends = members.flatten().to_numpy(), np.cumsum(members.value_lengths().to_numpy())
         xs, qs = as_matrix(x.column("vec"), dim), as_matrix(q.column("vec"), dim)
         lists = ordered_pivots(xs, pivots, longest, posted)
         walk = ordered_pivots(qs, pivots, longest, posted, query=True)
-        most = max(LEAST, int(np.ceil(SHARE * len(ids))))
+        most = reranked(len(xs), k)
         ones, room = np.ones(lists.shape[1], np.float32), np.empty_like(lists)
         at, found, scores = [], [], []
         for i in range(len(own)):
-            if len(ids) > most:
+            if len(xs) > most:
                 np.subtract(lists, walk[i], out=room)
                 np.abs(room, out=room)
-                near = np.argpartition(room @ ones, most - 1)[:most]
+                foot = room @ ones
+                near = np.flatnonzero(foot <= np.partition(foot, most - 1)[most - 1])
             else:
-                near = np.arange(len(ids))
-            near = near[ids[near] != own[i]]
+                near = np.arange(len(xs))
             exact = (xs[near] * qs[i]).sum(1)
-            top = local_best(exact, ids[near], k)
+            if len(near) > k + 1:  # every entry but the query's own gives a row
+                good = exact >= np.partition(exact, len(exact) - k - 1)[len(exact) - k - 1]
+                near, exact = near[good], exact[good]
+            mine = np.concatenate([ids[ends[j - 1] if j else 0 : ends[j]] for j in near])
+            exact = np.repeat(exact, np.diff(ends, prepend=0)[near])
+            mine, exact = mine[mine != own[i]], exact[mine != own[i]]
+            top = local_best(exact, mine, k)
             at.append(np.full(len(top), i))
-            found.append(ids[near[top]])
+            found.append(mine[top])
             scores.append(exact[top])
         return np.concatenate(at), np.concatenate(found), np.concatenate(scores)
 
     queries = base.where(F.col("vec_id") % query_mod == 0).withColumnRenamed("vec_id", "query_id").dropDuplicates(["query_id"])
-    placed = base.withColumn("block", F.pmod(F.xxhash64("vec_id", F.lit(2)), F.lit(blocks)).cast("int"))
+    placed = different.withColumn("block", F.pmod(F.xxhash64(F.col("ids")[0], F.lit(2)), F.lit(blocks)).cast("int"))
     return best(queries, placed, blocks, query_blocks, k, search, "double")
