@@ -275,6 +275,17 @@ def test_cdc_dedup(spark):
     assert kept.columns == df.columns and {x.doc_id: x.text for x in kept.collect()}[4] is None
 
 
+def test_cdc_dedup_takes_whole_short_passages(spark):
+    r = random.Random(14)
+    fresh = lambda n: " ".join("".join(r.choice("etaoinshrdlu") for _ in range(r.randrange(2, 9))) for _ in range(n))
+    passages = [fresh(r.randrange(51, 61)) for _ in range(150)]
+    rows = [(i, f"{fresh(r.randrange(5, 60))} {p} {fresh(r.randrange(5, 60))}") for i, p in enumerate([*passages, *passages])]
+    out = {x.doc_id: x for x in cdc_dedup.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for i, p in enumerate(passages):
+        assert out[i].n_removed == 0
+        assert len(p) <= out[i + 150].n_removed <= len(p) + 8
+
+
 # -- packing --------------------------------------------------------------------------------
 
 def test_boundaries_are_optimal():

@@ -1,13 +1,14 @@
 """Substring dedup by content-defined chunks.
 
-A gear rolling hash over the bytes sets cut points, so chunk borders depend on the
-nearby content alone and an insertion moves only the chunks it touches. Chunks are
-compared by a 128-bit digest; of each digest the first occurrence (smallest
-doc_id, then start) stays. Neighbouring repeated chunks join to one passage, and
+A gear rolling hash over the bytes sets cut points where it is least among its
+neighbours, so chunk borders depend on the nearby content alone. Chunks are compared
+by a 128-bit digest; of each digest the first occurrence (smallest doc_id, then
+start) stays. Repeated chunks that follow one another as in the first occurrence are
+extended byte by byte against it on both sides; what touches then is one passage, and
 passages of at least ``MIN_PASSAGE`` bytes are taken out.
 
-The first occurrence of a digest is found by a partially aggregated minimum, and
-joined back; neither step brings the rows of one frequent digest to one task.
+The chunks are dealt by digest once and sorted, so that the first occurrence comes
+first; the texts by document once, for the bytes around it and for the cuts.
 
 Defined results: null stays null and counts as empty; texts shorter than
 ``MIN_PASSAGE`` are never cut; a repeated doc_id is one document for the rule, its
@@ -19,14 +20,16 @@ from __future__ import annotations
 import hashlib
 
 import numpy as np
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .common import map_rows
+from .common import map_rows, materialise
+
+#: A cut is least among so many bytes on each side; most bytes of a chunk, least bytes of a passage that is taken out.
+NEAR, MAX_CHUNK, MIN_PASSAGE = 16, 256, 64
+#: Bytes that a cut depends on, and bytes beside a first occurrence that a passage is extended over at most.
+WINDOW, BESIDE = 16, MAX_CHUNK
 
-#: Expected bytes to the next cut, least and most bytes of a chunk, and least bytes of a passage that is taken out.
-EXPECTED, MIN_CHUNK, MAX_CHUNK, MIN_PASSAGE = 32, 12, 1024, 64
-WINDOW = 32
 
 
 def gear_table(seed: int = 0x9E3779B9) -> np.ndarray:
@@ -43,7 +46,7 @@ GEAR = gear_table()
 def cut_points(raw: bytes) -> list[int]:
     """Ends of the chunks, never inside a UTF-8 character; the last is the length."""
     n = len(raw)
-    if n <= MIN_CHUNK:
+    if n <= NEAR:
         return [n] if n else []
     b = np.frombuffer(raw, np.uint8)
     h, span = GEAR[b], 1
@@ -51,7 +54,13 @@ def cut_points(raw: bytes) -> list[int]:
         nxt = h.copy()
         nxt[span:] += h[:-span] << np.uint32(span)
         h, span = nxt, span * 2
-    at = np.flatnonzero(h < np.uint32(2**32 // EXPECTED)) + 1
+    side, span = h, 1
+    while span < NEAR:  # least of NEAR bytes from each on
+        nxt = side.copy()
+        np.minimum(side[:-span], side[span:], out=nxt[:-span])
+        side, span = nxt, span * 2
+    at = np.arange(NEAR, n - NEAR)
+    at = at[(h[at] < side[at - NEAR]) & (h[at] < side[at + 1])] + 1
     ends, last = [], 0
     inside = lambda i: i < n and (raw[i] & 0xC0) == 0x80
     for e in [*at.tolist(), n]:
@@ -65,7 +74,7 @@ def cut_points(raw: bytes) -> list[int]:
             last = k
         while inside(e):
             e += 1
-        if e - last >= MIN_CHUNK or e == n and e > last:
+        if e > last:
             ends.append(e)
             last = e
     return ends
@@ -73,7 +82,7 @@ def cut_points(raw: bytes) -> list[int]:
 
 CHUNKS = StructType([
     StructField("doc_id", LongType()), StructField("place", LongType()),
-    StructField("d1", LongType()), StructField("d2", LongType()),
+    StructField("d1", LongType(), False), StructField("d2", LongType(), False),
 ])
 
 
@@ -109,63 +118,146 @@ def _halves(digests: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return d[:, 0], d[:, 1]
 
 
-def repeated_passages(docs: DataFrame, min_passage: int = MIN_PASSAGE) -> DataFrame:
-    """doc_id, spans array<struct<start, end>>: the passages to take out, in bytes."""
-    every = chunks(docs)
+def repeats(docs: DataFrame) -> DataFrame:
+    """doc_id, c array<struct<place, to, there>>: repeated chunks and the document and place of their first occurrence."""
     place = F.struct("doc_id", "place")
-    first = every.groupBy("d1", "d2").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
-    again = every.join(first, ["d1", "d2"]).where(place != F.col("first")).select("doc_id", "place")
-    runs = again.groupBy("doc_id").agg(F.array_sort(F.collect_set("place")).alias("c"))
-    return _merge(runs, min_passage)
+    same = Window.partitionBy("d1", "d2").orderBy("doc_id", "place").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    again = chunks(docs).withColumn("first", F.first(place).over(same)).where(place != F.col("first"))
+    one = F.struct("place", F.col("first.doc_id").alias("to"), F.col("first.place").alias("there"))
+    runs = again.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.array_sort(F.collect_set(one)).alias("c"))
+    return materialise(runs, "repeats")
 
 
-SPANS = "doc_id long, spans array<struct<start:long,end:long>>"
+def parts(place: int) -> tuple[int, int]:
+    """Start and end of a place."""
+    start = place >> SIZE_BITS
+    return start, start + (place & ((1 << SIZE_BITS) - 1))
 
 
-def _merge(runs: DataFrame, min_passage: int) -> DataFrame:
-    schema = runs.sparkSession.createDataFrame([], SPANS).schema
+def edges(c) -> list[tuple[int, int, int, int]]:
+    """(byte, document, byte there, side) where chunks that run alongside one first occurrence begin (-1) and end (1).
 
-    def make():
+    Only those from which bytes outside the repeated chunks can be reached.
+    """
+    out, last, borders = [], None, []
+    for x in c:
+        (start, end), (there, _) = parts(x["place"]), parts(x["there"])
+        to, shift = x["to"], start - there
+        if not borders or start > borders[-1][1]:
+            borders.append([start, end])
+        borders[-1][1] = max(borders[-1][1], end)
+        here = len(borders) - 1
+        if last == (start, to, shift):
+            out[-1] = (end, to, end - shift, 1, here)
+        else:
+            out += [(start, to, there, -1, here), (end, to, end - shift, 1, here)]
+        last = (end, to, shift)
+    far = lambda e: e[0] - borders[e[4]][0] if e[3] < 0 else borders[e[4]][1] - e[0]
+    return [e[:4] for e in out if e[1] is not None and far(e) < BESIDE]
+
+
+EDGES = "doc_id long, at long, to long, there long, side int"
+BYTES = "to long, there long, side int, beside binary"
+
+
+def _type(df: DataFrame, ddl: str) -> StructType:
+    return df.sparkSession.createDataFrame([], ddl).schema
+
+
+def beside(docs: DataFrame, runs: DataFrame) -> DataFrame:
+    """_to, _beside array<struct<at, side, beside>>: the bytes that lie beside the first occurrences of a document's repeats.
+
+    ``docs`` is dealt by ``_doc``. Each place is asked of its document once, however many documents repeat it.
+    """
+
+    def ask():
         def run(ids, lists):
-            who, out = [], []
-            for i, c in zip(ids, lists):
-                spans: list[list[int]] = []
-                for x in c:
-                    start, size = x >> SIZE_BITS, x & ((1 << SIZE_BITS) - 1)
-                    if spans and spans[-1][1] >= start:
-                        spans[-1][1] = max(spans[-1][1], start + size)
-                    else:
-                        spans.append([start, start + size])
-                spans = [s for s in spans if s[1] - s[0] >= min_passage]
-                if spans:
-                    who.append(i)
-                    out.append([{"start": s, "end": e} for s, e in spans])
-            yield who, out
+            found = [(i, *e) for i, c in zip(ids, lists) for e in edges(c)]
+            yield [list(v) for v in zip(*found)] or [[]] * 5
 
         return run
 
-    return map_rows(runs, ["doc_id", "c"], make, schema)
+    asked = map_rows(runs, ["doc_id", "c"], ask, _type(runs, EDGES))
+    one = asked.select("to", "there", "side").distinct().groupBy("to").agg(F.collect_list(F.struct("there", "side")).alias("_asked"))
+
+    def answer():
+        def run(*cols):
+            texts, ids, wanted = cols[at], cols[-2], cols[-1]
+            out = []
+            for i, t, w in zip(ids, texts, wanted):
+                raw = (t or "").encode("utf-8")
+                for x in w:
+                    k = x["there"]
+                    out.append((i, k, x["side"], raw[max(0, k - BESIDE) : k] if x["side"] < 0 else raw[k : k + BESIDE]))
+            yield [list(v) for v in zip(*out)] or [[]] * 4
+
+        return run
+
+    at = docs.columns.index("text")
+    near = map_rows(docs.join(one.withColumnRenamed("to", "_to"), F.col("_doc") == F.col("_to")).drop("_to"), [*docs.columns, "_asked"], answer, _type(runs, BYTES))
+    near = near.dropDuplicates(["to", "there", "side"])  # a repeated doc_id answers once
+    back = asked.join(near, ["to", "there", "side"])
+    return back.groupBy(F.col("doc_id").alias("_to")).agg(F.collect_list(F.struct("at", "side", "beside")).alias("_beside"))
+
+
+def passages(raw: bytes, c, around, min_passage: int) -> list[dict[str, int]]:
+    """The passages to take out of a text: repeated chunks, extended by the bytes beside their first occurrences."""
+    spans = [parts(x["place"]) for x in c or []]
+    for e in around or []:
+        k, n, there = e["at"], 0, e["beside"]
+        if e["side"] < 0:
+            most = min(k, len(there))
+            while n < most and raw[k - 1 - n] == there[-1 - n]:
+                n += 1
+            while n and raw[k - n] & 0xC0 == 0x80:
+                n -= 1
+            spans.append((k - n, k))
+        else:
+            most = min(len(raw) - k, len(there))
+            while n < most and raw[k + n] == there[n]:
+                n += 1
+            while n and k + n < len(raw) and raw[k + n] & 0xC0 == 0x80:
+                n -= 1
+            spans.append((k, k + n))
+    out: list[list[int]] = []
+    for start, end in sorted(spans):
+        if out and out[-1][1] >= start:
+            out[-1][1] = max(out[-1][1], end)
+        else:
+            out.append([start, end])
+    return [{"start": s, "end": e} for s, e in out if e - s >= min_passage]
+
+
+def with_repeats(docs: DataFrame) -> DataFrame:
+    """The documents, and _c and _beside, from which ``passages`` finds what to take out."""
+    runs = repeats(docs)
+    dealt = docs.withColumn("_doc", F.col("doc_id").cast("long")).repartition("_doc")
+    own = runs.select(F.col("doc_id").alias("_own"), F.col("c").alias("_c"))
+    out = dealt.join(own, F.col("_doc") == F.col("_own"), "left").drop("_own")
+    return out.join(beside(dealt, runs), F.col("_doc") == F.col("_to"), "left").drop("_to", "_doc")
 
 
 def dedup(docs: DataFrame, min_passage: int = MIN_PASSAGE) -> DataFrame:
     """The documents without repeated passages, all columns kept; ``n_chars`` follows where it exists."""
-    spans = repeated_passages(docs, min_passage).select(F.col("doc_id").alias("_own"), F.col("spans").alias("_spans"))
-    joined = docs.join(spans, docs["doc_id"].cast("long") == spans["_own"], "left").drop("_own")
+    joined = with_repeats(docs)
     at = docs.columns.index("text")
 
     def make():
         def run(*cols):
-            *cols, cuts = cols
-            cols = list(cols)
-            cols[at] = [kept_text(t, c) for t, c in zip(cols[at], cuts)]
+            *cols, c, around = cols
+            cols[at] = [kept_text(t, cuts_of(t, *x, min_passage)) for t, *x in zip(cols[at], c, around)]
             yield cols
 
         return run
 
-    out = map_rows(joined, [*docs.columns, "_spans"], make, docs.schema)
+    out = map_rows(joined, [*docs.columns, "_c", "_beside"], make, docs.schema)
     return out.withColumn("n_chars", F.length(F.coalesce("text", F.lit(""))).cast("long")) if "n_chars" in docs.columns else out
 
 
+def cuts_of(text: str | None, c, around, min_passage: int) -> list[dict[str, int]]:
+    return passages(text.encode("utf-8"), c, around, min_passage) if text and c else []
+
+
 def kept_text(text: str | None, spans) -> str | None:
     if not text or not spans:
         return text
@@ -185,15 +277,16 @@ REPORT = StructType(
 def report(docs: DataFrame, min_passage: int = MIN_PASSAGE) -> DataFrame:
     """One row per document: bytes, bytes removed, passages removed, the text that stays and its digest."""
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    joined = own.join(repeated_passages(docs, min_passage), "doc_id", "left")
+    joined = with_repeats(own)
 
     def make():
-        def run(ids, texts, cuts):
+        def run(ids, texts, c, around):
+            cuts = [cuts_of(t, *x, min_passage) for t, *x in zip(texts, c, around)]
             sizes = [len((t or "").encode("utf-8")) for t in texts]
             kept = [kept_text(t, c) or "" for t, c in zip(texts, cuts)]
             raw = [k.encode("utf-8") for k in kept]
-            yield ids, sizes, [n - len(k) for n, k in zip(sizes, raw)], [len(c or []) for c in cuts], [hashlib.sha256(k).hexdigest() for k in raw], kept
+            yield ids, sizes, [n - len(k) for n, k in zip(sizes, raw)], [len(x) for x in cuts], [hashlib.sha256(k).hexdigest() for k in raw], kept
 
         return run
 
-    return map_rows(joined, ["doc_id", "text", "spans"], make, REPORT)
+    return map_rows(joined, ["doc_id", "text", "_c", "_beside"], make, REPORT)
