@@ -396,6 +396,17 @@ def test_permutation_index_keeps_the_smaller_ids_of_a_common_vector(spark):
         assert got[q] == [j for j in ids[np.lexsort((ids, -s))] if j != q][:20]
 
 
+def test_posting_lists_give_the_footrule():
+    r = np.random.default_rng(19)
+    x, q, pivots = r.normal(size=(90, 6)), r.normal(size=(11, 6)), r.normal(size=(20, 6))
+    for posted in (5, 17, 20):
+        a, b = (permutation_index.ordered_pivots(v, pivots, 9.0, posted, query=v is q) for v in (x, q))
+        lists = permutation_index.posting_lists(a, posted)
+        assert sum(len(rows) for rows, _ in lists) == 90 * posted
+        foot = np.abs(b[:, None, :] - a[None]).sum(2)
+        assert (posted * (posted + 1) - 2 * permutation_index.walked(lists, 90, b, posted) == foot).all()
+
+
 def test_rerank_rule_does_not_depend_on_size():
     shares = {round((permutation_index.reranked(n, 20) - 20) / n, 3) for n in (256, 1024, 8192, 65536)}
     assert len(shares) == 1 and permutation_index.reranked(5, 20) == 5

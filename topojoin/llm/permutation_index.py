@@ -1,10 +1,10 @@
 """Approximate nearest neighbours by inner product: a permutation index.
 
 Each vector is represented by its nearest pivots in order. Every block of the data
-posts the places of the pivots in inverted files, one list for each pivot; a query
-walks the lists of its own nearest pivots and sums the differences of places
-(footrule; a pivot missing from a list counts as the place after the last). The
-rows of least footrule are ranked again by the exact inner product.
+posts the places of the pivots in inverted files, one list for each pivot; queries
+walk the lists of their own nearest pivots and sum up what footrule saves there (a
+pivot that is not among the nearest counts as the place after the last). The rows of
+least footrule are ranked again by the exact inner product.
 
 Inner products become distances by one more coordinate that gives all vectors the
 same length, so vectors of any length may take part. The pivots are a bounded
@@ -30,6 +30,8 @@ from .common import finite_vectors
 from .vector_cells import as_matrix, best, block_count, local_best, sizes
 
 PIVOTS, POSTED = 128, 112
+#: Queries that walk the lists together.
+TOGETHER = 64
 #: Share of a block's entries that is ranked again, besides as many as are asked for.
 SHARE = 0.375
 
@@ -46,6 +48,21 @@ def ordered_pivots(x: np.ndarray, pivots: np.ndarray, longest: float, posted: in
     return places
 
 
+def posting_lists(places: np.ndarray, posted: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """For each pivot, the rows that it is near to and its weights there: the nearest pivot weighs ``posted``, the last 1."""
+    rows = [np.flatnonzero(p < posted) for p in places.T]
+    return [(r, (posted - places[r, i]).astype(np.int16)) for i, r in enumerate(rows)]
+
+
+def walked(lists: list[tuple[np.ndarray, np.ndarray]], n: int, places: np.ndarray, posted: int) -> np.ndarray:
+    """For each query and row the lesser weights of pivots near to both, summed: footrule is posted * (posted + 1) less twice this."""
+    own, out = (posted - places.T).astype(np.int16), np.zeros((n, len(places)), np.int16)
+    for (rows, weights), w in zip(lists, own):
+        if len(rows) and w.any():
+            out[rows] += np.minimum(weights[:, None], w)
+    return np.ascontiguousarray(out.T)
+
+
 def reranked(n: int, k: int) -> int:
     """How many of ``n`` entries are ranked again for the ``k`` best."""
     return min(n, k + int(np.ceil(SHARE * n)))
@@ -84,17 +101,16 @@ def nearest(embeddings: DataFrame, vec_col: str = "embedding", id_col: str = "ve
         own, members = q.column("query_id").to_numpy(), x.column("ids").combine_chunks()
         ids, ends = members.flatten().to_numpy(), np.cumsum(members.value_lengths().to_numpy())
         xs, qs = as_matrix(x.column("vec"), dim), as_matrix(q.column("vec"), dim)
-        lists = ordered_pivots(xs, pivots, longest, posted)
+        lists = posting_lists(ordered_pivots(xs, pivots, longest, posted), posted)
         walk = ordered_pivots(qs, pivots, longest, posted, query=True)
         most = reranked(len(xs), k)
-        ones, room = np.ones(lists.shape[1], np.float32), np.empty_like(lists)
         at, found, scores = [], [], []
         for i in range(len(own)):
             if len(xs) > most:
-                np.subtract(lists, walk[i], out=room)
-                np.abs(room, out=room)
-                foot = room @ ones
-                near = np.flatnonzero(foot <= np.partition(foot, most - 1)[most - 1])
+                if i % TOGETHER == 0:
+                    saved = walked(lists, len(xs), walk[i : i + TOGETHER], posted)
+                s = saved[i % TOGETHER]
+                near = np.flatnonzero(s >= np.partition(s, len(s) - most)[len(s) - most])
             else:
                 near = np.arange(len(xs))
             exact = (xs[near] * qs[i]).sum(1)
