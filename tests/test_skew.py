@@ -184,3 +184,9 @@ def test_detectors_agree(spark, sf):
     assert metrics.detection_quality(detect.sampled(lines, ["hot_part"], 400, 0.5), truth, ["hot_part"])["recall"] > 0.5
     counts = metrics.replicated(lines, workloads.parts_of(spark, sf), workloads.PART, "full", costs=ONE, n=8, threshold=400)
     assert counts["replicated_rows"] == 7 and counts["witness_rows"] == 8
+
+
+def test_sketch_finds_more_keys_than_it_lists(spark):
+    df = spark.range(9000).selectExpr("id % 1500 AS k")
+    assert detect.sketch(df, ["k"], 5).count() == detect.exact(df, ["k"], 5).count() == 1500
+    assert detect.sketch(df, ["k"], 6).count() == 0

@@ -27,11 +27,17 @@ def sampled(df: DataFrame, keys: list[str], threshold: float, fraction: float =
 
 
 def sketch(df: DataFrame, keys: list[str], threshold: float, max_items: int = 4096, verify: bool = True) -> DataFrame:
-    """Frequent-items sketch of bounded size; ``verify`` counts its candidates exactly."""
+    """Frequent-items sketch of bounded size; ``verify`` counts its candidates exactly.
+
+    More keys over the threshold than the sketch can list are counted exactly instead.
+    """
     name = F.to_json(F.struct(*keys))
     named = present(df.select(*keys), keys).withColumn("_name", name)
     top = min(max_items // 4, 1024)
-    found = named.agg(F.expr(f"approx_top_k(_name, {top}, {max_items})").alias("t")).select(F.explode("t").alias("t"))
+    listed = named.agg(F.expr(f"approx_top_k(_name, {top}, {max_items})").alias("t")).select(F.explode("t").alias("t")).collect()  # ``top`` at most
+    if len(listed) >= top and min(r.t["count"] for r in listed) > threshold:
+        return exact(df, keys, threshold)
+    found = df.sparkSession.createDataFrame([r.asDict(recursive=True) for r in listed], "t struct<item:string,count:long>")
     found = found.select(F.col("t.item").alias("_name"), F.col("t.count").alias("m")).where(F.col("m") > threshold)
     own = named.join(F.broadcast(found.select("_name")), "_name", "left_semi")  # at most ``top`` names
     counts = own.groupBy(*keys).agg(F.count("*").alias("m"), F.first("_name").alias("_name"))
