@@ -245,6 +245,12 @@ def test_components(spark):
     assert got == {**{i: 0 for i in range(21)}, **{i: 50 for i in (50, 51, 52, 60)}}
 
 
+def test_components_that_do_not_converge_are_an_error(spark, monkeypatch):
+    monkeypatch.setattr(components, "MOST_ROUNDS", 1)
+    with pytest.raises(RuntimeError, match="converge"):
+        components.connected(spark.createDataFrame([(i, i + 1) for i in range(20)], "a long, b long"))
+
+
 # -- chunks -------------------------------------------------------------------------------
 
 def test_chunks_cover_and_resist_shifts():

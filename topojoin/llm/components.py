@@ -38,6 +38,8 @@ def connected(links: DataFrame) -> DataFrame:
         if new == state:
             break
         state = new
+    else:
+        raise RuntimeError(f"components did not converge in {MOST_ROUNDS} rounds")
     return edges.select(F.col("u").alias("node"), F.col("v").alias("component")).union(
         edges.select(F.col("v").alias("node"), F.col("v").alias("component"))
     ).distinct()
