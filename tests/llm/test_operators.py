@@ -340,7 +340,7 @@ def vectors(spark):
 
 
 def exact(rows, mod, k, scores):
-    ok = [(i, np.array(v, float)) for i, v in rows if i is not None and v and len(v) == 6 and all(x is not None and np.isfinite(x) for x in v)]
+    ok = [(i, np.array(v + [0.0] * (6 - len(v)))) for i, v in rows if i is not None and v and all(x is not None and np.isfinite(x) for x in v)]
     out = {}
     for i, q in {i: v for i, v in ok if i % mod == 0}.items():
         s = sorted(((-scores(q, v), j) for j, v in ok if j != i))[:k]
@@ -409,13 +409,46 @@ def test_posting_lists_give_the_footrule():
         a, b = (permutation_index.ordered_pivots(v, pivots, 9.0, posted, query=v is q) for v in (x, q))
         lists = permutation_index.posting_lists(a, posted)
         assert sum(len(rows) for rows, _ in lists) == 90 * posted
-        foot = np.abs(b[:, None, :] - a[None]).sum(2)
-        assert (posted * (posted + 1) - 2 * permutation_index.walked(lists, 90, b, posted) == foot).all()
+        foot = np.abs(b[:, None, :].astype(int) - a[None].astype(int)).sum(2)
+        assert (posted * (posted + 1) - 2 * permutation_index.walked(lists, 90, b, posted).astype(int) == foot).all()
+
+
+def test_rerank_rule_is_one_formula_dealt_over_blocks():
+    for total in (5_000, 65_536, 10**9):
+        want = permutation_index.LEAST + permutation_index.SHARE * total
+        for block in (total // 4, total // 16):
+            assert abs((permutation_index.reranked(block, total, 20) - 20) * total / block - want) <= total / block
+    assert permutation_index.reranked(5, 5, 20) == 5
+    assert permutation_index.reranked(8192, 65_536, 20) < 0.05 * 8192
+
+
+def test_permutation_index_within_and_beside_a_crowd(spark):
+    """A third of the rows near one vector: queries among them and outside of them both find theirs."""
+    r = np.random.default_rng(23)
+    x = r.normal(size=(4000, 16))
+    x[:1300] = x[0] + 0.02 * r.normal(size=(1300, 16))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    x = x[r.permutation(4000)].astype(np.float32)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    got = {(q.query_id, q.vec_id) for q in permutation_index.nearest(df, query_mod=40).collect()}
+    y, want = x.astype(float), set()
+    for i in range(0, 4000, 40):
+        s = y @ y[i]
+        s[i] = -9
+        want |= {(i, int(j)) for j in np.lexsort((np.arange(4000), -s))[:20]}
+    assert len(got & want) >= 0.9 * len(want)
 
 
-def test_rerank_rule_does_not_depend_on_size():
-    shares = {round((permutation_index.reranked(n, 20) - 20) / n, 3) for n in (256, 1024, 8192, 65536)}
-    assert len(shares) == 1 and permutation_index.reranked(5, 20) == 5
+def test_postings_are_the_nearest_pivots(spark):
+    r = np.random.default_rng(24)
+    rows = [(i, r.normal(size=5).tolist()) for i in range(300)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    index = permutation_index.Index(df, "embedding", "vec_id", 20, 20)
+    found = {(p.vec_id, p.place): p.pivot for p in index.postings().collect()}
+    assert len(found) == 300 * index.posted
+    far = lambda v: ((permutation_index.lifted(index.pivots, index.longest) - permutation_index.lifted(np.array([v]), index.longest)) ** 2).sum(1)
+    for i, v in rows[::30]:
+        assert [found[i, p] for p in range(8)] == np.argsort(far(v), kind="stable")[:8].tolist()
 
 
 def test_empty_vectors(spark):

@@ -7,11 +7,11 @@ so that the leading coordinates carry most of the energy: a partial product over
 those plus the product of the residual lengths bounds the whole, and only rows
 whose bound reaches the threshold are multiplied in full, in integers.
 
-Defined results: null, empty and non-finite vectors take no part, nor do vectors
-of another length than most have; zero vectors take part and score 0; a query
-never finds itself (rows that repeat its id count as itself); equal scores go to
-the smaller vec_id; fewer candidates than asked give fewer rows. Scores are exact
-while they fit 64 bits.
+Defined results: null, empty and non-finite vectors take no part; vectors of
+different lengths meet as if the shorter ended in zeros; zero vectors take part and
+score 0; a query never finds itself (rows that repeat its id count as itself, and ask
+with the least of their vectors); equal scores go to the smaller vec_id; fewer
+candidates than asked give fewer rows. Scores are exact while they fit 64 bits.
 """
 
 from __future__ import annotations
@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from .common import finite_vectors, map_rows
-from .vector_cells import best, block_count, local_best, sizes
+from .vector_cells import asked, best, block_count, local_best, sized
 
 SCALE = 1024
 #: Rows that set the first thresholds, rows of the rotation's sample, leading coordinates, bands.
@@ -51,11 +51,10 @@ def int_matrix(column, dim: int) -> np.ndarray:
 def top_products(embeddings: DataFrame, vec_col: str = "embedding", id_col: str = "vec_id", k: int = 10, query_mod: int = 100) -> DataFrame:
     """query_id, rank, vec_id, score (long) for the rows whose id is divisible by ``query_mod``."""
     base = finite_vectors(embeddings, id_col, vec_col, drop_zero=False).withColumn("vec", integers(F.col("vec")))
-    dim, n, _, query_blocks = sizes(base, query_mod)
-    base = base.where(F.size("vec") == dim)
+    base, dim, n, query_blocks = sized(base, query_mod)
     length = F.sqrt(F.aggregate("vec", F.lit(0.0), lambda a, v: a + v.cast("double") * v.cast("double")))
     base = base.withColumn("length", length)
-    blocks = block_count(n)
+    blocks = block_count(n, dim)
 
     seeds = base.orderBy(F.desc("length"), "vec_id").limit(SEEDS).collect()
     seed_ids = np.array([r.vec_id for r in seeds], np.int64)
@@ -97,8 +96,7 @@ def top_products(embeddings: DataFrame, vec_col: str = "embedding", id_col: str
 
         return run
 
-    own = base.where(F.col("vec_id") % query_mod == 0).withColumnRenamed("vec_id", "query_id").dropDuplicates(["query_id"])
-    own = own.select("query_id", "vec", "length")
+    own = asked(base, query_mod, "length")
     schema = own.sparkSession.createDataFrame([], "query_id long, vec array<long>, length double, least double, blocks array<int>").schema
     queries = map_rows(own, ["query_id", "vec", "length"], thresholds, schema)
 

@@ -14,22 +14,33 @@ from pyspark.sql import DataFrame, Window, functions as F
 
 from .common import as_matrix
 
-#: Rows of a block at most (nearly: blocks are dealt by hash), queries of a block, and blocks wanted on small tables.
-BLOCK_ROWS, BLOCK_QUERIES, LEAST_ROWS, SPREAD = 8192, 2048, 256, 64
+#: Rows of a block at most (nearly: blocks are dealt by hash) and its components, queries of a block, and blocks wanted on small tables.
+BLOCK_ROWS, BLOCK_CELLS, BLOCK_QUERIES, LEAST_ROWS, SPREAD = 8192, 1 << 20, 2048, 256, 64
 
 
-def block_count(n: int) -> int:
-    return max(-(-n // BLOCK_ROWS), min(SPREAD, -(-n // LEAST_ROWS)), 1)
+def block_count(n: int, dim: int = 0, spread: int = SPREAD) -> int:
+    most = max(LEAST_ROWS, min(BLOCK_ROWS, BLOCK_CELLS // max(dim, 1)))
+    return max(-(-n // most), min(spread, -(-n // LEAST_ROWS)), 1)
 
 
-def sizes(base: DataFrame, modulus: int) -> tuple[int, int, int, int]:
-    """(length of most vectors, rows of that length, queries among them, blocks of queries)."""
-    per = base.groupBy(F.size("vec").alias("d")).agg(
-        F.count("*").alias("n"), F.sum((F.col("vec_id") % modulus == 0).cast("long")).alias("q")
-    ).orderBy(F.desc("n"), "d").first()
-    if per is None:
-        return 0, 0, 0, 1
-    return per.d, per.n, per.q, max(1, -(-per.q // BLOCK_QUERIES))
+def sized(base: DataFrame, modulus: int) -> tuple[DataFrame, int, int, int]:
+    """(rows with vectors of one length, that length, rows, blocks of queries). Shorter vectors are filled up with zeros."""
+    r = base.agg(
+        F.min(F.size("vec")).alias("least"), F.max(F.size("vec")).alias("dim"), F.count("*").alias("n"),
+        F.sum((F.col("vec_id") % modulus == 0).cast("long")).alias("q"),
+    ).first()
+    if not r.n:
+        return base, 0, 0, 1
+    if r.least < r.dim:
+        zero = F.lit(0).cast(base.schema["vec"].dataType.elementType)
+        base = base.withColumn("vec", F.concat("vec", F.array_repeat(zero, F.lit(r.dim) - F.size("vec"))))
+    return base, r.dim, r.n, max(1, -(-(r.q or 0) // BLOCK_QUERIES))
+
+
+def asked(base: DataFrame, modulus: int, *more: str) -> DataFrame:
+    """The queries, each id once: rows that repeat an id ask with the least of their vectors."""
+    own = base.where(F.col("vec_id") % modulus == 0).groupBy(F.col("vec_id").alias("query_id"))
+    return own.agg(F.min(F.struct("vec", *more)).alias("q")).select("query_id", "q.*")
 
 
 def best(queries: DataFrame, base: DataFrame, blocks: int, query_blocks: int, k: int, search: Callable, score_type: str) -> DataFrame:
@@ -70,4 +81,4 @@ def local_best(score: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
     return keep[np.lexsort((ids[keep], -score[keep]))[:k]]
 
 
-__all__ = ["as_matrix", "best", "block_count", "local_best", "sizes"]
+__all__ = ["as_matrix", "asked", "best", "block_count", "local_best", "sized"]
