@@ -9,7 +9,7 @@ again by the exact inner product.
 
 Inner products become distances by one more coordinate that gives all vectors the
 same length, so vectors of any length may take part. The pivots come from a bounded
-sample of the different vectors, chosen by a hash of the id, and keep a distance from
+sample of the vectors, chosen by a hash of the id, and keep a distance from
 each other, so that a crowd of near vectors takes up few; every vector is indexed.
 
 Equal vectors are one entry of the index, which carries the ids that can be among
@@ -34,11 +34,11 @@ from pyspark.sql import DataFrame, Window, functions as F
 from .common import finite_vectors
 from .vector_cells import as_matrix, asked, best, block_count, local_best, sized
 
-PIVOTS, POSTED = 256, 96
+PIVOTS, POSTED = 256, 80
 #: Vectors that pivots are chosen from, and the least squared distance of two, in medians of all.
 SAMPLE, APART = 4096, 0.25
 #: Queries that walk the lists together, and blocks wanted on small tables.
-TOGETHER, SPREAD = 64, 16
+TOGETHER, SPREAD = 128, 8
 #: Entries of the table that are ranked again for a query: at least so many, so large a share, and all that save so much of what the best save.
 LEAST, SHARE, NEAR = 256, 0.035, 0.8
 
@@ -125,7 +125,7 @@ class Index:
         squares = F.aggregate("vec", F.lit(0.0), lambda a, v: a + v * v)
         self.longest = float(np.sqrt(self.base.agg(F.max(squares)).first()[0] or 0.0))
         different = entries(self.base, k)
-        some = different.orderBy(F.xxhash64(F.col("ids")[0], F.lit(5)), "ids").limit(SAMPLE).collect()
+        some = self.base.orderBy(F.xxhash64("vec_id", F.lit(5)), "vec_id", "vec").limit(SAMPLE).select("vec").collect()
         self.pivots = choose_pivots(np.array([r.vec for r in some]).reshape(-1, max(self.dim, 1)), self.longest)
         self.posted = min(POSTED, len(self.pivots))
         placed = different.withColumn("block", F.pmod(F.xxhash64(F.col("ids")[0], F.lit(2)), F.lit(count)).cast("int"))
