@@ -294,24 +294,38 @@ def test_cdc_dedup_takes_whole_short_passages(spark):
 
 # -- packing --------------------------------------------------------------------------------
 
+def least_padding(h, k):
+    """By every last cut of every layer."""
+    h = sorted(h)
+    cost = lambda i, j: sum((h[j - 1][0] - n) * c for n, c in h[i:j])
+    best = [0] + [float("inf")] * len(h)
+    for _ in range(k):
+        best = [0] + [min(best[i] + cost(i, j) for i in range(j)) for j in range(1, len(h) + 1)]
+    return best[-1]
+
+
 def test_boundaries_are_optimal():
-    import itertools
+    import bisect
 
     r = random.Random(6)
-    for _ in range(40):
-        lengths = sorted(r.sample(range(60), r.randrange(1, 9)))
-        h = [(n, c := r.randrange(1, 20), n * c) for n in lengths]
-        k = r.randrange(1, 5)
-        best = min(
-            sum(min(e for e in ends if e >= n) * c - t for n, c, t in h)
-            for ends in itertools.chain.from_iterable(itertools.combinations(lengths, m) for m in range(1, min(k, len(h)) + 1)) if ends[-1] == lengths[-1]
-        )
-        ends, cost = length_buckets.boundaries(h, k)
-        assert cost == best and len(ends) <= k
-        assert sum(min(e for e in ends if e >= n) * c - t for n, c, t in h) == best
+    for most in (60, 60, 20_000, 20_000, 3_000_000):
+        for _ in range(15):
+            h = [(n, r.randrange(1, 20)) for n in r.sample(range(most), r.randrange(1, 30))]
+            k = r.randrange(1, 8)
+            ends, cost = length_buckets.boundaries(h, k)
+            assert cost == least_padding(h, k) and len(ends) <= k and ends == sorted(set(ends))
+            assert sum((ends[bisect.bisect_left(ends, n)] - n) * c for n, c in h) == cost
     assert length_buckets.boundaries([]) == ([], 0)
 
 
+def test_pack_costs_least_on_long_texts(spark):
+    r = random.Random(16)
+    lengths = [min(20_000, int(r.lognormvariate(5, 1.5)) + 1) for _ in range(400)]
+    df = spark.createDataFrame([(i, "w " * n) for i, n in enumerate(lengths)], "doc_id long, text string")
+    got = length_buckets.pack(df, 6, 10_000).collect()
+    assert sum(x.padding for x in got) == least_padding([(n, lengths.count(n)) for n in set(lengths)], 6)
+
+
 @pytest.mark.parametrize("name", ("odd", "docs"))
 def test_pack(name, request):
     df = request.getfixturevalue(name)
@@ -501,6 +515,32 @@ def test_added_spans():
     assert ok > 0.93 * len(y)
 
 
+def test_examples_drawn_from_the_corpus(spark, docs):
+    found = pii_boost.drawn(docs)
+    assert {r.kind for r in found if r.label} == set(pii_boost.KINDS)
+    look = " ".join(f"card 1234 5678 9012 345{i} order no. 4{i}55 123 4567" for i in range(10))
+    more = docs.select("doc_id", "text").union(spark.createDataFrame([(-i, look) for i in range(1, 60)], "doc_id long, text string"))
+    found = pii_boost.drawn(more)
+    model, cuts = pii_boost.train(docs=more)
+    x, y = np.array([r.x for r in found]), np.array([r.label for r in found])
+    accepted = model.probability(x) >= np.array([cuts[r.kind] for r in found])
+    assert (y == 0).sum() > 100 and accepted[y == 0].mean() < 0.02 and accepted[y == 1].mean() > 0.5
+    assert pii_boost.train(docs=docs.limit(0))[1] == pii_boost.train()[1]
+
+
+def test_the_more_probable_of_overlapping_candidates_stays():
+    class Model:
+        def probability(self, x):
+            return x[:, 1] / 100  # by length
+
+    cuts = dict.fromkeys(pii_boost.KINDS, 0.0)
+    text = "0123 4567 8901 2345 x 030 1234567"
+    assert {(s, e) for s, e, _ in pii_boost.all_spans(text, Model(), cuts)[1]} >= {(22, 33)}
+    spans = pii_boost.all_spans(text, Model(), cuts)[1]
+    added = [s for s in spans if s not in pii_boost.base_spans(text)]
+    assert all(a[1] <= b[0] for a, b in zip(added, added[1:]))
+
+
 def test_redact_keeps_columns(odd):
     out = pii_boost.redact(odd)
     assert out.columns == odd.columns and out.count() == odd.count()
@@ -555,6 +595,48 @@ def test_toxicity(spark, sf):
     assert hit > 0.8 and alarm < 0.03
 
 
+def test_chain_feeds_out_of_fold_probabilities(spark, monkeypatch):
+    """The chain against its definition: every later model sees what models without the row's fold say of it."""
+    r = random.Random(31)
+    rows, labels = [], []
+    for i in range(240):
+        a, b = i % 3 == 0, i % 4 == 0
+        rows.append((i, " ".join(["plain"] * 3 + ["awful"] * a + ["vile"] * b + [f"w{r.randrange(40)}" for _ in range(6)])))
+        labels.append((i, int(a), int(b), int(a or b)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    given = spark.createDataFrame(labels, "doc_id long, rude int, cruel int, toxic int")
+    names = ["rude", "cruel", "toxic"]
+    model = toxicity_chain.ClassifierChain(names).fit(docs, given)
+    ids, slots, _, _, y = toxicity_chain.sample(docs, given, names, toxicity_chain.hasher, 8000)
+    fold, seen = np.arange(len(ids)) % toxicity_chain.FOLDS, []
+    for c in range(3):
+        dense = np.stack(seen, 1) if seen else np.zeros((len(ids), 0))
+        whole = toxicity_chain.Linear(slots, dense, y[:, c])
+        assert np.allclose(whole(slots, dense), model.models[c](slots, dense))
+        out = np.zeros(len(ids))
+        for k in range(toxicity_chain.FOLDS):
+            part = toxicity_chain.Linear([s for s, f in zip(slots, fold) if f != k], dense[fold != k], y[fold != k, c])
+            out[fold == k] = part([s for s, f in zip(slots, fold) if f == k], dense[fold == k])
+        seen.append(out)
+    got = {x.doc_id: x for x in toxicity_chain.predict(docs, given, categories=tuple(names)).collect()}
+    assert got[0].p_rude > 0.5 > got[4].p_rude and got[4].p_cruel > 0.5 and got[5].predicted == 0 and got[3].predicted == 1
+
+
+def test_kinds_come_from_the_words_that_go_together():
+    hasher = toxicity_chain.hasher()
+    texts_ = [f"some text {'alpha beta' if i % 2 else 'gamma delta'} here" for i in range(60)] + [f"some text about {i} here" for i in range(200)]
+    slots, y = [hasher(t)[0] for t in texts_], np.array([1] * 60 + [0] * 200)
+    kinds = toxicity_chain.kinds_of(slots, y)
+    assert not kinds[60:].any() and (kinds[:60].sum(1) == 1).all()
+    assert len(set(map(tuple, kinds[1:60:2]))) == 1 and tuple(kinds[0]) != tuple(kinds[1])
+    assert not toxicity_chain.kinds_of(slots, np.zeros(260)).any()
+
+
+def test_null_labels_take_no_part(spark, odd):
+    labels = spark.createDataFrame([(1, None), (2, None), (10, 1)], "doc_id long, toxic int")
+    assert {r.p_toxic for r in toxicity_chain.predict(odd, labels).collect()} == {1.0}
+
+
 def test_toxicity_without_labels(spark, odd):
     none = spark.createDataFrame([], "doc_id long, toxic int")
     assert toxicity_chain.predict(odd, none).count() == odd.count()

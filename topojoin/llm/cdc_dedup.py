@@ -11,8 +11,10 @@ The chunks are dealt by digest once and sorted, so that the first occurrence com
 first; the texts by document once, for the bytes around it and for the cuts.
 
 Defined results: null stays null and counts as empty; texts shorter than
-``MIN_PASSAGE`` are never cut; a repeated doc_id is one document for the rule, its
-rows get the same cuts if their texts are equal; other columns stay unchanged.
+``MIN_PASSAGE`` are never cut; rows that repeat a doc_id and its text are one document,
+with the same cuts; different texts of one doc_id are documents of their own, in the
+order of their digests; rows without an id come first and are never cut; other columns
+stay unchanged.
 """
 
 from __future__ import annotations
@@ -23,7 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window, functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .common import map_rows, materialise
+from .common import map_rows, materialise, named_rows
 
 #: A cut is least among so many bytes on each side; most bytes of a chunk, least bytes of a passage that is taken out.
 NEAR, MAX_CHUNK, MIN_PASSAGE = 16, 256, 64
@@ -230,8 +232,9 @@ def passages(raw: bytes, c, around, min_passage: int) -> list[dict[str, int]]:
 
 def with_repeats(docs: DataFrame) -> DataFrame:
     """The documents, and _c and _beside, from which ``passages`` finds what to take out."""
-    runs = repeats(docs)
-    dealt = docs.withColumn("_doc", F.col("doc_id").cast("long")).repartition("_doc")
+    named, _ = named_rows(docs)
+    runs = repeats(named.select(F.col("_row").alias("doc_id"), "text"))
+    dealt = named.withColumnRenamed("_row", "_doc").repartition("_doc")
     own = runs.select(F.col("doc_id").alias("_own"), F.col("c").alias("_c"))
     out = dealt.join(own, F.col("_doc") == F.col("_own"), "left").drop("_own")
     return out.join(beside(dealt, runs), F.col("_doc") == F.col("_to"), "left").drop("_to", "_doc")

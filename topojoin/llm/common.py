@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import atexit
 import uuid
 from collections.abc import Callable, Iterable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
@@ -25,18 +26,84 @@ NO_MARKER = {"mapreduce.fileoutputcommitter.marksuccessfuljobs": "false"}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; our own only where the session names none."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or LOCAL_CHECKPOINTS).rstrip("/")
+    """The folder that driver and executors share. Our own only where the session names none and all runs on this machine."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return (named or LOCAL_CHECKPOINTS).rstrip("/")
+
+
+#: Folders written and not yet deleted, in order.
+_written: list[tuple[SparkSession, str]] = []
+
+
+def new_folder(spark: SparkSession, label: str) -> str:
+    path = f"{shared_dir(spark)}/topojoin-{label}-{uuid.uuid4().hex}"
+    _written.append((spark, path))
+    return path
 
 
 def materialise(df: DataFrame, label: str) -> DataFrame:
     """Cut the lineage: write to the shared folder and read back. Survives lost executors."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/topojoin-{label}-{uuid.uuid4().hex}"
+    path = new_folder(spark, label)
     df.write.options(**NO_MARKER).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def mark() -> int:
+    """For ``release``: everything written from here on."""
+    return len(_written)
+
+
+def release(since: int = 0, keep: int = 0) -> None:
+    """Delete the intermediate folders written since a mark, but for the last ``keep``. Nothing may read them any more."""
+    gone = _written[since : len(_written) - keep]
+    del _written[since : len(_written) - keep]
+    for spark, path in gone:
+        jvm = spark.sparkContext._jvm
+        if jvm is None:
+            continue
+        at = jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
+
+
+@atexit.register
+def _release_at_exit() -> None:
+    try:
+        release()
+    except Exception:  # the session is gone: its folders stay for whoever cleans the checkpoint folder
+        pass
+
+
+def named_rows(docs: DataFrame) -> tuple[DataFrame, bool]:
+    """``docs`` with ``_row``, a number that orders documents by doc_id and tells different texts of one doc_id apart.
+
+    It is the doc_id itself where no id is repeated (the second result says whether one is).
+    Otherwise the pairs of id and digest of the text are numbered in order, over the whole
+    table; rows equal in both share a number. Null for a null id.
+    """
+    doc_id, digest = F.col("doc_id").cast("long"), F.sha2(F.coalesce("text", F.lit("")), 256)
+    again = docs.select(doc_id.alias("_i")).where("_i IS NOT NULL").groupBy("_i").count().where("count > 1").select("_i")
+    if again.isEmpty():
+        return docs.withColumn("_row", doc_id), False
+    again = materialise(again, "again")
+    texts = docs.join(again, doc_id == F.col("_i"), "left_semi").select(doc_id.alias("_i"), digest.alias("_d")).distinct()
+    alone = docs.select(doc_id.alias("_i")).where("_i IS NOT NULL").join(again, "_i", "left_anti").withColumn("_d", F.lit(None).cast("string"))
+    ranged = materialise(texts.unionByName(alone).repartitionByRange("_i", "_d").withColumn("_p", F.spark_partition_id()), "ranged")
+    held = {r["_p"]: r["count"] for r in ranged.groupBy("_p").count().collect()}  # one row for each partition
+    starts, total = [], 0
+    for part in sorted(held):
+        starts.append((part, total))
+        total += held[part]
+    offsets = docs.sparkSession.createDataFrame(starts, "_p int, _s long")
+    place = F.row_number().over(Window.partitionBy("_p").orderBy("_i", "_d"))
+    numbers = materialise(ranged.join(F.broadcast(offsets), "_p").select("_i", "_d", (place + F.col("_s")).alias("_row")), "numbers")
+    own = docs.withColumns({"_id": doc_id, "_digest": digest})
+    match = (F.col("_id") == F.col("_i")) & (F.col("_d").isNull() | (F.col("_d") == F.col("_digest")))
+    return own.join(numbers, match, "left").drop("_id", "_digest", "_i", "_d"), True
+
+
 #: Rows and bytes of an Arrow batch at most: a worker holds a few batches at a time, whatever the texts' length.
 BATCH_ROWS, BATCH_BYTES = 2000, 8 << 20
 

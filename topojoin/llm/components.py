@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
-from .common import materialise
+from .common import mark, materialise, release
 
 MOST_ROUNDS = 40
 #: Links of a written file, nearly: few files for few links.
@@ -24,6 +24,7 @@ def connected(links: DataFrame) -> DataFrame:
     """
     files = links.count() // FILE_ROWS + 1
     edges = links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    since = mark()
     edges = materialise(edges.coalesce(files), "links")
     state = _state(edges)
     for _ in range(MOST_ROUNDS):
@@ -34,6 +35,7 @@ def connected(links: DataFrame) -> DataFrame:
         hung = large.join(least, "u")
         small = hung.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(hung.select("u", F.col("m").alias("v")))
         edges = materialise(small.where("u <> v").distinct().coalesce(files), "stars")
+        release(since, keep=1)
         new = _state(edges)
         if new == state:
             break

@@ -6,7 +6,7 @@ In a band of sizes the similarity asked for bounds that difference by some d, an
 with more than d blocks at least one block must be equal: equal blocks are the join
 keys (pigeonhole). Empty blocks are equal by chance; there are enough spare blocks
 that a document may pass over a number of these, and one with more of them joins
-them with the blocks of a second, independent partition. A sketch of single bits,
+by the blocks of a second, independent partition. A sketch of single bits,
 whose Hamming distance bounds the difference from below, looks at candidates before
 whole sets do; it has about a bit for each shingle, so that it tells long texts apart
 too, and folds to the size of a shorter one.
@@ -18,9 +18,11 @@ block. Every linked pair shares a block, so no link between components is lost,
 and near copies of one text cost one test each instead of all pairs.
 
 Defined results: null, empty and blank texts have no shingles and link with nothing;
-texts with fewer words than a shingle are one shingle; equal sets link; a repeated
-doc_id is one document per row, all with the same component; other columns are
-ignored by ``components`` and kept by ``keep_one``. Sets are compared by 64-bit
+texts with fewer words than a shingle are one shingle; equal sets link; rows that
+repeat a doc_id are documents of their own, each in the component of its own text; rows
+without an id link like others but name no component; other columns are ignored by
+``components`` and kept by ``keep_one``, which keeps or drops rows equal in id and text
+together. Sets are compared by 64-bit
 shingle hashes and named by 64 bits of their digest.
 """
 
@@ -29,7 +31,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 from pyspark.sql.types import BinaryType, IntegerType, LongType, StructField, StructType
 
 from .common import Memo, bounded_batches, map_rows, materialise, partitions
@@ -39,6 +41,8 @@ from .components import connected
 SIMILAR = 85
 SKETCH_WORDS = 8
 FLUSH_RECORDS = 400_000
+#: Join keys that one task gathers and sorts, nearly: more text makes more tasks.
+TASK_KEYS = 16_000_000
 #: Sets on either side of a cell when the nodes around a hub are tested, and their shingles altogether: with sketches, and with whole sets.
 SKETCH_CELL, SET_CELL = (4096, 4096, 1 << 25), (512, 256, 1 << 21)
 
@@ -131,9 +135,8 @@ def block_keys(h: np.ndarray, bands: Bands) -> np.ndarray:
         bits, empty = _blocks(h, k, 0)
         one = mix(bits ^ mix(np.arange(k, dtype=np.uint64) * _MULT[0] + _U(band)))
         out.append(one[~empty])
-        if empty.sum() > k - d - 1:  # a linked set may share nothing but empty blocks with this one
-            two = mix(_blocks(h, d + 1, 0x5851)[0] + mix(np.arange(d + 1, dtype=np.uint64) * _MULT[1] + _U(band)))
-            out.append(mix((one[empty][:, None] * _MULT[2]) ^ two[None, :]).ravel())
+        if empty.sum() > k - d - 1:  # a linked set may share nothing but empty blocks with this one, and has as many itself
+            out.append(mix(_blocks(h, d + 1, 0x5851)[0] + mix(np.arange(d + 1, dtype=np.uint64) * _MULT[1] + _U(band))))
     return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
 
@@ -157,25 +160,29 @@ def folded(wide: np.ndarray, words: int) -> np.ndarray:
 
 
 NODES = StructType(
-    [StructField("doc_id", LongType()), StructField("n", LongType()), StructField("sid", LongType())]
+    [StructField(c, LongType()) for c in ("doc_id", "digest", "n", "sid")]
     + [StructField(f"s{i}", LongType()) for i in range(SKETCH_WORDS)] + [StructField("wide", BinaryType())]
 )
 
 
 def nodes(docs: DataFrame, words: int) -> DataFrame:
-    """doc_id, size and name of its set, the small sketch, and the wide one of a large set."""
+    """doc_id, a digest of the text, size and name of its set, the small sketch, and the wide one of a large set."""
 
     def make():
         shingler = Shingler(words)
 
-        def run(ids, texts):
+        def run(ids, digests, texts):
             sets = [shingler(t) for t in texts]
             sk = np.array([sketch(s) for s in sets])
-            yield [ids, [len(s) for s in sets], [set_id(s) for s in sets], *sk.T, [wide_sketch(s) for s in sets]]
+            yield [ids, digests, [len(s) for s in sets], [set_id(s) for s in sets], *sk.T, [wide_sketch(s) for s in sets]]
 
         return run
 
-    return map_rows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), ["doc_id", "text"], make, NODES)
+    return map_rows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest_of("text"), "text"), ["doc_id", "digest", "text"], make, NODES)
+
+
+def digest_of(text: str) -> Column:
+    return F.xxhash64(text).alias("digest")
 
 
 BLOBS = StructType([
@@ -284,15 +291,16 @@ class JaccardJoin:
     """One run: keeps what the rounds of tests share."""
 
     def __init__(self, docs: DataFrame, words: int, similar: int):
-        self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+        self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest_of("text"), "text")
         self.words, self.similar = words, similar
         self.nodes = materialise(nodes(docs, words), "nodes")
         cols = [f"s{i}" for i in range(SKETCH_WORDS)]
         self.sets = self.nodes.where("n > 0").groupBy("sid").agg(
-            F.min("doc_id").alias("doc"), F.min("n").alias("n"), *(F.min(c).alias(c) for c in cols)
+            F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "digest")).alias("_at"), F.min("doc_id").alias("doc"), F.min("n").alias("n"), *(F.min(c).alias(c) for c in cols)
         )
         self.wides = materialise(self.nodes.where("wide is not null").groupBy("sid").agg(F.min("wide").alias("wide")), "wides")
-        parts = partitions(docs.sparkSession)
+        keys = self.nodes.agg(F.sum("n")).first()[0] or 0  # a set has fewer keys than shingles
+        parts = max(partitions(docs.sparkSession), -(-keys // TASK_KEYS))
         found = materialise(shared_blocks(records(docs, words, similar, parts), parts), "blocks")
         self.groups = found.where("w = 0").select(F.col("a").alias("key"), F.col("b").alias("hub"), "members")
         self.edges = self.hold(found.where("w > 0").groupBy("a", "b").agg(F.sum("w").alias("w")))
@@ -355,12 +363,13 @@ class JaccardJoin:
         return self.hold(map_rows(both, ["a", "b", "bag_a", "bag_b"], test, out, 64))
 
     def whole_sets(self, need: DataFrame) -> DataFrame:
-        """sid, bag: the set of each named node, written once. A repeated doc_id can give a node twice, which links bear.
+        """sid, bag: the set of each named node, written once. Repeated rows can give a node twice, which links bear.
 
         The names are written first, so that the planner knows their size and moves no texts for a short list.
         """
-        ids = self.hold(need.join(self.sets.select("sid", "doc"), "sid").select(F.col("doc").alias("doc_id"), "sid"))
-        texts = self.docs.join(ids, "doc_id").select("sid", "text")
+        ids = self.hold(need.join(self.sets.select("sid", "_at"), "sid").select("_at.doc_id", "_at.digest", "sid"))
+        same = (self.docs["digest"] == ids["digest"]) & self.docs["doc_id"].eqNullSafe(ids["doc_id"])
+        texts = self.docs.join(ids, same).select("sid", "text")
         words = self.words
 
         def shingle():
@@ -368,7 +377,7 @@ class JaccardJoin:
 
             def run(sids, texts):
                 sets = [shingler(t) for t in texts]
-                ok = [i for i, s in enumerate(sets) if set_id(s) == sids[i]]  # a repeated doc_id has several texts
+                ok = [i for i, s in enumerate(sets) if set_id(s) == sids[i]]  # for texts of one id whose digests agree
                 yield [sids[i] for i in ok], [sets[i].tobytes() for i in ok]
 
             return run
@@ -403,7 +412,7 @@ class JaccardJoin:
         around = self.hold(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct())
         lost = around.select(F.col("hub").alias("hub"), F.col("sid").alias("sid")).join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
         named = labels.select(F.col("node").alias("sid"), "component")
-        looks = self.sets.drop("doc").join(self.wides, "sid", "left").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
+        looks = self.sets.drop("doc", "_at").join(self.wides, "sid", "left").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
         near = self.hold(self.cells(lost, around, looks, self.near_cell(), SKETCH_CELL, "hub long, side string, sid long").distinct())
         lost, around = (near.where(F.col("side") == x).select(F.col("hub").alias("hub"), F.col("sid").alias("sid")) for x in "AB")
         bags = self.whole_sets(near.select("sid").distinct()).join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
@@ -493,8 +502,8 @@ class JaccardJoin:
         return labels
 
 
-def components(docs: DataFrame, words: int = 4, similar: int = SIMILAR) -> DataFrame:
-    """doc_id, n_shingles, component_id for every row of ``docs``."""
+def _classes(docs: DataFrame, words: int, similar: int) -> DataFrame:
+    """doc_id, digest, n_shingles, component_id for every row of ``docs``."""
     join = JaccardJoin(docs, words, similar)
     labels = join.components()
     named = join.sets.select("sid", "doc").join(labels, F.col("sid") == F.col("node"), "left").select(
@@ -502,13 +511,18 @@ def components(docs: DataFrame, words: int = 4, similar: int = SIMILAR) -> DataF
     )
     least = named.groupBy("component").agg(F.min("doc").alias("component_id"))
     ids = named.join(least, "component").select("sid", "component_id")
-    return join.nodes.select("doc_id", F.col("n").alias("n_shingles"), "sid").join(ids, "sid", "left").select(
-        "doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id")
+    return join.nodes.select("doc_id", "digest", F.col("n").alias("n_shingles"), "sid").join(ids, "sid", "left").select(
+        "doc_id", "digest", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id")
     )
 
 
+def components(docs: DataFrame, words: int = 4, similar: int = SIMILAR) -> DataFrame:
+    """doc_id, n_shingles, component_id for every row of ``docs``."""
+    return _classes(docs, words, similar).drop("digest")
+
+
 def keep_one(docs: DataFrame, words: int = 5, similar: int = 80) -> DataFrame:
     """The documents that are the smallest of their component, all columns unchanged. Rows without an id stay."""
-    found = components(docs, words, similar).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    found = materialise(found, "gone")  # of a known size, before the planner chooses how to join
-    return docs.join(found, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+    gone = _classes(docs, words, similar).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone"), F.col("digest").alias("_text")).distinct()
+    gone = materialise(gone, "gone")  # of a known size, before the planner chooses how to join
+    return docs.join(gone, (F.col("doc_id").cast("long") == F.col("_gone")) & (F.xxhash64("text") == F.col("_text")), "left_anti")

@@ -3,22 +3,30 @@
 Base spans (e-mail, IPv4, payment card, international phone) follow fixed formats
 and always stay. Looser generators add candidates (national phone numbers, masked
 e-mail, cards and addresses with unusual separators) which calibrated boosted
-trees judge by format and context.
+trees judge by format and context. Candidates may overlap each other and base spans (not
+lie within one); of those that overlap each other the more probable stay.
 
-Defined results: null and empty texts have no span; rows are kept one for one,
-repeats included; a clashing column name of the input is not carried along by
+The trees learn from written examples and from the corpus: in a bounded sample of
+documents, personal data in fixed formats is rewritten in a looser one where it stands,
+which gives real contexts, and numbers that only look like it (a failed check digit, a
+date, an order number) speak against. A third of all examples is left out of the fit and
+calibrates the thresholds.
+
+Defined results: null and empty texts have no span; an empty corpus leaves the written
+examples; rows are kept one for one, repeats included; a clashing column name of the input is not carried along by
 ``find`` and is left as it was by ``redact``.
 """
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import random
 import re
 
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
-from pyspark.sql.types import LongType, StringType, StructField, StructType
+from pyspark.sql.types import ArrayType, DoubleType, LongType, StringType, StructField, StructType
 
 from .boost import BoostedTrees
 from .common import map_rows
@@ -28,6 +36,8 @@ ORDER = {k: i for i, k in enumerate(KINDS)}
 #: Wanted precision of added spans on calibration rows; sets the threshold of each kind.
 PRECISION = 0.995
 CONTEXT = 24
+#: Written examples, documents of the corpus sample, and most examples drawn from it.
+WRITTEN, SAMPLE_DOCS, DRAWN = 6000, 4000, 12_000
 
 LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -160,24 +170,74 @@ def _examples(n: int, seed: int) -> tuple[list[str], list[int]]:
     return texts, y
 
 
-def train(n: int = 6000, seed: int = 11) -> tuple[BoostedTrees, dict[str, float]]:
-    """Trees and a threshold for each kind. ``n`` bounds the training rows."""
+def loosened(value: str, kind: str, r: random.Random) -> str:
+    """A value of a fixed format as it might be written otherwise."""
+    d = _digits(value)
+    if kind == "email":
+        name, _, domain = value.partition("@")
+        return name + r.choice(["(at)", " (at) ", "[at]", " [at] "]) + domain.replace(".", r.choice([".", " (dot) ", "[dot]"]))
+    if kind == "ip":
+        return value.replace(".", "[.]")
+    if kind == "card":
+        return r.choice([".", "/", " - ", "_"]).join(d[i : i + 4] for i in range(0, len(d), 4))
+    head, rest = d[:2], d[2:]
+    cut = [rest[:2], rest[2:5], rest[5:]] if len(rest) > 6 else [rest[:3], rest[3:]]
+    return r.choice([f"00{head} ", "0", "(0"]).replace("(0", f"({head}) ") + r.choice([" ", "-", "."]).join(c for c in cut if c)
+
+
+def drawn_from(text: str, seed: int) -> list[tuple[str, int, list[float]]]:
+    """(kind, label, features) of examples that a text of the corpus gives."""
+    r, out, base = random.Random(seed), [], base_spans(text)
+    for s, e, kind in base:
+        around = max(0, s - 4 * CONTEXT)
+        value = loosened(text[s:e], kind, r)
+        near = text[around:s] + value + text[e : e + 4 * CONTEXT]
+        lo, hi = s - around, s - around + len(value)
+        out += [(k, 1, features(near, a, b, k)) for a, b, k in candidates(near) if k == kind and a < hi and b > lo]
+    for s, e, kind in _clear(candidates(text), [(s, e) for s, e, _ in base]):
+        x = features(text, s, e, kind)
+        dated = kind == "phone" and re.match(r"(?:19|20)[0-9]{2}[-./](?:0[1-9]|1[0-2])\b", text[s:e])
+        if dated or kind == "card" and not luhn(_digits(text[s:e])) or OTHER.search(text[max(0, s - 12) : s]):
+            out.append((kind, 0, x))
+    return out
+
+
+DRAW = StructType([StructField("kind", StringType()), StructField("label", LongType()), StructField("x", ArrayType(DoubleType()))])
+
+
+def drawn(docs: DataFrame, most_docs: int = SAMPLE_DOCS, most: int = DRAWN) -> list:
+    """Examples of a bounded sample of the corpus, chosen by a hash of the id."""
+    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where("doc_id IS NOT NULL").distinct()
+    chosen = ids.orderBy(F.xxhash64("doc_id", F.lit(23)), "doc_id").limit(most_docs)
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id", "left_semi")  # ``most_docs`` ids
+
+    def make():
+        def run(ids, texts):
+            found = [x for i, t in zip(ids, texts) for x in drawn_from(t or "", i)]
+            yield [list(c) for c in zip(*found)] or [[], [], []]
+
+        return run
+
+    got = map_rows(own, ["doc_id", "text"], make, DRAW)
+    return got.orderBy(F.xxhash64("kind", "label", "x"), "kind", "label", "x").limit(most).collect()
+
+
+def train(n: int = WRITTEN, seed: int = 11, docs: DataFrame | None = None) -> tuple[BoostedTrees, dict[str, float]]:
+    """Trees and a threshold for each kind, from ``n`` written examples and, if ``docs`` are given, a sample of them."""
     texts, labels = _examples(n, seed)
-    x, y, kinds = [], [], []
-    for t, label in zip(texts, labels):
-        for s, e, k in candidates(t):
-            x.append(features(t, s, e, k))
-            y.append(label)
-            kinds.append(k)
-    x, y, kinds = np.array(x), np.array(y, float), np.array(kinds)
+    rows = [(k, label, features(t, s, e, k)) for t, label in zip(texts, labels) for s, e, k in candidates(t)]
+    if docs is not None:
+        rows += [(r.kind, r.label, r.x) for r in drawn(docs)]
+    kinds, y, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float), np.array([r[2] for r in rows])
     held = np.arange(len(y)) % 3 == 0
     model = BoostedTrees().fit(x[~held], y[~held]).calibrate(x[held], y[held])
     p, cuts = model.probability(x), {}
     for k in KINDS:
         mine = held & (kinds == k)
-        order = np.sort(np.unique(p[mine]))
-        ok = [t for t in order if y[mine & (p >= t)].mean() >= PRECISION]
-        cuts[k] = max(0.5, float(ok[0])) if ok else 1.1
+        order = np.argsort(-p[mine], kind="stable")
+        precision = np.cumsum(y[mine][order]) / np.arange(1, mine.sum() + 1)
+        ok = np.flatnonzero(precision >= PRECISION)  # the lowest probability down to which the precision holds
+        cuts[k] = max(0.5, float(p[mine][order][ok[-1]])) if len(ok) else 1.1
     return model, cuts
 
 
@@ -185,34 +245,33 @@ def all_spans(text: str, model: BoostedTrees, cuts: dict[str, float]) -> tuple[l
     """Base spans, and base spans plus those that the model accepts."""
     base = base_spans(text)
     found = candidates(text)
-    if not found:
-        return base, base
-    taken = [(s, e) for s, e, _ in base]
-    fresh = [c for c in found if not any(s < c[1] and c[0] < e for s, e in taken)] if len(taken) < 64 else _clear(found, taken)
+    fresh = _clear(found, [(s, e) for s, e, _ in base]) if base else found
     if not fresh:
         return base, base
     p = model.probability(np.array([features(text, *c) for c in fresh]))
-    added, free = [], 0
-    for q, c in sorted(zip(p, fresh), key=lambda z: (z[1][0], -z[0])):
-        if q >= cuts[c[2]] and c[0] >= free:
-            added.append(c)
-            free = c[1]
+    added: list[tuple[int, int, str]] = []  # in order, without overlap
+    for q, c in sorted(zip(p.tolist(), fresh), key=lambda z: (-z[0], z[1])):
+        if q < cuts[c[2]]:
+            continue
+        i = bisect.bisect_left(added, c)
+        if (i == 0 or added[i - 1][1] <= c[0]) and (i == len(added) or added[i][0] >= c[1]):
+            added.insert(i, c)
     return base, sorted({*base, *added}, key=lambda s: (s[0], ORDER[s[2]], s[1]))
 
 
 def _clear(found: list, taken: list) -> list:
-    """Candidates that touch no taken span; taken is merged first, so one look-up each is enough."""
+    """Candidates that do not lie within taken spans; taken is merged first, so one look-up each is enough."""
     merged: list[list[int]] = []
     for s, e in sorted(taken):
         if merged and s <= merged[-1][1]:
             merged[-1][1] = max(e, merged[-1][1])
         else:
             merged.append([s, e])
-    starts = np.array([m[0] for m in merged])
+    starts = [m[0] for m in merged]
     out = []
     for c in found:
-        i = int(np.searchsorted(starts, c[1])) - 1
-        if i < 0 or merged[i][1] <= c[0]:
+        i = bisect.bisect_right(starts, c[0]) - 1
+        if i < 0 or merged[i][1] < c[1]:
             out.append(c)
     return out
 
@@ -230,7 +289,7 @@ FOUND = StructType(
 
 def find(docs: DataFrame, model=None) -> DataFrame:
     """One row per document: counts and digest of the base spans, and all spans."""
-    model, cuts = model or train()
+    model, cuts = model or train(docs=docs)
 
     def make():
         def run(ids, texts):
@@ -267,7 +326,7 @@ def redact_text(text: str | None, model, cuts) -> str | None:
 
 def redact(docs: DataFrame, model=None) -> DataFrame:
     """The documents with personal data replaced in ``text``; ``n_chars`` follows where it exists."""
-    model, cuts = model or train()
+    model, cuts = model or train(docs=docs)
     arrow_cols = docs.columns
     at = arrow_cols.index("text")
 

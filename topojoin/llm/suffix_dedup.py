@@ -15,8 +15,10 @@ strings around one anchor are a problem of their own:
 3. what is covered is merged document by document.
 
 Defined results: null counts as empty; texts shorter than ``LENGTH`` bytes lose
-nothing; equal texts lose all but the first (smallest doc_id); doc_id names a
-document, so rows that repeat one count as one document with the same text; other
+nothing; equal texts lose all but the first (smallest doc_id); rows that repeat a
+doc_id and its text are one document, with the same result; different texts of one
+doc_id are documents of their own, in the order of their digests; rows without an id
+have no place in the order, so they lose nothing and nothing is lost to them; other
 columns are ignored by ``report`` and kept by ``dedup``.
 """
 
@@ -29,11 +31,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import BinaryType, IntegerType, LongType, StringType, StructField, StructType
 
-from .common import bounded_batches, map_rows, materialise, partitions
+from .common import bounded_batches, map_rows, materialise, named_rows, partitions
 
 LENGTH, GRAM = 100, 40
 #: Bytes of text that a task scans at once (positions take 20 bits), records that it holds, bytes that one sort takes.
 PIECE, FLUSH, SORT = 1 << 19, 200_000, 1 << 20
+#: Bytes of text whose records one task gathers, nearly, and bytes of text for a byte of a compressed file.
+TASK_BYTES, COMPRESSED = 1 << 28, 4
 
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15
@@ -358,13 +362,23 @@ def sorted_repeats(docs: DataFrame, open_rows: DataFrame, parts: int) -> DataFra
     return stretches.repartition(parts, "anchor").sortWithinPartitions("anchor").mapInArrow(run, SPAN)
 
 
-def covered(docs: DataFrame) -> DataFrame:
-    """doc, spans array<struct<start, end>>: what goes from each document, in bytes, not yet merged."""
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    parts = partitions(docs.sparkSession)
+def partitions_for(docs: DataFrame) -> int:
+    """Enough partitions that a task holds the records of a bounded share of the text, by the size of the files read."""
+    leaves = docs._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(leaves.apply(i).stats().sizeInBytes()) for i in range(leaves.size())]
+    size = sum(n for n in sizes if n < 1 << 55)  # beyond it the planner does not know
+    return max(partitions(docs.sparkSession), -(-size * COMPRESSED // TASK_BYTES))
+
+
+def covered(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The documents with ``_row``, and doc (that number), start, end of what goes from each, in bytes, not yet merged."""
+    named, repeated = named_rows(docs)
+    own = named.select(F.col("_row").alias("doc_id"), "text")
+    own = own.dropDuplicates(["doc_id"]) if repeated else own
+    parts = partitions_for(docs)
     found = materialise(gathered(scanned(own, parts), parts).drop("p", "rows"), "stretches")
     whole = found.where("anchor is null").select("doc", "start", "end")
-    return whole.unionByName(sorted_repeats(own, found.where("anchor is not null"), parts))
+    return named, whole.unionByName(sorted_repeats(own, found.where("anchor is not null"), parts))
 
 
 def merged(spans: list) -> list[list[int]]:
@@ -382,9 +396,9 @@ REPORT = StructType([StructField(c, LongType()) for c in ("doc_id", "n_bytes", "
 
 def report(docs: DataFrame) -> DataFrame:
     """One row per document: bytes, bytes removed, removed runs, digest of what stays."""
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    lists = covered(docs).groupBy("doc").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    both = own.join(lists, F.col("doc_id") == F.col("doc"), "left")
+    own, found = covered(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"))
+    lists = found.groupBy("doc").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
+    both = own.join(lists, F.col("_row") == F.col("doc"), "left")
 
     def make():
         def run(ids, texts, spans):
@@ -406,8 +420,9 @@ def report(docs: DataFrame) -> DataFrame:
 
 def dedup(docs: DataFrame) -> DataFrame:
     """The documents without repeated bytes, all columns kept. Characters that are cut inside go whole."""
-    lists = covered(docs).groupBy("doc").agg(F.collect_list(F.struct("start", "end")).alias("_spans")).withColumnRenamed("doc", "_doc")
-    both = docs.join(lists, F.col("doc_id").cast("long") == F.col("_doc"), "left").drop("_doc")
+    named, found = covered(docs)
+    lists = found.groupBy("doc").agg(F.collect_list(F.struct("start", "end")).alias("_spans")).withColumnRenamed("doc", "_doc")
+    both = named.join(lists, F.col("_row") == F.col("_doc"), "left").drop("_doc", "_row")
     at = docs.columns.index("text")
 
     def make():
