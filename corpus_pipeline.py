@@ -6,12 +6,10 @@ again as the next stage's documents. All but the last keep the columns of docume
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
 from topojoin.llm import cdc_dedup, length_buckets, parity_join, pii_boost, quality_fm
-from topojoin.llm.common import shared_dir, table
+from topojoin.llm.common import mark, new_folder, release, table
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -49,9 +47,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages in turn. What a stage wrote on its way is deleted when its result is written."""
     docs = table(spark, sf_dir, "documents")
-    base = f"{shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
-    for i, (name, stage) in enumerate(STAGES):
-        stage(spark, docs, sf_dir).write.parquet(f"{base}/{i}-{name}")
-        docs = spark.read.parquet(f"{base}/{i}-{name}")
+    for name, stage in STAGES:
+        path = new_folder(spark, f"pipeline-{name}")
+        since = mark()
+        stage(spark, docs, sf_dir).write.parquet(path)
+        release(since)
+        docs = spark.read.parquet(path)
     return docs
