@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from topojoin.keys import key_pairs, kind_of
 from topojoin.operators import detect, partitioner, witness
 from topojoin.operators.costs import CostModel
-from topojoin.operators.skew import UnsupportedResidual, describe, is_applicable, output_layout, skew_join
+from topojoin.operators.skew import describe, is_applicable, output_layout, skew_join
 from topojoin.plans import metrics
 
 ONE = CostModel(1, 1, 1)
@@ -101,8 +101,11 @@ def test_residual(pair):
     want = t.join(s, "b").where("a < c")
     for v in ("b", "f", "h"):
         assert rows(skew_join(t, s, "b", "inner", v, costs=ONE, n=6, threshold=3, residual=cond)) == rows(want)
-    with pytest.raises(UnsupportedResidual):
-        skew_join(t, s, "b", "left", "f", costs=ONE, n=6, threshold=3, residual=cond)
+    match = (t.b == s.b) & (t.a < s.c)
+    for how in ("left", "right", "full"):
+        want = t.join(s, match, how).select(F.coalesce(t.b, s.b).alias("b"), "a", "c")
+        for v in ("b", "f", "h", "grid"):
+            assert rows(skew_join(t, s, "b", how, v, costs=ONE, n=6, threshold=3, residual=cond)) == rows(want)
 
 
 def test_key_types(spark):

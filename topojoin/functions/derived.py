@@ -8,6 +8,7 @@ HOT_PART = (
     "CASE WHEN (l_orderkey*7+l_linenumber)%10<5 THEN 0 WHEN (l_orderkey*7+l_linenumber)%10<7 THEN l_orderkey%8 ELSE l_partkey END"
 )
 HOT_USER = "CASE WHEN event_id%10<6 THEN 7 ELSE user_id END"
+CELEBRITY_USER = "CASE WHEN event_id%10<6 THEN 7 WHEN event_id%10<7 THEN 1000000000+user_id ELSE user_id END"
 NULL_USER = "CASE WHEN event_id%10<4 THEN NULL ELSE user_id END"
 SHIP_QUARTER = "year(l_shipdate)*4+quarter(l_shipdate)-1"
 
@@ -20,6 +21,10 @@ def hot_user() -> Column:
     return F.expr(HOT_USER)
 
 
+def celebrity_user() -> Column:
+    return F.expr(CELEBRITY_USER)
+
+
 def null_user() -> Column:
     return F.expr(NULL_USER)
 

@@ -15,6 +15,7 @@ ALIASES = {
     "right_outer": "right", "full": "full", "outer": "full", "fullouter": "full", "full_outer": "full", "semi": "left_semi",
     "leftsemi": "left_semi", "left_semi": "left_semi", "anti": "left_anti", "leftanti": "left_anti", "left_anti": "left_anti",
     "right_semi": "right_semi", "rightsemi": "right_semi", "right_anti": "right_anti", "rightanti": "right_anti",
+    "cross": "cross", "natural": "inner", "natural_inner": "inner", "natural_left": "left", "natural_right": "right", "natural_full": "full",
 }
 
 
@@ -32,6 +33,15 @@ def key_pairs(on) -> list[tuple[str, str]]:
     return [(k, k) if isinstance(k, str) else (k[0], k[1]) for k in on]
 
 
+def join_keys(left: DataFrame, right: DataFrame, on, how: str):
+    """``on``, or the columns that both sides have where the join is a natural one."""
+    if on is not None:
+        return on
+    if not how.lower().startswith("natural"):
+        raise ValueError(f"a {how} join needs a key")
+    return [c for c in left.columns if c in set(right.columns)]
+
+
 def common_type(a: DataFrame, x: str, b: DataFrame, y: str) -> DataType:
     kind = a.select(F.col(x).alias("k")).union(b.select(F.col(y).alias("k"))).schema[0].dataType
     if isinstance(kind, MapType):

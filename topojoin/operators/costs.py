@@ -6,7 +6,7 @@ import math
 import time
 from dataclasses import dataclass
 
-from pyspark.sql import SparkSession, functions as F
+from pyspark.sql import Column, SparkSession, functions as F
 
 
 @dataclass(frozen=True)
@@ -72,6 +72,37 @@ class CostModel:
         raise ValueError(f"unknown rule {rule!r}")
 
 
+def dop_column(model: CostModel, m: Column, n: Column, most: int, rule: str = "paper") -> Column:
+    """``CostModel.dop`` over columns of frequencies, for lists of any length."""
+    x, top = m * (model.cj / model.cr), F.lit(float(most))
+    if rule == "full":
+        out = top
+    elif rule == "paper":
+        out = F.greatest(F.lit(1.0), F.least(F.floor(x).cast("double"), top))
+    elif rule == "break_even":
+        k = F.floor((x + F.sqrt(F.greatest(x * x - 4 * x, F.lit(0.0)))) / 2).cast("double")
+        k = F.when(k * k / (k - 1) >= x, k - 1).otherwise(k)
+        out = F.when((x <= 4) | (k < 2), 0.0).otherwise(F.least(k, top))
+    elif rule == "latency_optimal":
+        best = F.greatest(F.sqrt(x), F.when(n > 0, m * model.cx / (n * model.cr)).otherwise(0.0))
+        near = [F.least(F.greatest(F.lit(1.0), f(best).cast("double")), top) for f in (F.floor, F.ceil)]
+        other = F.greatest(n, F.lit(1))
+        cost = [F.greatest(m * model.cx, other * k * model.cr) + m * other * model.cj / k for k in near]
+        out = F.when(cost[0] <= cost[1], near[0]).otherwise(near[1])
+    else:
+        raise ValueError(f"unknown rule {rule!r}")
+    return out.cast("int")
+
+
+def hot_column(model: CostModel, m: Column, n: Column, rule: str = "m_only", k: int = 2) -> Column:
+    """``CostModel.is_hot`` over columns of frequencies."""
+    if rule == "m_only":
+        return m > model.min_m(k)
+    if rule == "both":
+        return F.when(m * model.cx <= n * k * model.cr, m > model.min_m(k)).otherwise(n > model.min_n(k))
+    raise ValueError(f"unknown rule {rule!r}")
+
+
 def calibrate(spark: SparkSession, rows: int = 400_000) -> CostModel:
     """Measure the three costs with small jobs; a few seconds."""
 

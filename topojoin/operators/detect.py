@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, functions as F
 
 from ..keys import Sides, present
-from .costs import CostModel
+from ..session import materialise
+from .costs import CostModel, dop_column, hot_column
 
 #: Most hot keys that are held on the driver and broadcast; beyond it they stay a table and join by shuffle.
 PINNED = 200_000
@@ -61,10 +62,14 @@ def classify(left_hot: DataFrame, right_hot: DataFrame, keys: list[str]) -> Data
     return both.withColumn("source", F.when(F.col("ml") >= F.col("mr"), "L").otherwise("R"))
 
 
-def counted(keys_df: DataFrame, df: DataFrame, keys: list[str], name: str) -> DataFrame:
-    """Exact frequencies in ``df`` of the listed keys, 0 where absent."""
-    counts = df.select(*keys).join(F.broadcast(keys_df.select(*keys)), keys, "left_semi").groupBy(*keys).agg(F.count("*").alias(name))
-    return keys_df.join(counts, keys, "left").withColumn(name, F.coalesce(name, F.lit(0)))
+def frequencies(s: Sides, among: DataFrame | None = None, small: bool = False) -> DataFrame:
+    """Every key with its rows on both sides (ml, mr), or those of a list: one pass over each side, one shuffle of partial counts."""
+    l, r = (present(x.select(*s.keys), s.keys) for x in (s.left, s.right))
+    if among is not None:
+        names = F.broadcast(among.select(*s.keys)) if small else among.select(*s.keys)
+        l, r = (x.join(names, s.keys, "left_semi").select(*s.keys) for x in (l, r))
+    both = l.select(*s.keys, F.lit(1).alias("_l"), F.lit(0).alias("_r")).union(r.select(*s.keys, F.lit(0).alias("_l"), F.lit(1).alias("_r")))
+    return both.groupBy(*s.keys).agg(F.sum("_l").alias("ml"), F.sum("_r").alias("mr"))
 
 
 def pinned(hot: DataFrame) -> tuple[DataFrame, list | None]:
@@ -86,46 +91,78 @@ def hot_keys(
     return table.select(*(F.col(k).alias(c) for k, c in zip(s.keys, names)), "source", "dop", "m", "n")
 
 
-def sides_hot(s: Sides, costs: CostModel, n: int, mode: str, dop_rule: str, threshold: float | None, rule: str, given: DataFrame | None = None, **options):
+def hot_from_counts(
+    left: DataFrame, right: DataFrame, on, costs: CostModel | None = None, n: int = 200, dop_rule: str = "paper", threshold: float | None = None, count: str = "m",
+) -> DataFrame:
+    """The hot-key list of a join from counts of both sides' keys, as ``hot_keys`` gives it: no input is read.
+
+    Such counts can come from a histogram that is kept, and can be carried through joins and
+    aggregations, which spares later joins of the same rows their own detection.
+    """
+    costs = costs or CostModel()
+    limit = costs.min_m(2) if threshold is None else threshold
+    s = Sides.of(left, right, on)
+    at = f"l{s.left_names.index(count)}", f"r{s.right_names.index(count)}"
+    l, r = (present(x, s.keys) for x in (s.left, s.right))
+    both = l.select(*s.keys, F.col(at[0]).alias("ml"), F.lit(0).alias("mr")).union(r.select(*s.keys, F.lit(0).alias("ml"), F.col(at[1]).alias("mr")))
+    counts = both.groupBy(*s.keys).agg(F.sum("ml").alias("ml"), F.sum("mr").alias("mr")).where((F.col("ml") > limit) | (F.col("mr") > limit))
+    return _ranked(counts, s.keys, costs, n, dop_rule).select(*(F.col(k).alias(c) for k, (c, _) in zip(s.keys, s.pairs)), "source", "dop", "m", "n")
+
+
+def _ranked(counts: DataFrame, keys: list[str], costs: CostModel, n: int, dop_rule: str) -> DataFrame:
+    """Counted keys with the side that is hot and the tasks that it takes; without those that one task serves best."""
+    m, other = F.greatest("ml", "mr"), F.least("ml", "mr")
+    return counts.where(m > 0).select(
+        *keys, F.when(F.col("ml") >= F.col("mr"), "L").otherwise("R").alias("source"), dop_column(costs, m, other, n, dop_rule).alias("dop"),
+        m.alias("m"), other.alias("n"), "ml", "mr",
+    ).where("dop >= 2")
+
+
+def sides_hot(
+    s: Sides, costs: CostModel, n: int, mode: str, dop_rule: str, threshold: float | None, rule: str, given: DataFrame | None = None,
+    totals: list | None = None, **options,
+):
     """As ``hot_keys`` over internal names, with the frequencies ml and mr; also the rows on the driver, if few.
 
     A key that no row of its hot side has is left out: with the other side copied
     to tasks where no partner waits, its preserved rows would be repeated or lost.
+    Exact detection reads each side's keys once; the others find candidates first and
+    count those. A given list with columns ml and mr is taken as counted. ``totals``
+    receives the rows with a key of either side, in the same job, where all are counted.
     """
     limit = costs.min_m(2) if threshold is None else threshold
-    if given is None:
-        find = DETECTORS[mode]
-        hot = find(s.left, s.keys, limit, **options).select(*s.keys).union(find(s.right, s.keys, limit, **options).select(*s.keys)).distinct()
+    if given is None and mode == "exact":
+        counts, chosen = frequencies(s), (F.col("ml") > limit) | (F.col("mr") > limit)
+    elif given is not None and {"ml", "mr"} <= set(given.columns):
+        counts, chosen = present(given.select(*s.keys, F.col("ml").cast("long").alias("ml"), F.col("mr").cast("long").alias("mr")), s.keys).dropDuplicates(s.keys), F.lit(True)
     else:
-        hot = present(given, s.keys).distinct()
-    hot, rows = pinned(hot)
-    if rows is not None and not rows:
-        return _empty(hot, s.keys), []
-    both = counted(counted(hot, s.left, s.keys, "ml"), s.right, s.keys, "mr")
-    listed, rows = pinned(both.where((F.col("ml") > 0) | (F.col("mr") > 0)))
+        if given is None:
+            find = DETECTORS[mode]
+            hot = find(s.left, s.keys, limit, **options).select(*s.keys).union(find(s.right, s.keys, limit, **options).select(*s.keys)).distinct()
+        else:
+            hot = present(given, s.keys).select(*s.keys).distinct()
+        hot, rows = pinned(hot)
+        if rows is not None and not rows:
+            return _empty(hot, s.keys), []
+        counts, chosen = frequencies(s, hot, rows is not None), F.lit(True)
+    listed = _ranked(counts.where(chosen), s.keys, costs, n, dop_rule)
+    if given is None and rule != "m_only":
+        listed = listed.where(hot_column(costs, F.col("m"), F.col("n"), rule))
+    if totals is not None and given is None and mode == "exact":
+        whole = counts.agg(F.sum("ml").alias("ml"), F.sum("mr").alias("mr"))
+        kinds = {f.name: f.dataType for f in listed.schema}
+        row = whole.select(*(F.col(c) if c in ("ml", "mr") else F.lit(None).cast(kinds[c]).alias(c) for c in listed.columns))
+        rows = listed.withColumn("_all", F.lit(False)).unionByName(row.withColumn("_all", F.lit(True))).orderBy(F.desc("_all")).limit(PINNED + 2).collect()
+        if rows and rows[0]["_all"]:
+            totals += [rows[0].ml or 0, rows[0].mr or 0]
+            rows = rows[1:]
+        if len(rows) <= PINNED:
+            rows = [tuple(r)[:-1] for r in rows]
+            return (s.left.sparkSession.createDataFrame(rows, listed.schema), rows) if rows else (_empty(listed, s.keys), [])
+    table, rows = pinned(listed)
     if rows is None:
-        return listed.select("*", *_columns(costs, n, dop_rule)), None
-    out = []
-    for r in rows:
-        m, other = max(r.ml, r.mr), min(r.ml, r.mr)
-        if given is None and rule == "both" and not costs.is_hot(m, other, 2, rule):
-            continue
-        k = costs.dop(m, n, dop_rule, other)
-        if k >= 2:
-            out.append((*(r[c] for c in s.keys), "L" if r.ml >= r.mr else "R", k, m, other, r.ml, r.mr))
-    schema = _empty(hot, s.keys).schema
-    return (hot.sparkSession.createDataFrame(out, schema), out) if out else (_empty(hot, s.keys), [])
-
-
-def _columns(costs: CostModel, n: int, rule: str):
-    m, other = F.greatest("ml", "mr"), F.least("ml", "mr")
-    if rule not in ("paper", "full"):
-        raise ValueError("a hot list beyond the driver's bound takes the rules paper and full")
-    k = F.lit(n) if rule == "full" else F.least(F.floor(m * costs.cj / costs.cr), F.lit(n))
-    return (
-        F.when(F.col("ml") >= F.col("mr"), "L").otherwise("R").alias("source"), F.greatest(k, F.lit(1)).cast("int").alias("dop"),
-        m.alias("m"), other.alias("n"),
-    )
+        return materialise(listed, "hot"), None
+    return (table, [tuple(r) for r in rows]) if rows else (_empty(listed, s.keys), [])
 
 
 def _empty(hot: DataFrame, keys: list[str]) -> DataFrame:

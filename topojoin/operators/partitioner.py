@@ -14,7 +14,7 @@ def base(keys: list[str], n: int) -> Column:
 
 def assign(
     df: DataFrame, hot: DataFrame, side: str, keys: list[str], n: int, shard: str = "row_hash", rotate: bool = True,
-    grid: bool = False, broadcast: bool = True,
+    grid: bool = False, broadcast: bool = True, copies: bool = True,
 ) -> DataFrame:
     """Rows with a target ``_p``.
 
@@ -26,23 +26,27 @@ def assign(
     ``rotate`` starts the tasks of a key at its hash instead of at task 0. With
     ``grid``, keys with ``p`` and ``q`` over 1 take p x q cells, rows of the left
     side spread over p bands and copied along q, those of the right the other way.
+    ``copies=False`` says that no key is hot on the other side, so no row has two targets.
     """
-    row = F.monotonically_increasing_id() if shard == "counter" else F.xxhash64(*hashable(df), F.lit(41))
     start = F.pmod(F.hash(*keys), F.lit(n)) if rotate else F.lit(0)
-    tagged = df.withColumn("_row", row)
     listed = hot.select(*keys, F.col("source").alias("_src"), F.col("dop").alias("_dop"), *((F.col(c).alias(f"_{c}g") for c in ("p", "q")) if grid else ()))
+    tagged = df.withColumn("_row", F.monotonically_increasing_id()) if shard == "counter" else df
+    row = F.col("_row") if shard == "counter" else F.xxhash64(*hashable(df), F.lit(41))  # computed where a row is spread
     tagged = tagged.join(F.broadcast(listed) if broadcast else listed, keys, "left")
     nulls = F.lit(False)
     for k in keys:
         nulls = nulls | F.col(k).isNull()
-    cold = F.when(nulls, F.pmod(F.col("_row"), F.lit(n))).otherwise(base(keys, n))
-    spread = F.array(F.pmod(start + F.pmod(F.col("_row"), F.col("_dop")), F.lit(n)))
-    copied = F.transform(F.sequence(F.lit(0), F.col("_dop") - 1), lambda i: F.pmod(start + i, F.lit(n)).cast("long"))
-    targets = F.when(F.col("_src").isNull(), F.array(cold.cast("long"))).when(F.col("_src") == side, spread.cast("array<bigint>")).otherwise(copied)
+    cold = F.when(nulls, F.pmod(row, F.lit(n))).otherwise(base(keys, n))
+    spread = F.pmod(start + F.pmod(row, F.col("_dop")), F.lit(n))
+    one = F.when(F.col("_src").isNull(), cold).otherwise(spread).cast("int")
+    if not copies and not grid:
+        return tagged.select(*df.columns, one.alias("_p"))
+    copied = F.transform(F.sequence(F.lit(0), F.col("_dop") - 1), lambda i: F.pmod(start + i, F.lit(n)).cast("int"))
+    targets = F.when(F.col("_src") != side, copied).otherwise(F.array(one))
     if grid:
         own, other = ("_pg", "_qg") if side == "L" else ("_qg", "_pg")
-        band = F.pmod(F.col("_row"), F.col(own))
+        band = F.pmod(row, F.col(own))
         cell = (lambda j: band * F.col("_qg") + j) if side == "L" else (lambda i: i * F.col("_qg") + band)
-        cells = F.transform(F.sequence(F.lit(0), F.col(other) - 1), lambda j: F.pmod(start + cell(j), F.lit(n)).cast("long"))
+        cells = F.transform(F.sequence(F.lit(0), F.col(other) - 1), lambda j: F.pmod(start + cell(j), F.lit(n)).cast("int"))
         targets = F.when((F.col("_pg") > 1) & (F.col("_qg") > 1), cells).otherwise(targets)
-    return tagged.select(*df.columns, F.explode(targets.cast("array<int>")).alias("_p"))
+    return tagged.select(*df.columns, F.explode(targets).alias("_p"))

@@ -42,15 +42,14 @@ def _sides(how: str, t: str = _LINES, s: str = _PARTS, cond: str = "l.hot_part =
     return f"SELECT p.* FROM {s} p WHERE {word} (SELECT 1 FROM {t} l WHERE {cond})"
 
 
-_SOME_LINES, _SOME_PARTS = f"(SELECT * FROM {_LINES} WHERE l_quantity > 2 AND l_partkey % 5 <> 1)", f"(SELECT * FROM {_PARTS} WHERE p_partkey % 3 <> 2)"
+#: One key on most rows, keys without a partner on both sides: events of a celebrity and of strangers, customers without events.
+_EVENTS, _PEOPLE = f"(SELECT event_id, {d.CELEBRITY_USER} AS user_key, event_type FROM events)", "(SELECT c_custkey, c_name FROM customer)"
+_SAME = "l.user_key = p.c_custkey"
+EVENT = [("user_key", "c_custkey")]
 
 
-def _lines(spark: SparkSession, sf: str) -> DataFrame:
-    return w.hot_lines(spark, sf).where("l_quantity > 2 AND l_partkey % 5 <> 1")
-
-
-def _parts(spark: SparkSession, sf: str) -> DataFrame:
-    return w.parts_of(spark, sf).where("p_partkey % 3 <> 2")
+def _people(spark: SparkSession, sf: str) -> DataFrame:
+    return table(spark, sf, "customer").select("c_custkey", "c_name")
 
 
 # -- n-grams and detection ------------------------------------------------------------
@@ -129,14 +128,15 @@ def dop_table(spark, sf):
 # -- skew joins: every variant, join type and hot side ---------------------------------
 
 def _skew(name: str, how: str, variant: str, side: str, **options):
+    options = {"threshold": 500} | options
     if side == "left":
-        sql = _sides(how, _SOME_LINES, _SOME_PARTS)
-        run = lambda spark, sf: skew_join(_lines(spark, sf), _parts(spark, sf), w.PART, how, variant, **options)
+        sql = _sides(how, _EVENTS, _PEOPLE, _SAME)
+        run = lambda spark, sf: skew_join(w.celebrity_events(spark, sf), _people(spark, sf), EVENT, how, variant, **options)
     else:
         mirrored = {"left": "right", "right": "left", "left_semi": "right_semi", "left_anti": "right_anti", "right_semi": "left_semi", "right_anti": "left_anti"}.get(how, how)
-        cols = "p_partkey, p_brand, p_size, hot_part, l_orderkey, l_linenumber, l_partkey, l_quantity" if mirrored in ("inner", "left", "right", "full") else "*"
-        sql = _sides(mirrored, _SOME_LINES, _SOME_PARTS, cols=cols)
-        run = lambda spark, sf: skew_join(_parts(spark, sf), _lines(spark, sf), [("p_partkey", "hot_part")], how, variant, **options)
+        cols = "c_custkey, c_name, event_id, user_key, event_type" if mirrored in ("inner", "left", "right", "full") else "*"
+        sql = _sides(mirrored, _EVENTS, _PEOPLE, _SAME, cols)
+        run = lambda spark, sf: skew_join(_people(spark, sf), w.celebrity_events(spark, sf), [("c_custkey", "user_key")], how, variant, **options)
     query(name, sql)(run)
 
 
@@ -172,10 +172,11 @@ _skew("skew_inner_sketch", "inner", "h", "left", mode="sketch")
 _skew("skew_inner_checkpointed", "inner", "b", "left", reuse="checkpoint")
 
 
-@query("skew_user_list", _sides("left", _SOME_LINES, _SOME_PARTS))
+@query("skew_user_list", _sides("left", _EVENTS, _PEOPLE, _SAME))
 def user_list(spark, sf):
-    hot = spark.createDataFrame([(0,), (1,), (999_999_999,)], "hot_part bigint")
-    return skew_join(_lines(spark, sf), _parts(spark, sf), w.PART, "left", "b", hot)
+    """A given list with a key that is hot, one that is not, and a stale one."""
+    hot = spark.createDataFrame([(7,), (8,), (999_999_999,)], "user_key bigint")
+    return skew_join(w.celebrity_events(spark, sf), _people(spark, sf), EVENT, "left", "b", hot)
 
 
 @query("skew_residual", _sides("inner", cond="l.hot_part = p.p_partkey AND l.l_quantity > p.p_size"))
@@ -183,6 +184,12 @@ def residual(spark, sf):
     return skew_join(w.hot_lines(spark, sf), w.parts_of(spark, sf), w.PART, "inner", "f", residual=lambda l, r: l("l_quantity") > r("p_size"))
 
 
+for _how in ("left", "full"):
+    query(f"skew_residual_{_how}", _sides(_how, cond="l.hot_part = p.p_partkey AND l.l_quantity > p.p_size"))(
+        lambda spark, sf, h=_how: skew_join(w.hot_lines(spark, sf), w.parts_of(spark, sf), w.PART, h, "f", residual=lambda l, r: l("l_quantity") > r("p_size"))
+    )
+
+
 @query("skew_inner_side_h", _sides("left", _PARTS, _LINES, "l.p_partkey = p.hot_part"))
 def inner_side(spark, sf):
     return w.w5_inner_side(spark, sf)
@@ -265,11 +272,12 @@ def full_cross(spark, sf):
 
 # -- reducers, exchanges, user-defined operators ------------------------------------------
 
-_REDUCED = "SELECT l.* FROM (SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem) l WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderkey % 10 = 0)"
+_REDUCED = "SELECT l.* FROM (SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem) l WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderpriority = '1-URGENT')"
 
 
 def _reduced_inputs(spark, sf):
-    return table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey"), table(spark, sf, "orders").where("o_orderkey % 10 = 0").select("o_orderkey")
+    urgent = table(spark, sf, "orders").where("o_orderpriority = '1-URGENT'").select("o_orderkey")
+    return table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey"), urgent
 
 
 @query("semi_join_reduction", _REDUCED)

@@ -1,7 +1,7 @@
 """The experiments' workloads on the given tables, one function each; ``plan`` names the variant or baseline.
 
-Plans: ``original`` (pairwise sort-merge, no skew care), ``aqe`` (the same text, run
-under the adaptive profile), ``broadcast`` (the whole small side), ``b``, ``f``,
+Plans: ``original`` (pairwise sort-merge, no skew care), ``aqe`` (no hint; to be run
+under the profile ``adaptive``, where the engine splits skewed partitions itself), ``broadcast`` (the whole small side), ``b``, ``f``,
 ``h``, ``grid``, ``auto``, and for the layouts ``pcg``, ``symmetric``, ``full_cross``,
 ``serial``, ``broadcast_left``, ``broadcast_right``.
 """
@@ -11,8 +11,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..functions import derived
+from ..operators import detect
 from ..operators.skew import skew_join
-from ..session import table
+from ..session import materialise, partitions, table
 from ..sources import layout
 from . import pcg, topology
 
@@ -21,8 +22,10 @@ SKEW_PLANS = ("b", "f", "h", "grid", "auto")
 
 
 def _join(left, right, on, how: str, plan: str, **options) -> DataFrame:
-    if plan in ("original", "aqe"):
+    if plan == "original":
         return skew_join(left, right, on, how, "none", algorithm="merge")
+    if plan == "aqe":
+        return skew_join(left, right, on, how, "none", algorithm="none")
     if plan == "broadcast":
         return topology.execute("broadcast_right", left, right, on, how)
     if plan in ("serial", "full_cross", "symmetric", "broadcast_left", "broadcast_right"):
@@ -118,19 +121,33 @@ def w3(spark: SparkSession, sf_dir: str, plan: str = "f", how: str = "inner", **
 
 
 def w4(spark: SparkSession, sf_dir: str, plan: str = "f", threshold: float = 600) -> DataFrame:
-    """Mild skew: two left outer joins."""
+    """Mild skew: two left outer joins. One histogram of the lines serves the detection of both."""
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_suppkey")
     suppliers = table(spark, sf_dir, "supplier").select("s_suppkey", "s_name", "s_nationkey")
     nations = table(spark, sf_dir, "nation").select("n_nationkey", "n_name")
-    options = {"threshold": threshold} if plan in SKEW_PLANS else {}
-    one = _join(lines, suppliers, [("l_suppkey", "s_suppkey")], "left", plan, **options)
-    return _join(one, nations, [("s_nationkey", "n_nationkey")], "left", plan, **options)
+    first, second = [("l_suppkey", "s_suppkey")], [("s_nationkey", "n_nationkey")]
+    options = [{}, {}]
+    if plan in SKEW_PLANS:
+        per = lambda df, key, m=None: df.groupBy(key).agg((F.count("*") if m is None else F.sum(m)).alias("m"))
+        of_lines = materialise(per(lines, "l_suppkey"), "histogram")
+        carried = per(of_lines.join(suppliers, F.col("l_suppkey") == F.col("s_suppkey"), "left"), "s_nationkey", "m")
+        n = partitions(spark)
+        options = [
+            {"hot": detect.hot_from_counts(a, b, on, n=n, threshold=threshold), "counted": True, "threshold": threshold}
+            for a, b, on in ((of_lines, per(suppliers, "s_suppkey"), first), (carried, per(nations, "n_nationkey"), second))
+        ]
+    one = _join(lines, suppliers, first, "left", plan, **options[0])
+    return _join(one, nations, second, "left", plan, **options[1])
 
 
 def w5_full(spark: SparkSession, sf_dir: str, plan: str = "f", **options) -> DataFrame:
-    """Full outer join with unmatched rows on both sides."""
-    lines = hot_lines(spark, sf_dir).where("l_quantity > 2 AND l_partkey % 5 <> 1")
-    return _join(lines, parts_of(spark, sf_dir).where("p_partkey % 3 <> 2"), PART, "full", plan, **options)
+    """Full outer join with unmatched rows on both sides: events of a celebrity and of users unknown to the customers, customers without events."""
+    return _join(celebrity_events(spark, sf_dir), table(spark, sf_dir, "customer").select("c_custkey", "c_name"), [("user_key", "c_custkey")], "full", plan, **options)
+
+
+def celebrity_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events with one user of most rows, and some users that no customer is."""
+    return table(spark, sf_dir, "events").select("event_id", derived.celebrity_user().alias("user_key"), "event_type")
 
 
 def w5_words(spark: SparkSession, sf_dir: str, plan: str = "h", threshold: float = 40, **options) -> DataFrame:

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import atexit
+import re
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 #: Settings of the three kinds of run; all can be changed while a session runs.
 PROFILES = {
@@ -36,9 +38,29 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch(spark: SparkSession, label: str) -> str:
-    """A new folder that driver and executors share."""
-    base = (spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints/topojoin").rstrip("/")
-    return f"{base}/{label}-{uuid.uuid4().hex}"
+    """A new folder that driver and executors share. Our own only where the session names none and all runs on this machine."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    path = f"{(named or '/tmp/checkpoints/topojoin').rstrip('/')}/{label}-{uuid.uuid4().hex}"
+    _written.append((spark, path))
+    return path
+
+
+#: Scratch folders written and not yet deleted.
+_written: list[tuple[SparkSession, str]] = []
+
+
+@atexit.register
+def release() -> None:
+    """Delete all scratch folders of this process; nothing may read them any more."""
+    while _written:
+        spark, path = _written.pop()
+        try:
+            at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
+        except Exception:  # the session is gone: its folders stay for whoever cleans the checkpoint folder
+            continue
 
 
 def materialise(df: DataFrame, label: str) -> DataFrame:
@@ -50,3 +72,39 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
 
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
+
+
+#: Most bytes that are broadcast, and bytes in memory for a byte of a compressed file.
+BROADCAST_BYTES, UNPACKED = 512 << 20, 8
+
+
+def input_bytes(df: DataFrame) -> int | None:
+    """Bytes of the files and local rows that a plan reads; None where the planner does not know."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(leaves.apply(i).stats().sizeInBytes()) for i in range(leaves.size())]
+    return sum(sizes) if all(x < 1 << 55 for x in sizes) else None
+
+
+def fits_broadcast(df: DataFrame, most: int = BROADCAST_BYTES) -> bool:
+    """Is a side small enough for every task? By what it reads, else by the bytes of its rows, counted."""
+    known = input_bytes(df)
+    joins = df._jdf.queryExecution().optimizedPlan().toString()
+    if known is not None and known * UNPACKED <= most and "Join" not in joins and "Generate" not in joins:
+        return True
+    total = df.agg(F.sum(F.length(F.to_json(F.struct(*(F.col(f"`{c}`") for c in df.columns)))).cast("long"))).first()[0] if df.columns else 0
+    return (total or 0) <= most
+
+
+def scan_partitions(df: DataFrame) -> int | None:
+    """Partitions of a plan without a shuffle (the splits of its files); None where it has one."""
+    execution = df._jdf.queryExecution()
+    if "Adaptive" in execution.executedPlan().getClass().getSimpleName():
+        return None
+    return execution.toRdd().getNumPartitions()
+
+
+def layout_keys(df: DataFrame) -> list[str]:
+    """Columns by which a plan's rows already lie hashed (a bucketed table); none where that is not known."""
+    plan = df._jdf.queryExecution().executedPlan()
+    found = re.match(r"hashpartitioning\((.*), \d+\)$", plan.outputPartitioning().toString())
+    return re.findall(r"([^\s,#]+)#\d+L?", found.group(1)) if found else []
