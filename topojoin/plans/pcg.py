@@ -9,10 +9,12 @@ from __future__ import annotations
 
 import datetime
 import heapq
+import time
 from collections import defaultdict
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 import pyarrow.dataset as ds
@@ -22,34 +24,52 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from ..keys import key_pairs, kind_of
-from ..sources.layout import Layout, order_key
+from ..session import UNPACKED
+from ..sources.layout import Layout, located, order_key
+from .keyindex import KeyIndex
 from .topology import aligned_prefix, is_legal
 
-#: Most bytes of the inner fragments of a node; nodes beyond it are split or refused.
+#: Most bytes in memory of a node's inner side where it is held whole; beyond it, it is streamed in order, or the node refused.
 NODE_BYTES = 1 << 30
+#: Fragments up to which the graph is made on the driver; beyond it, by a join of the manifests.
+DRIVER_FRAGMENTS = 100_000
+#: Borders that the manifests are cut at for their join.
+BORDERS = 1024
 BATCH_ROWS = 1 << 16
 Predicate = "list[tuple[str, str, object]]"
 _OPS = {"<": "__lt__", "<=": "__le__", ">": "__gt__", ">=": "__ge__", "==": "__eq__"}
 
 
 def possible(f, cols: tuple[str, ...], predicate) -> bool:
-    """Can a fragment hold rows that satisfy a conjunction of comparisons? By its bounds on the first range column."""
+    """Can a fragment hold rows that satisfy a conjunction of comparisons?
+
+    By its bounds on the first range column, and on each further one while those before have one value.
+    """
     for c, op, v in predicate or []:
-        if cols and c == cols[0] and f.lo[0] is not None and f.hi[0] is not None:
-            lo, hi = f.lo[0], f.hi[0]
-            if (op == "<" and lo >= v) or (op == "<=" and lo > v) or (op == ">" and hi <= v) or (op == ">=" and hi < v) or (op == "==" and not lo <= v <= hi):
-                return False
+        at = cols.index(c) if c in cols else -1
+        if at < 0 or tuple(f.lo[:at]) != tuple(f.hi[:at]) or f.lo[at] is None or f.hi[at] is None:
+            continue
+        lo, hi = f.lo[at], f.hi[at]
+        if (op == "<" and lo >= v) or (op == "<=" and lo > v) or (op == ">" and hi <= v) or (op == ">=" and hi < v) or (op == "==" and not lo <= v <= hi):
+            return False
     return True
 
 
+def declared(t: Layout, s: Layout) -> set[tuple[int, int]]:
+    """Pairs that constraints of either layout rule out, as positions in the lists of fragments."""
+    at = [{f.part_id: i for i, f in enumerate(x.fragments)} for x in (t, s)]
+    pairs = {(a, b) for a, b in t.constraints.get("never", [])} | {(a, b) for b, a in s.constraints.get("never", [])}
+    return {(at[0][a], at[1][b]) for a, b in pairs if a in at[0] and b in at[1]}
+
+
 def prune(t: Layout, s: Layout, on, t_predicate=None, s_predicate=None, never: set[tuple[int, int]] = frozenset()) -> list[tuple[int, int]]:
     """Pairs (T fragment, S fragment) that can hold equal keys; positions in the lists of fragments.
 
     Bounds are cut to the aligned prefix and closed at both ends, so neighbours may
-    overlap. ``never`` holds pairs that a declared constraint rules out. A sweep over
+    overlap. ``never`` holds pairs that are ruled out beside those that the layouts declare. A sweep over
     the sorted bounds: its work is in proportion to the fragments and the pairs found.
     """
-    width = aligned_prefix(t, s, on)
+    width, never = aligned_prefix(t, s, on), set(never) | declared(t, s)
     left = [(i, f) for i, f in enumerate(t.fragments) if possible(f, t.range_cols, t_predicate)]
     right = [(i, f) for i, f in enumerate(s.fragments) if possible(f, s.range_cols, s_predicate)]
     if width == 0:
@@ -67,18 +87,49 @@ def prune(t: Layout, s: Layout, on, t_predicate=None, s_predicate=None, never: s
     return sorted(set(out) - set(never))
 
 
+def graph_table(t: DataFrame, s: DataFrame, t_cols: list[str], s_cols: list[str], borders: int = BORDERS) -> DataFrame:
+    """``prune`` as a join of two manifests: t_part, t_path, s_part, s_path of the pairs that can hold equal keys.
+
+    ``t_cols`` and ``s_cols`` are the aligned prefix. A bounded sample of the lower bounds cuts
+    the order of keys into stretches; fragments meet where they share a stretch, and a pair
+    that shares several meets in the first of them.
+    """
+    kinds = [t.schema["lo"].dataType[c].dataType for c in t_cols]
+    bound = lambda side, cols: F.struct(*(F.col(f"{side}.`{c}`").alias(f"b{i}") for i, c in enumerate(cols)))
+    some = t.select(bound("lo", t_cols).alias("b")).orderBy(F.xxhash64("b"), "b").limit(borders).collect()
+    cuts = sorted({tuple(r.b) for r in some}, key=order_key)
+
+    def cut(m: DataFrame, cols: list[str], x: str) -> DataFrame:
+        m = m.select(F.col("part_id").alias(f"{x}_part"), F.col("path").alias(f"{x}_path"), bound("lo", cols).alias(f"{x}_lo"), bound("hi", cols).alias(f"{x}_hi"))
+        m = located(located(m, F.col(f"{x}_lo"), cuts, kinds, f"{x}_from"), F.col(f"{x}_hi"), cuts, kinds, "_to")
+        return m.withColumn("_stretch", F.explode(F.sequence(F.col(f"{x}_from"), F.col("_to")))).drop("_to")
+
+    both = cut(t, t_cols, "t").join(cut(s, s_cols, "s"), "_stretch")
+    met = (F.col("t_lo") <= F.col("s_hi")) & (F.col("s_lo") <= F.col("t_hi")) & (F.col("_stretch") == F.greatest("t_from", "s_from"))
+    return both.where(met).select("t_part", "t_path", "s_part", "s_path")
+
+
 @dataclass(frozen=True)
 class Node:
+    """Fragments that meet in one task; ``split`` (k, j): only the j-th of k shares of their keys."""
+
     t: tuple[int, ...]
     s: tuple[int, ...]
+    split: tuple[int, int] = (1, 0)
 
 
-def group(graph: list[tuple[int, int]], t: Layout, s: Layout, by: str = "left", target_bytes: int | None = None) -> list[Node]:
+def group(graph: list[tuple[int, int]], t: Layout, s: Layout, by: str = "left", target_bytes: int | None = None, k: int | None = None) -> list[Node]:
     """Join tasks from pairs: one per pair, per left or right fragment, or per connected component.
 
-    ``target_bytes`` merges neighbouring nodes up to a size (partial merge).
+    ``target_bytes`` merges neighbouring nodes up to a size (partial merge). With ``k``, S is
+    merged to k groups of neighbours, and each T fragment has a node with each group.
     """
-    if by == "pair":
+    if k is not None:
+        meets, size = defaultdict(list), max(1, -(-len(s.fragments) // k))
+        for a, b in graph:
+            meets[a, b // size].append(b)
+        nodes = [Node((a,), tuple(sorted(m))) for (a, _), m in sorted(meets.items())]
+    elif by == "pair":
         nodes = [Node((a,), (b,)) for a, b in graph]
     elif by in ("left", "right"):
         own, many = (0, len(t.fragments)) if by == "left" else (1, len(s.fragments))
@@ -103,7 +154,7 @@ def group(graph: list[tuple[int, int]], t: Layout, s: Layout, by: str = "left",
         nodes = [Node(tuple(sorted(a)), tuple(sorted(b))) for a, b in sets.values()]
     else:
         raise ValueError(by)
-    if target_bytes and by != "pair":
+    if target_bytes and by != "pair" and k is None:
         nodes = _merged(nodes, t, s, target_bytes)
     return nodes
 
@@ -140,57 +191,205 @@ def output_schema(t: Layout, s: Layout, on, how: str) -> tuple[StructType, list[
     return StructType([type(f)(f.name, f.dataType, True) for f in fields]), t.df.columns, keep
 
 
+def _preserved(how: str) -> set[str]:
+    return {"left": {"T"}, "left_anti": {"T"}, "right": {"S"}, "right_anti": {"S"}, "full": {"T", "S"}}.get(how, set())
+
+
 def join(
     t: Layout, s: Layout, on, how: str = "inner", by: str = "left", algorithm: str = "hash", engine: str = "fragments",
     t_predicate=None, s_predicate=None, target_bytes: int | None = None, batch_rows: int = BATCH_ROWS, full_cross: bool = False,
+    k: int | None = None, never: set[tuple[int, int]] = frozenset(), graph: str = "auto",
 ) -> DataFrame:
     """The join over a pruned graph (or the complete one). ``by`` must be legal for ``how``.
 
-    ``algorithm``: ``hash`` joins each outer batch with the node's whole inner side,
-    ``merge`` with the window of the sorted inner side that the batch spans, ``index``
-    looks the batch's keys up in the inner files through their statistics. With
-    ``engine='catalyst'`` the same graph runs as a join on key and node (it shuffles).
+    ``algorithm``: ``hash`` holds a node's inner side and looks every outer batch up in one
+    table built once, ``merge`` walks both sides in key order and holds only the stretch
+    that an outer batch spans, ``index`` looks the batch's keys up in the inner files
+    through their statistics. ``k`` merges S to k groups (inner joins). With
+    ``engine='catalyst'`` the same graph runs as a join on key and node (it shuffles); it
+    is taken where the files' scheme is one that only Spark reads. ``graph='table'`` prunes
+    by a join of the manifests instead of on the driver, for nodes by pair or left.
     """
     how = kind_of(how)
-    if not is_legal(by, how):
+    if not is_legal("pair" if k is not None else by, how):
         raise ValueError(f"nodes by {by} cannot compute a {how} join without repeated rows")
     width = aligned_prefix(t, s, on)
-    graph = [(i, j) for i in range(len(t.fragments)) for j in range(len(s.fragments))] if full_cross else prune(t, s, on, t_predicate, s_predicate)
-    nodes = group(graph, t, s, by, target_bytes)
-    preserved = {"T"} if how in ("left", "left_anti") else {"S"} if how in ("right", "right_anti") else {"T", "S"} if how == "full" else set()
-    nodes = [n for n in nodes if (n.t and n.s) or (n.t and "T" in preserved) or (n.s and "S" in preserved)]
-    heavy = [n for n in nodes if sum(s.fragments[i].bytes for i in n.s) > NODE_BYTES and by != "right"]
-    if heavy:
-        raise ValueError(f"{len(heavy)} nodes hold more than {NODE_BYTES} bytes of the inner side: use finer fragments, by='pair', or the symmetric graph")
-    schema, t_cols, s_cols = output_schema(t, s, on, how)
+    many = len(t.fragments) + len(s.fragments) > DRIVER_FRAGMENTS and not (full_cross or target_bytes or k or t.constraints or s.constraints or never)
+    if graph == "table" or graph == "auto" and many and width and by in ("pair", "left") and engine == "fragments":
+        return _run(t, s, on, how, algorithm, _nodes_by_join(t, s, on, by, how, width), t_predicate, s_predicate, batch_rows)
+    pairs = [(i, j) for i in range(len(t.fragments)) for j in range(len(s.fragments))] if full_cross else prune(t, s, on, t_predicate, s_predicate, never)
+    nodes = group(pairs, t, s, by, target_bytes, k)
+    kept = _preserved(how)
+    nodes = [n for n in nodes if (n.t and n.s) or (n.t and "T" in kept) or (n.s and "S" in kept)]
+    if engine == "catalyst" or not _arrow_reads(t, s):
+        return _catalyst(t, s, on, how, nodes, t_predicate, s_predicate, output_schema(t, s, on, how)[0])
+    return _over_nodes(t, s, on, how, algorithm, nodes, t_predicate, s_predicate, batch_rows)
+
+
+def join_hashed(t: Layout, s: Layout, on, how: str = "inner", k: float = 1, algorithm: str = "hash", t_predicate=None, s_predicate=None) -> DataFrame:
+    """Pairwise join of two layouts in as many hash buckets, where they lie.
+
+    ``k`` below 1 merges neighbouring buckets into one task (partial merge), ``k`` above 1
+    splits every bucket into k shares of its keys, each task reading its share of the
+    bucket's own files (partial repartition). Nothing is shuffled.
+    """
+    how, n = kind_of(how), t.constraints.get("buckets")
+    if not n or n != s.constraints.get("buckets"):
+        raise ValueError("both sides must lie in the same number of hash buckets")
+    pairs = key_pairs(on)
+    if [x for x, _ in pairs] != list(t.range_cols) or [y for _, y in pairs] != list(s.range_cols):
+        raise ValueError("the buckets must be of the join's keys")
+    if any(t.schema[x].dataType != s.schema[y].dataType for x, y in pairs):
+        raise ValueError("hashes of different types do not meet")
+    wide, split = max(1, round(1 / k)) if k < 1 else 1, int(k) if k > 1 else 1
+    held: dict = defaultdict(lambda: ([], []))
+    for side, x in enumerate((t, s)):
+        for i, f in enumerate(x.fragments):
+            held[f.part_id // wide][side].append(i)
+    nodes = [Node(tuple(a), tuple(b), (split, j)) for _, (a, b) in sorted(held.items()) for j in range(split)]
+    kept = _preserved(how)
+    nodes = [x for x in nodes if (x.t and x.s) or (x.t and "T" in kept) or (x.s and "S" in kept)]
+    return _over_nodes(t, s, on, how, algorithm, nodes, t_predicate, s_predicate, BATCH_ROWS)
+
+
+def _arrow_reads(t: Layout, s: Layout) -> bool:
+    try:
+        for f in (*t.fragments[:1], *s.fragments[:1]):
+            _opened(f.path)
+    except (pa.ArrowInvalid, pa.ArrowNotImplementedError, OSError):
+        return False
+    return True
+
+
+def _opened(path: str) -> tuple[pafs.FileSystem, str]:
+    """A file's file system and its path there. Names that only Hadoop knows go by the public one."""
+    for hadoop, public in (("s3a://", "s3://"), ("s3n://", "s3://")):
+        if path.startswith(hadoop):
+            path = public + path[len(hadoop) :]
+    return pafs.FileSystem.from_uri(path.replace(" ", "%20"))
+
+
+def _streams(s: Layout, on, how: str) -> bool:
+    """Can the inner side be walked in order? Its first sort column must be the first key, of a type that sorts alike everywhere."""
+    first = key_pairs(on)[0][1]
+    kind = s.schema[first].dataType.simpleString()
+    plain = kind in ("tinyint", "smallint", "int", "bigint", "string", "date", "timestamp", "timestamp_ntz") or kind.startswith("decimal")
+    return bool(s.sort_cols) and s.sort_cols[0] == first and bool(s.range_cols) and s.range_cols[0] == first and plain and how in ("inner", "left", "left_semi", "left_anti")
+
+
+def _over_nodes(t: Layout, s: Layout, on, how, algorithm, nodes: list[Node], t_pred, s_pred, batch_rows) -> DataFrame:
     spark = t.df.sparkSession
-    if engine == "catalyst":
-        return _catalyst(t, s, on, how, nodes, t_predicate, s_predicate, schema)
     if not nodes:
-        return spark.createDataFrame([], schema)
-    rows = [(i, [t.fragments[x].path for x in n.t], [s.fragments[x].path for x in n.s]) for i, n in enumerate(nodes)]
-    plan = spark.createDataFrame(rows, "node_id int, t array<string>, s array<string>").repartitionById(len(rows), F.col("node_id"))
-    job = _Job(key_pairs(on), how, algorithm, to_arrow_schema(t.schema), to_arrow_schema(s.schema), t_cols, s_cols, to_arrow_schema(schema), t_predicate, s_predicate, batch_rows, width)
+        return spark.createDataFrame([], output_schema(t, s, on, how)[0])
+    streams = _streams(s, on, how) and all(n.split == (1, 0) for n in nodes)
+    heavy = [n for n in nodes if sum(s.fragments[i].bytes for i in n.s) * UNPACKED > NODE_BYTES]
+    if heavy and algorithm == "hash" and streams:
+        algorithm = "merge"  # the same rows, in bounded memory
+    elif heavy and not (algorithm == "index" or algorithm == "merge" and streams):
+        raise ValueError(f"{len(heavy)} nodes hold more than {NODE_BYTES} bytes of the inner side: use finer fragments, by='pair', or the symmetric graph")
+    by_lo = lambda x, ids: sorted(ids, key=lambda i: order_key(x.fragments[i].lo))
+    rows = [
+        (i, [t.fragments[x].path for x in by_lo(t, n.t)], [s.fragments[x].path for x in by_lo(s, n.s)], *n.split) for i, n in enumerate(nodes)
+    ]
+    plan = spark.createDataFrame(rows, "node_id int, t array<string>, s array<string>, k int, j int").repartitionById(len(rows), F.col("node_id"))
+    return _run(t, s, on, how, algorithm, plan, t_pred, s_pred, batch_rows)
+
+
+def _nodes_by_join(t: Layout, s: Layout, on, by: str, how: str, width: int) -> DataFrame:
+    """The nodes as a table, made from the manifests alone."""
+    tm, sm = t.manifest(), s.manifest()
+    pairs = graph_table(tm, sm, list(t.range_cols[:width]), list(s.range_cols[:width]))
+    if by == "pair":
+        out = pairs.select(F.array("t_path").alias("t"), F.array("s_path").alias("s"))
+    elif by == "left":
+        met = pairs.groupBy("t_path").agg(F.array_sort(F.collect_list(F.struct("s_part", "s_path"))).alias("m"))
+        kind = "left" if "T" in _preserved(how) else "inner"
+        out = tm.join(met, tm["path"] == met["t_path"], kind).select(F.array("path").alias("t"), F.coalesce(F.col("m.s_path"), F.array().cast("array<string>")).alias("s"))
+    else:
+        raise ValueError("a graph by a join of manifests has nodes by pair or by left")
+    number = F.monotonically_increasing_id().alias("node_id")
+    return out.select(number, "t", "s", F.lit(1).alias("k"), F.lit(0).alias("j")).repartition(max(1, len(t.fragments)), "t")
+
+
+#: CPU seconds and bytes that fragment joins took in Python workers, which the engine's own task metrics do not have.
+_work: dict = {}
+
+
+def work(spark) -> tuple:
+    """The accumulators of this session: (CPU seconds, bytes of the files read)."""
+    sc = spark.sparkContext
+    if sc.applicationId not in _work:
+        _work[sc.applicationId] = sc.accumulator(0.0), sc.accumulator(0)
+    return _work[sc.applicationId]
+
+
+def _run(t: Layout, s: Layout, on, how, algorithm, plan: DataFrame, t_pred, s_pred, batch_rows) -> DataFrame:
+    schema, t_cols, s_cols = output_schema(t, s, on, how)
+    job = _Job(
+        key_pairs(on), how, algorithm, _streams(s, on, how), to_arrow_schema(t.schema), to_arrow_schema(s.schema), t_cols, s_cols, to_arrow_schema(schema),
+        t_pred, s_pred, batch_rows,
+    )
+    cpu, read = work(t.df.sparkSession)
 
     def run(batches):
+        began = time.process_time()
         for batch in batches:
-            for a, b in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
-                yield from job.node(a, b)
+            for row in batch.to_pylist():
+                for path in (*row["t"], *row["s"]):
+                    fs, name = _opened(path)
+                    read.add(fs.get_file_info(name).size)
+                yield from job.node(row["t"], row["s"], (row["k"], row["j"]))
+        cpu.add(time.process_time() - began)
 
     return plan.mapInArrow(run, schema)
 
 
+class _Stream:
+    """The inner rows in the order of their first key; only a stretch of them is held."""
+
+    def __init__(self, files, column: str, empty: pa.Table):
+        self.files, self.column, self.empty = files, column, empty
+        self.restart()
+
+    def restart(self) -> None:
+        self.source, self.held, self.dropped, self.done = self.files(), [], None, False
+
+    def window(self, lo, hi) -> pa.Table:
+        """All rows whose first key is from ``lo`` to ``hi``."""
+        if self.dropped is not None and lo <= self.dropped:
+            self.restart()
+        while not self.done and (not self.held or self._last(self.held[-1]) <= hi):
+            batch = next(self.source, None)
+            if batch is None:
+                self.done = True
+                break
+            part = pa.Table.from_batches([batch])
+            part = part.filter(pc.is_valid(part.column(self.column)))
+            if part.num_rows:
+                self.held.append(part)
+        while self.held and self._last(self.held[0]) < lo:
+            self.dropped = self._last(self.held.pop(0))
+        if not self.held:
+            return self.empty
+        whole = pa.concat_tables(self.held)
+        c = whole.column(self.column)
+        return whole.filter(pc.and_(pc.greater_equal(c, lo), pc.less_equal(c, hi)))
+
+    def _last(self, part: pa.Table):
+        return part.column(self.column)[-1].as_py()
+
+
 class _Job:
     """What one task does with its nodes."""
 
-    def __init__(self, pairs, how, algorithm, t_schema, s_schema, t_cols, s_cols, out, t_pred, s_pred, batch_rows, width):
-        self.pairs, self.how, self.algorithm, self.width = pairs, how, algorithm, width
+    def __init__(self, pairs, how, algorithm, streams, t_schema, s_schema, t_cols, s_cols, out, t_pred, s_pred, batch_rows):
+        self.pairs, self.how, self.algorithm, self.streams = pairs, how, algorithm, streams
         self.t_schema, self.s_schema, self.t_cols, self.s_cols, self.out = t_schema, s_schema, t_cols, s_cols, out
         self.t_pred, self.s_pred, self.batch_rows = t_pred, s_pred, batch_rows
 
     @staticmethod
     def dataset(paths: list[str]) -> ds.Dataset:
-        at = [pafs.FileSystem.from_uri(p.replace(" ", "%20")) for p in paths]
+        at = [_opened(p) for p in paths]
         return ds.dataset([p for _, p in at], filesystem=at[0][0], format="parquet")
 
     @staticmethod
@@ -204,15 +403,30 @@ class _Job:
             out = e if out is None else out & e
         return out
 
-    def keys(self, table: pa.Table, side: int, name: str) -> pa.Table:
-        """Key columns of common types with positions; negative zero is zero."""
+    def keys(self, table: pa.Table, side: int) -> list:
+        """Key columns of common types; negative zero is zero."""
         cols = []
         for x, y in self.pairs:
             a, b = self.t_schema.field(x).type, self.s_schema.field(y).type
             kind = a if a == b else _wider(a, b)
             c = table.column(y if side else x).cast(kind)
             cols.append(pc.add(c, pa.scalar(0.0, kind)) if pa.types.is_floating(kind) else c)
-        return pa.table([*cols, pa.array(np.arange(table.num_rows))], names=[*(f"k{i}" for i in range(len(cols))), name])
+        return cols
+
+    def share(self, table: pa.Table, side: int, split: tuple[int, int]) -> pa.Table:
+        """The rows of one of k shares of the keys, by a hash of the last key that is the same everywhere; null keys are of the first."""
+        k, j = split
+        if k == 1 or not table.num_rows:
+            return table
+        c = self.keys(table, side)[-1]
+        ok = pc.is_valid(c).to_numpy(zero_copy_only=False)
+        if pa.types.is_integer(c.type):
+            values = pc.fill_null(c, 0).cast(pa.int64()).to_numpy(zero_copy_only=False)
+        else:
+            values = c.cast(pa.string()).to_numpy(zero_copy_only=False).astype(object)
+            values[~ok] = ""
+        own = np.where(ok, pd.util.hash_array(values) % np.uint64(k), 0)
+        return table.filter(pa.array(own == j))
 
     def shaped(self, t: pa.Table | None, ti, s: pa.Table | None, si) -> list[pa.RecordBatch]:
         n = len(ti) if ti is not None else len(si)
@@ -230,60 +444,69 @@ class _Job:
             cols.append(c.cast(f.type))
         return pa.table(cols, schema=self.out).to_batches(max_chunksize=self.batch_rows)
 
-    def node(self, t_paths: list[str], s_paths: list[str]):
-        t_empty, s_empty = self.t_schema.empty_table(), self.s_schema.empty_table()
-        inner, seek = s_empty, None
+    def node(self, t_paths: list[str], s_paths: list[str], split: tuple[int, int] = (1, 0)):
+        s_empty, inner, seek, stream, index = self.s_schema.empty_table(), self.s_schema.empty_table(), None, None, None
+        one_way = self.how in ("inner", "left", "left_semi", "left_anti")
         if s_paths:
             data = self.dataset(s_paths)
-            if self.algorithm == "index" and self.how in ("inner", "left", "left_semi", "left_anti"):
+            where = self.condition(self.s_pred, data.schema)
+            if self.algorithm == "index" and one_way and split == (1, 0):
                 seek = data
+            elif self.algorithm == "merge" and self.streams and split == (1, 0):
+                files = [self.dataset([p]) for p in s_paths]
+                stream = _Stream(
+                    lambda: (b for f in files for b in f.to_batches(filter=where, batch_size=self.batch_rows, use_threads=False) if b.num_rows),
+                    self.pairs[0][1], s_empty,
+                )
             else:
-                inner = data.to_table(filter=self.condition(self.s_pred, data.schema))
-        if self.algorithm == "merge" and inner.num_rows:
-            inner = inner.sort_by([(y, "ascending") for _, y in self.pairs])
-        inner_keys = self.keys(inner, 1, "_s")
+                inner = self.share(data.to_table(filter=where), 1, split)
+        if seek is None and stream is None:
+            index = KeyIndex(self.keys(inner, 1))  # once, whatever the number of outer batches
         met = np.zeros(inner.num_rows, bool)
-        outer = []
-        if t_paths:
-            data = self.dataset(t_paths)
-            outer = data.to_batches(filter=self.condition(self.t_pred, data.schema), batch_size=self.batch_rows)
-        for batch in outer:
-            if not batch.num_rows:
-                continue
-            t = pa.Table.from_batches([batch])
-            tk, s, sk = self.keys(t, 0, "_t"), inner, inner_keys
-            if seek is not None:
-                s = self.looked_up(seek, tk)
-                sk = self.keys(s, 1, "_s")
-            elif self.algorithm == "merge" and inner.num_rows:
-                sk = self.window(tk, inner_keys)
-            names = [f"k{i}" for i in range(len(self.pairs))]
-            pairs = tk.join(sk, keys=names, join_type="inner")
-            ti, si = pairs.column("_t").to_numpy(), pairs.column("_s").to_numpy()
-            if seek is None:
-                met[si] = True
-            if self.how in ("left_semi", "left_anti"):
-                hit = np.zeros(t.num_rows, bool)
-                hit[ti] = True
-                yield from self.shaped(t, np.flatnonzero(hit if self.how == "left_semi" else ~hit), None, None)
-                continue
-            if self.how in ("right_semi", "right_anti"):
-                continue
-            yield from self.shaped(t, ti, s, si)
-            if self.how in ("left", "full"):
-                lone = np.ones(t.num_rows, bool)
-                lone[ti] = False
-                yield from self.shaped(t, np.flatnonzero(lone), None, None)
+        for path in t_paths:
+            data = self.dataset([path])
+            for batch in data.to_batches(filter=self.condition(self.t_pred, data.schema), batch_size=self.batch_rows, use_threads=False):
+                t = self.share(pa.Table.from_batches([batch]), 0, split)
+                if t.num_rows:
+                    yield from self.outer(t, inner, index, met, seek, stream)
         if self.how in ("right", "full", "right_anti"):
-            yield from self.shaped(t_empty if self.how == "right_anti" else None, None, inner, np.flatnonzero(~met))
+            yield from self.shaped(None, None, inner, np.flatnonzero(~met))
         elif self.how == "right_semi":
             yield from self.shaped(None, None, inner, np.flatnonzero(met))
 
-    def looked_up(self, data: ds.Dataset, tk: pa.Table) -> pa.Table:
+    def outer(self, t: pa.Table, inner: pa.Table, index, met: np.ndarray, seek, stream):
+        """What one batch of the outer side gives."""
+        keys = self.keys(t, 0)
+        if seek is not None:
+            inner = self.looked_up(seek, keys)
+        elif stream is not None:
+            first = pc.drop_null(t.column(self.pairs[0][0]))
+            kind = self.s_schema.field(self.pairs[0][1]).type
+            lo, hi = (pc.min(first).cast(kind).as_py(), pc.max(first).cast(kind).as_py()) if len(first) else (None, None)
+            inner = stream.window(lo, hi) if len(first) else stream.empty
+        if index is None:
+            index = KeyIndex(self.keys(inner, 1))
+        groups = index.groups(keys)
+        if self.how in ("left_semi", "left_anti"):
+            hit = groups >= 0
+            yield from self.shaped(t, np.flatnonzero(hit if self.how == "left_semi" else ~hit), None, None)
+            return
+        if self.how in ("right", "full", "right_semi", "right_anti"):
+            found = np.unique(groups[groups >= 0])
+            for g in found:
+                met[index.order[index.start[g] : index.start[g] + index.count[g]]] = True
+        if self.how in ("right_semi", "right_anti"):
+            return
+        for ti, si in index.pairs(groups):
+            yield from self.shaped(t, ti, inner, si)
+        if self.how in ("left", "full"):
+            yield from self.shaped(t, np.flatnonzero(groups < 0), None, None)
+
+    def looked_up(self, data: ds.Dataset, keys: list) -> pa.Table:
         """Inner rows that can match a batch: statistics skip row groups, the key list skips rows."""
         cond = self.condition(self.s_pred, data.schema)
         for i, (_, y) in enumerate(self.pairs):
-            c = tk.column(f"k{i}").cast(self.s_schema.field(y).type)
+            c = keys[i].cast(self.s_schema.field(y).type)
             values = pc.unique(pc.drop_null(c))
             if not len(values):
                 return self.s_schema.empty_table()
@@ -291,17 +514,6 @@ class _Job:
             cond = e if cond is None else cond & e
         return data.to_table(filter=cond)
 
-    def window(self, tk: pa.Table, sk: pa.Table) -> pa.Table:
-        """The stretch of the sorted inner keys that the outer batch spans on the first key."""
-        first = pc.drop_null(tk.column("k0"))
-        if not len(first):
-            return sk.slice(0, 0)
-        c = sk.column("k0")
-        lo, hi = pc.min(first), pc.max(first)
-        inside = pc.fill_null(pc.and_(pc.greater_equal(c, lo), pc.less_equal(c, hi)), False)
-        at = np.flatnonzero(inside.to_numpy(zero_copy_only=False)) if sk.num_rows else np.zeros(0, int)
-        return sk.slice(int(at[0]), int(at[-1] - at[0] + 1)) if len(at) else sk.slice(0, 0)
-
 
 def _wider(a: pa.DataType, b: pa.DataType) -> pa.DataType:
     if pa.types.is_integer(a) and pa.types.is_integer(b):

@@ -59,7 +59,11 @@ class Layout:
 
 
 def write_range(df: DataFrame, cols: list[str], n: int, sort_cols: list[str] | None = None, path: str | None = None, constraints: dict | None = None) -> Layout:
-    """Range-partition by ``cols``, sort inside, write, and record the bounds."""
+    """Range-partition by ``cols``, sort inside, write, and record the bounds.
+
+    ``constraints`` may declare under ``never`` pairs (own part_id, other part_id) that cannot
+    join. Without a path the layout lies in the scratch folder and goes with the process.
+    """
     sort_cols = list(sort_cols or cols)
     path = path or scratch(df.sparkSession, "layout")
     df.repartitionByRange(n, *cols).sortWithinPartitions(*sort_cols).write.parquet(path)
@@ -98,27 +102,46 @@ def read(spark: SparkSession, path: str) -> Layout:
     return Layout(spark.read.parquet(path), tuple(meta["range_cols"]), tuple(meta["sort_cols"]), frags, meta["constraints"])
 
 
+def manifest_of(spark: SparkSession, path: str) -> DataFrame:
+    """The manifest of a written layout as a table, for graphs of more fragments than a driver should hold."""
+    return spark.read.parquet(f"{path}/{MANIFEST}").drop("meta")
+
+
 def write_hash(df: DataFrame, cols: list[str], n: int, name: str) -> DataFrame:
     """Hash buckets that Spark's own planner knows: joins on ``cols`` need no exchange."""
     df.write.mode("overwrite").bucketBy(n, *cols).sortBy(*cols).format("parquet").saveAsTable(name)
     return df.sparkSession.table(name)
 
 
-def range_id(cols: list[str], bounds: list[tuple]) -> Column:
-    """Number of the range that a row falls in: bounds are the first values of ranges 1, 2, ..."""
-    out = F.lit(0)
-    for i, b in enumerate(bounds, 1):
-        out = F.when(_at_least(cols, b), F.lit(i)).otherwise(out)
-    return out
+def write_buckets(df: DataFrame, cols: list[str], n: int, path: str | None = None) -> Layout:
+    """Hash partitions as a layout: one fragment for each bucket that has rows, ``part_id`` its number."""
+    path, bucket = path or scratch(df.sparkSession, "buckets"), F.pmod(F.hash(*cols), F.lit(n))
+    df.withColumn("_b", bucket).repartitionById(n, F.col("_b")).drop("_b").sortWithinPartitions(*cols).write.parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    at = F.col("_metadata.file_path").alias("_path"), F.col("_metadata.file_size").alias("_bytes")
+    rows = out.select(bucket.alias("_b"), *at).groupBy("_path", "_bytes").agg(F.count("*").alias("n"), F.min("_b").alias("b")).orderBy("b").collect()
+    frags = [Fragment(r.b, r._path, r.n, r._bytes, (), ()) for r in rows]
+    return Layout(out, tuple(cols), tuple(cols), frags, {"buckets": n})
+
+
+def located(df: DataFrame, value: Column, borders: list[tuple], kinds: list, name: str) -> DataFrame:
+    """``df`` with the number of borders that ``value`` (a struct, null first) reaches: a binary search in a broadcast array.
+
+    ``borders`` are ascending tuples of the types ``kinds``.
+    """
+    spark = df.sparkSession
+    kind = "struct<" + ",".join(f"b{i}:{k.simpleString()}" for i, k in enumerate(kinds)) + ">"
+    table = spark.createDataFrame([([tuple(b) for b in borders],)], f"_borders array<{kind}>")
+    steps = [1 << i for i in reversed(range(len(borders).bit_length()))]
+    own = value.cast(kind)
 
+    def step(at: Column, size: Column) -> Column:
+        to = at + size
+        reached = F.when(to > len(borders), False).otherwise(F.get("_borders", to - 1) <= F.col("_value"))
+        return F.when(reached, to).otherwise(at)
 
-def _at_least(cols: list[str], bound: tuple) -> Column:
-    out = F.lit(True)
-    for c, v in reversed(list(zip(cols, bound))):
-        if v is None:
-            continue
-        out = (F.col(c) > F.lit(v)) | ((F.col(c) == F.lit(v)) & out)
-    return F.coalesce(out, F.lit(False))
+    found = F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), step) if steps else F.lit(0)
+    return df.withColumn("_value", own).crossJoin(F.broadcast(table)).withColumn(name, found).drop("_value", "_borders")
 
 
 def align(t: Layout, to: Layout, on, path: str | None = None) -> Layout:
@@ -142,7 +165,8 @@ def align(t: Layout, to: Layout, on, path: str | None = None) -> Layout:
         return replace(t, fragments=stay)
     spark = t.df.sparkSession
     path = path or scratch(spark, "aligned")
-    rows = spark.read.schema(t.schema).parquet(*(f.path for f in move)).withColumn("_id", range_id(cols, bounds).cast("int"))
+    rows = spark.read.schema(t.schema).parquet(*(f.path for f in move))
+    rows = located(rows, F.struct(*cols), bounds, [t.schema[c].dataType for c in cols], "_id")
     rows.repartitionById(len(bounds) + 1, F.col("_id")).drop("_id").sortWithinPartitions(*t.sort_cols).write.parquet(path)
     made = _fragments(spark.read.schema(t.schema).parquet(path), t.range_cols)
     frags = sorted([*stay, *(replace(f, part_id=of(f.lo)) for f in made)], key=lambda f: (f.part_id, order_key(f.lo)))
