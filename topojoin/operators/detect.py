@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, functions as F
+import re
+
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..keys import Sides, present
 from ..session import materialise
@@ -52,6 +54,32 @@ def from_stats(stats: DataFrame, keys: list[str], threshold: float, count: str =
     return present(stats.select(*keys, F.col(count).cast("long").alias("m")).where(F.col("m") > threshold), keys)
 
 
+def from_catalog(spark: SparkSession, table: str, key: str, threshold: float) -> DataFrame:
+    """Likely hot keys of a numeric column, from the equal-height histogram that the catalog keeps: the table is not read.
+
+    A value that fills whole bins has about their rows. Such a list is a candidate list for ``skew_join``, which counts it.
+    """
+    rows = spark.sql(f"DESCRIBE EXTENDED {table} `{key}`").collect()  # a line for each statistic and bin
+    height, bins = 0.0, {}
+    for r in rows:
+        if r.info_name == "histogram" and r.info_value and (found := re.search(r"height: ([0-9.eE+-]+)", r.info_value)):
+            height = float(found.group(1))
+        elif r.info_name and r.info_name.startswith("bin_") and (found := re.search(r"lower_bound: (\S+), upper_bound: (\S+),", r.info_value)):
+            lo, hi = map(float, found.groups())
+            if lo == hi:
+                bins[lo] = bins.get(lo, 0) + 1
+    kind = spark.table(table).schema[key].dataType
+    found = [(v, round(n * height)) for v, n in bins.items() if n * height > threshold]
+    return spark.createDataFrame(found, "k double, m long").select(F.col("k").cast(kind).alias(key), "m")
+
+
+def counted_candidates(found: DataFrame, df: DataFrame, keys: list[str], threshold: float) -> DataFrame:
+    """Candidates of an inexact detector with their true counts, those over the threshold."""
+    found, rows = pinned(found.select(*keys).distinct())
+    names = found if rows is None else F.broadcast(found)
+    return df.select(*keys).join(names, keys, "left_semi").groupBy(*keys).agg(F.count("*").alias("m")).where(F.col("m") > threshold)
+
+
 DETECTORS = {"exact": exact, "sampled": sampled, "sketch": sketch}
 
 

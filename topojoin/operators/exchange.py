@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from ..session import partitions
+from ..session import partitions, scan_partitions
 
 
 def _n(df: DataFrame, n: int | None) -> int:
@@ -42,15 +42,23 @@ def partial_merge(df: DataFrame, n: int) -> DataFrame:
     return df.coalesce(n)
 
 
-def partial_repartition(df: DataFrame, keys: list[str], k: int, parts: int) -> DataFrame:
-    """Each of ``parts`` hash partitions split ``k`` ways; a row moves only inside its partition's range of tasks."""
-    part = F.pmod(F.hash(*keys), F.lit(parts))
-    target = part * k + F.pmod(F.xxhash64(*df.columns), F.lit(k))
+def partial_repartition(df: DataFrame, k: int, keys: list[str] | None = None) -> DataFrame:
+    """Each partition as it lies split ``k`` ways by a hash of ``keys`` (all columns without them).
+
+    A task's rows go only to its own k targets, so a partition keeps its neighbours' rows out.
+    """
+    parts = scan_partitions(df) or _n(df, None)
+    here = F.spark_partition_id()
+    target = here * k + F.pmod(F.xxhash64(*(keys or df.columns)), F.lit(k))
     return df.withColumn("_p", target.cast("int")).repartitionById(parts * k, F.col("_p")).drop("_p")
 
 
 def merge(df: DataFrame, scheme: str, keys: list[str], n: int | None = None) -> DataFrame:
-    """How a task combines what it fetches: random, sorted merge, concatenation, or sorted concatenation."""
+    """How a task combines what it fetches: in any order, merged by order, one partition after the other, or both.
+
+    ``concat`` reads partitions together without a shuffle; ``sort_concat`` has ranges in
+    order, each sorted, so that the tasks read one after the other are in order as a whole.
+    """
     n = _n(df, n)
     if scheme == "random":
         return df.repartition(n, *keys)

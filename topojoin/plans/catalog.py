@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..functions import derived as d
 from ..operators import costs, detect, exchange, reduce, udo
 from ..operators.skew import skew_join
-from ..session import table
+from ..session import profile, scratch, table
 from . import topology, workloads as w
 
 QUERIES: dict = {}
@@ -84,10 +86,25 @@ def hot_stats(spark, sf):
     return detect.from_stats(histogram, ["hot_part"], 1000)
 
 
-@query("hotkeys_sampled_recall", """SELECT TRUE AS top_key_found""")
+@query("hotkeys_sampled", f"SELECT hot_part, count(*) AS m FROM {_LINES} GROUP BY hot_part HAVING count(*) > 1000")
 def hot_sampled(spark, sf):
-    found = detect.sampled(w.hot_lines(spark, sf), ["hot_part"], 100, fraction=0.2)
-    return found.agg(F.coalesce(F.max(F.col("hot_part") == 0), F.lit(False)).alias("top_key_found"))
+    """Candidates of a sample at half the threshold, counted: a hot key that the sample misses is missing here."""
+    lines = w.hot_lines(spark, sf)
+    return detect.counted_candidates(detect.sampled(lines, ["hot_part"], 500, fraction=0.2), lines, ["hot_part"], 1000)
+
+
+@query("hotkeys_catalog", f"SELECT hot_part, count(*) AS m FROM {_LINES} GROUP BY hot_part HAVING count(*) > 1000")
+def hot_catalog(spark, sf):
+    """Candidates from the histogram of a catalog table, counted."""
+    lines, name = w.hot_lines(spark, sf), f"lines_{uuid.uuid4().hex}"
+    lines.select("hot_part").write.option("path", scratch(spark, name)).saveAsTable(name)
+    try:
+        with profile(spark, "adaptive", **{"spark.sql.statistics.histogram.enabled": "true"}):
+            spark.sql(f"ANALYZE TABLE {name} COMPUTE STATISTICS FOR COLUMNS hot_part")
+        found = detect.from_catalog(spark, name, "hot_part", 500)
+    finally:
+        spark.sql(f"DROP TABLE {name}")
+    return detect.counted_candidates(found, lines, ["hot_part"], 1000)
 
 
 _WORDS = "(SELECT unnest(string_split(text, ' ')) AS word, doc_id FROM documents)"
@@ -115,16 +132,6 @@ def key_classes(spark, sf):
     return detect.classify(detect.exact(docs, ["word"], 100), detect.exact(items, ["word"], 10), ["word"])
 
 
-@query("cost_dop_table", f"""
-SELECT hot_part, m, CAST(greatest(1, least(m // 500, 64)) AS INTEGER) AS dop_paper,
-  m > 4 * 500 AS worth_it FROM (SELECT hot_part, count(*) AS m FROM {_LINES} GROUP BY hot_part HAVING count(*) > 1000)""")
-def dop_table(spark, sf):
-    model = costs.CostModel()
-    hot = detect.exact(w.hot_lines(spark, sf), ["hot_part"], 1000)
-    dop = F.greatest(F.lit(1), F.least(F.floor(F.col("m") * model.cj / model.cr), F.lit(64))).cast("int")
-    return hot.select("hot_part", "m", dop.alias("dop_paper"), (F.col("m") > model.min_m(2)).alias("worth_it"))
-
-
 # -- skew joins: every variant, join type and hot side ---------------------------------
 
 def _skew(name: str, how: str, variant: str, side: str, **options):
@@ -158,6 +165,8 @@ _skew("skew_semi_hot_right", "left_semi", "f", "right")
 _skew("skew_right_semi", "right_semi", "b", "right")
 _skew("skew_right_anti", "right_anti", "f", "right")
 _skew("skew_full_witness_verified", "full", "f", "left", witness="verified")
+_skew("skew_full_witness_threshold", "full", "f", "left", witness="threshold", n=4, costs=costs.CostModel(1, 50, 25))
+_skew("skew_inner_counter", "inner", "f", "left", shard="counter")
 _skew("skew_inner_salt", "inner", "f", "left", placement="salt")
 _skew("skew_inner_unrotated", "inner", "f", "left", rotate=False)
 _skew("skew_inner_full_dop", "inner", "f", "left", dop_rule="full")
@@ -205,6 +214,7 @@ for _v in ("b", "f", "h", "grid"):
     query(f"skew_words_{_v}", _PRODUCT)(lambda spark, sf, v=_v: w.w5_words(spark, sf, v))
 query("original_words", _PRODUCT)(lambda spark, sf: w.w5_words(spark, sf, "original"))
 query("original_inner", _sides("inner"))(lambda spark, sf: w.w3(spark, sf, "original"))
+query("aqe_inner", _sides("inner"))(lambda spark, sf: w.w3(spark, sf, "aqe"))
 query("broadcast_inner", _sides("inner"))(lambda spark, sf: w.w3(spark, sf, "broadcast"))
 for _h in (0, 30, 90):
     query(f"skew_share_{_h}", f"""SELECT * FROM (SELECT CASE WHEN (l_orderkey*7+l_linenumber)%100<{_h} THEN 0 ELSE l_partkey END AS hot_part,
@@ -234,7 +244,7 @@ _LOW = f"SELECT {_COLS1} FROM {_T} t JOIN {_S} s ON t.a = s.a AND t.b = s.b WHER
 _HIGH = f"SELECT {_COLS1} FROM {_T} t JOIN {_S} s ON t.a = s.a AND t.b = s.b WHERE l_quantity > 2"
 query("pcg_low_sel", _LOW)(lambda spark, sf: w.w1(spark, sf))
 query("pcg_high_sel", _HIGH)(lambda spark, sf: w.w2(spark, sf))
-query("pcg_merge_algorithm", _HIGH)(lambda spark, sf: w.w2(spark, sf, "merge"))
+query("pcg_hash_algorithm", _HIGH)(lambda spark, sf: w.w2(spark, sf, "hash"))
 query("index_loop_join", _LOW)(lambda spark, sf: w.w1(spark, sf, "index"))
 query("sym_low_sel", _LOW)(lambda spark, sf: w.w1(spark, sf, "symmetric"))
 query("sym_high_sel", _HIGH)(lambda spark, sf: w.w2(spark, sf, "symmetric"))
@@ -265,6 +275,45 @@ _topology("sym_partial_merge", "symmetric", "full", 0.5)
 _topology("sym_partial_repartition", "symmetric", "full", 4)
 
 
+for _k, _name in ((0.5, "hashed_partial_merge"), (3, "hashed_partial_repartition")):
+    for _how in ("inner", "full"):
+        query(f"{_name}_{_how}", f"SELECT coalesce(t.b, s.b) AS b, c, d, l_quantity, o_custkey, o_orderpriority FROM {_TO} t {_how.upper()} JOIN {_SO} s ON t.b = s.b")(
+            lambda spark, sf, h=_how, k=_k: w.hashed_orders(spark, sf, h, k)
+        )
+query("full_cross_layout_groups", _LOW)(lambda spark, sf: w.w1(spark, sf, "full_cross_layout", parts=(6, 5), k=2))
+
+
+@query("full_cross_groups", f"SELECT coalesce(t.a, s.a) AS a, t.b, c, d, l_quantity, o_custkey, o_orderpriority FROM {_TO} t JOIN {_SO} s ON t.a = s.a AND t.b = s.b")
+def full_cross_groups(spark, sf):
+    return topology.execute("full_cross", *w.order_lines(spark, sf), ["a", "b"], "inner", 3, n=4)
+
+
+@query("pcg_graph_by_manifests", _INNER_ORD)
+def graph_by_manifests(spark, sf):
+    lines, orders = w.order_lines(spark, sf)
+    t, s = w.layout.write_range(lines, ["a", "b", "c", "d"], 5), w.layout.write_range(orders, ["a", "b"], 7)
+    return w.pcg.join(t, s, ["a", "b"], "inner", "left", "merge", graph="table")
+
+
+@query("pcg_no_prefix", _INNER_ORD)
+def no_prefix(spark, sf):
+    """Range columns that the join does not equate prune nothing: every pair is a node."""
+    lines, orders = w.order_lines(spark, sf)
+    t, s = w.layout.write_range(lines, ["c", "d"], 3), w.layout.write_range(orders, ["o_custkey"], 2)
+    return w.pcg.join(t, s, ["a", "b"], "inner", "left")
+
+
+@query("cross_join", "SELECT n_nationkey, n_name, r_regionkey, r_name FROM nation CROSS JOIN region")
+def cross_join(spark, sf):
+    return topology.execute("full_cross", table(spark, sf, "nation").select("n_nationkey", "n_name"), table(spark, sf, "region").select("r_regionkey", "r_name"), how="cross")
+
+
+@query("natural_join", "SELECT vec_id AS doc_id, label, text FROM embeddings JOIN documents ON vec_id = doc_id")
+def natural_join(spark, sf):
+    vectors = table(spark, sf, "embeddings").select(F.col("vec_id").alias("doc_id"), "label")
+    return skew_join(vectors, table(spark, sf, "documents").select("doc_id", "text"), None, "natural", "f", threshold=500)
+
+
 @query("full_cross", f"SELECT s_suppkey, s_name, s_nationkey, n_nationkey, n_name FROM supplier JOIN nation ON s_nationkey = n_nationkey")
 def full_cross(spark, sf):
     return topology.execute("full_cross", table(spark, sf, "supplier").select("s_suppkey", "s_name", "s_nationkey"), table(spark, sf, "nation").select("n_nationkey", "n_name"), [("s_nationkey", "n_nationkey")])
@@ -291,25 +340,34 @@ def bloom(spark, sf):
     return reduce.bloom(lines, orders, [("l_orderkey", "o_orderkey")]).join(orders, F.col("l_orderkey") == F.col("o_orderkey"), "left_semi")
 
 
-_COUNT = "SELECT l_returnflag, count(*) AS n FROM lineitem GROUP BY l_returnflag"
-for _fn in ("hash", "range", "random"):
-    query(f"exchange_{_fn}", _COUNT)(
-        lambda spark, sf, f=_fn: exchange.partition(table(spark, sf, "lineitem").select("l_returnflag", "l_orderkey"), f, ["l_orderkey"], 8).groupBy("l_returnflag").agg(F.count("*").alias("n"))
-    )
-for _fn in ("random", "sort_merge", "concat", "sort_concat"):
-    query(f"merge_{_fn}", _COUNT)(
-        lambda spark, sf, f=_fn: exchange.merge(table(spark, sf, "lineitem").select("l_returnflag", "l_orderkey"), f, ["l_orderkey"], 4).groupBy("l_returnflag").agg(F.count("*").alias("n"))
-    )
+@query("exchange_replicate", "SELECT n_nationkey, n_name, CAST(i AS INTEGER) AS copy FROM nation, range(3) t(i)")
+def replicate(spark, sf):
+    return exchange.replicate(table(spark, sf, "nation").select("n_nationkey", "n_name"), 3, "copy")
 
 
-@query("exchange_partial_repartition", _COUNT)
-def partial_repartition(spark, sf):
-    return exchange.partial_repartition(table(spark, sf, "lineitem").select("l_returnflag", "l_orderkey"), ["l_orderkey"], 2, 4).groupBy("l_returnflag").agg(F.count("*").alias("n"))
+@query("udo_skew_partitioner", _sides("inner", _EVENTS, _PEOPLE, _SAME))
+def combiner(spark, sf):
+    """Both sides through the partitioner as a user-defined combiner, then one join on key and task."""
+    events, people = w.celebrity_events(spark, sf), _people(spark, sf)
+    hot = detect.hot_keys(events, people, EVENT, n=4, threshold=500, dop_rule="full")
+    l = udo.skew_partitioner(events, hot, ["user_key"], "L", 4)
+    r = udo.skew_partitioner(people.withColumnRenamed("c_custkey", "user_key"), hot, ["user_key"], "R", 4)
+    return l.join(r, ["user_key", "_p"]).select("event_id", "user_key", "event_type", F.col("user_key").alias("c_custkey"), "c_name")
 
 
-@query("exchange_replicate", "SELECT n_nationkey, n_name, CAST(i AS INTEGER) AS copy FROM nation, range(3) t(i)")
-def replicate(spark, sf):
-    return exchange.replicate(table(spark, sf, "nation").select("n_nationkey", "n_name"), 3, "copy")
+@query("udo_extract_output", "SELECT region AS name, CAST(length(region) AS BIGINT) AS size FROM (SELECT r_name AS region FROM region)")
+def extract_output(spark, sf):
+    """Rows written by the outputter as raw lines, read back by the extractor."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    def fn(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), pc.utf8_length(b.column(0)).cast(pa.int64())], names=["name", "size"])
+
+    path = scratch(spark, "lines")
+    udo.output(table(spark, sf, "region").select("r_name"), path, "text")
+    return udo.extract(spark, path, fn, "name string, size bigint")
 
 
 @query("udo_process", "SELECT doc_id, CAST(len(string_split(text, ' ')) AS BIGINT) AS n_words FROM documents WHERE text IS NOT NULL")
@@ -362,3 +420,6 @@ def enrich_batch(spark, sf):
     events = table(spark, sf, "events").select("event_id", d.hot_user().alias("user_key"))
     hot = detect.exact(events, ["user_key"], 500).select("user_key")
     return enrich.enrich(events, table(spark, sf, "customer").select("c_custkey", "c_name"), [("user_key", "c_custkey")], hot, "left", 8)
+
+
+from . import checks  # noqa: E402, F401  the tables that state rules and measures; they register themselves here

@@ -6,8 +6,8 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, functions as F
 
-from ..keys import Sides, key_pairs, kind_of
-from ..session import partitions
+from ..keys import Sides, hashable, join_keys, key_pairs, kind_of
+from ..session import BROADCAST_BYTES, fits_broadcast, partitions
 
 #: Join types that a graph may compute without removing duplicates afterwards.
 _ALL = {"inner", "left", "left_semi", "left_anti", "right", "right_semi", "right_anti", "full"}
@@ -76,14 +76,34 @@ def options(t, s, on, how: str = "inner") -> list[TopologyOption]:
     return [o for o in out if any_grouping(o.kind, how)]
 
 
-def execute(kind: str, left: DataFrame, right: DataFrame, on, how: str = "inner", k: float = 1, n: int | None = None) -> DataFrame:
-    """The join under a topology, over plain DataFrames."""
-    how, n = kind_of(how), n or partitions(left.sparkSession)
+class TooLarge(ValueError):
+    """A side that should be broadcast is over the bound."""
+
+
+def execute(kind: str, left: DataFrame, right: DataFrame, on=None, how: str = "inner", k: float = 1, n: int | None = None, most: int = BROADCAST_BYTES) -> DataFrame:
+    """The join under a topology, over plain DataFrames.
+
+    A side is broadcast only if it fits ``most`` bytes. ``k`` merges or splits the partitions
+    of a symmetric join, and merges S to k groups in a full cross. A cross join takes no key;
+    a natural one takes the columns that both sides have.
+    """
+    n = n or partitions(left.sparkSession)
+    if how != "cross":
+        on = join_keys(left, right, on, how)
+    how = kind_of(how)
     if not is_legal(kind, how):
         raise ValueError(f"{kind} cannot compute a {how} join without repeated rows")
+    small = {"broadcast_left": left, "broadcast_right": right}.get(kind)
+    if small is not None and not fits_broadcast(small, most):
+        raise TooLarge(f"{kind}: the side to copy is over {most} bytes; use the symmetric topology or a skew join")
+    if how == "cross":
+        if kind == "serial":
+            return left.coalesce(1).crossJoin(right.coalesce(1))
+        sides = {"broadcast_left": (F.broadcast(left), right), "broadcast_right": (left, F.broadcast(right)), "full_cross": (left, right.hint("shuffle_replicate_nl"))}
+        return sides[kind][0].crossJoin(sides[kind][1])
     if how.startswith("right_"):
         mirror = {"broadcast_left": "broadcast_right", "broadcast_right": "broadcast_left"}.get(kind, kind)
-        return execute(mirror, right, left, [(y, x) for x, y in key_pairs(on)], how.replace("right", "left"), k, n)
+        return execute(mirror, right, left, [(y, x) for x, y in key_pairs(on)], how.replace("right", "left"), k, n, most)
     s = Sides.of(left, right, on)
     cond = lambda l, r, keys: [l[c] == r[c] for c in keys]
 
@@ -99,6 +119,14 @@ def execute(kind: str, left: DataFrame, right: DataFrame, on, how: str = "inner"
         return s.output(joined(s.left, F.broadcast(s.right), s.keys), how)
     if kind == "broadcast_left":
         return s.output(joined(F.broadcast(s.left), s.right, s.keys), how)
+    if kind == "full_cross" and k > 1:
+        # Every row of T goes to its own stripe and all k groups, every row of S to its group and all stripes.
+        number = lambda df, m, seed: F.pmod(F.xxhash64(*hashable(df), F.lit(seed)), F.lit(m)).cast("int")
+        every = lambda m: F.explode(F.sequence(F.lit(0), F.lit(int(m) - 1)))
+        l = s.left.withColumn("_stripe", number(s.left, n, 3)).withColumn("_group", every(k))
+        r = s.right.withColumn("_group", number(s.right, int(k), 5)).withColumn("_stripe", every(n))
+        l, r = (d.withColumn("_p", F.col("_stripe") * int(k) + F.col("_group")).drop("_stripe", "_group").repartitionById(n * int(k), F.col("_p")) for d in (l, r))
+        return s.output(joined(l.hint("merge"), r, [*s.keys, "_p"]), how)
     if kind == "full_cross":
         return s.output(joined(s.left, s.right.hint("shuffle_replicate_nl"), s.keys), how)
     if kind != "symmetric":

@@ -55,9 +55,12 @@ def _selected(lines: DataFrame, selectivity: str) -> DataFrame:
     return lines.where(F.col("l_shipdate") < F.lit(LOW).cast("timestamp")) if selectivity == "low" else lines.where(F.col("l_quantity") > HIGH)
 
 
-def w1(spark: SparkSession, sf_dir: str, plan: str = "pcg", selectivity: str = "low", parts: tuple[int, int] = (16, 6), layouts=None) -> DataFrame:
-    """T ranged on four columns joined to S ranged on the first two; a predicate keeps under a twentieth or over nine tenths of T."""
-    if plan in ("pcg", "index", "merge", "full_cross_layout"):
+def w1(spark: SparkSession, sf_dir: str, plan: str = "pcg", selectivity: str = "low", parts: tuple[int, int] = (16, 6), layouts=None, k: int | None = None) -> DataFrame:
+    """T ranged on four columns joined to S ranged on the first two; a predicate keeps under a twentieth or over nine tenths of T.
+
+    ``pcg`` is the partial-cross graph with a sort-merge join, as the symmetric graph has one.
+    """
+    if plan in ("pcg", "index", "hash", "full_cross_layout"):
         t, s = layouts or w1_layouts(spark, sf_dir, parts)
         import datetime
 
@@ -65,9 +68,9 @@ def w1(spark: SparkSession, sf_dir: str, plan: str = "pcg", selectivity: str = "
             pred = [("l_shipdate", "<", datetime.datetime.fromisoformat(LOW).replace(tzinfo=datetime.timezone.utc))]
         else:
             pred = [("l_quantity", ">", float(HIGH))]
-        algorithm = {"index": "index", "merge": "merge"}.get(plan, "hash")
+        algorithm = {"index": "index", "hash": "hash", "full_cross_layout": "hash"}.get(plan, "merge")
         by = "pair" if plan == "full_cross_layout" else "left"
-        return pcg.join(t, s, ["a", "b"], "inner", by, algorithm, t_predicate=pred, full_cross=plan == "full_cross_layout")
+        return pcg.join(t, s, ["a", "b"], "inner", by, algorithm, t_predicate=pred, full_cross=plan == "full_cross_layout", k=k)
     lines, small = ranged_lines(spark, sf_dir)
     return _join(_selected(lines, selectivity), small, ["a", "b"], "inner", plan)
 
@@ -176,3 +179,60 @@ def w8(spark: SparkSession, sf_dir: str, plan: str = "f", nulls: bool = False, t
 def w9(spark: SparkSession, sf_dir: str, percent: int = 50, plan: str = "f", **options) -> DataFrame:
     """Severe skew with a given share of hot rows."""
     return _join(hot_lines(spark, sf_dir, percent), parts_of(spark, sf_dir), PART, "inner", plan, **options)
+
+
+def hashed_orders(spark: SparkSession, sf_dir: str, how: str, k: float) -> DataFrame:
+    """Lines and orders in the same hash buckets, joined pairwise where they lie, buckets merged (k < 1) or split (k > 1)."""
+    lines, orders = order_lines(spark, sf_dir)
+    t, s = layout.write_buckets(lines.drop("a"), ["b"], 8), layout.write_buckets(orders.drop("a"), ["b"], 8)
+    return pcg.join_hashed(t, s, ["b"], how, k)
+
+
+#: The running example: T(a, b) and S(b, c), a key hot in T, one hot in S, one in both, a tie, unmatched and null keys, a repeated row.
+RUNNING_T = [(1, 10), (2, 10), (3, 10), (4, 10), (5, 20), (6, 30), (7, 30), (7, 30), (8, 40), (9, 77), (0, None)]
+RUNNING_S = [(10, 1), (20, 2), (20, 3), (20, 4), (20, 5), (30, 6), (30, 7), (40, 8), (88, 9), (None, 0)]
+
+
+def w6(spark: SparkSession, variant: str, how: str) -> DataFrame:
+    from ..operators.costs import CostModel
+
+    t, s = spark.createDataFrame(RUNNING_T, "a int, b int"), spark.createDataFrame(RUNNING_S, "b int, c int")
+    return skew_join(t, s, "b", how, variant, costs=CostModel(1, 1, 1), n=4, threshold=1)
+
+
+#: Bounds of the fragments of three graphs, (first key, last key), of T and of S: one with a T fragment without partner and fragments in
+#: several tasks (5 x 6), one with four groups of fragments that meet pairwise or all with one (5 x 5), one with a border of T inside S (5 x 7).
+GRAPHS = {
+    "asymmetric": ([(0, 9), (10, 19), (20, 29), (28, 45), (90, 99)], [(0, 9), (10, 19), (20, 24), (25, 31), (32, 38), (39, 50)]),
+    "groups": ([(0, 9), (20, 24), (25, 29), (40, 49), (60, 69)], [(0, 9), (20, 29), (40, 44), (45, 49), (60, 69)]),
+    "prefix": ([(0, 9), (10, 19), (20, 29), (30, 39), (40, 49)], [(0, 4), (5, 9), (10, 14), (15, 22), (23, 29), (30, 39), (40, 49)]),
+}
+
+
+def w7_manifests(name: str) -> tuple:
+    """The two manifests of a graph, as layouts without rows."""
+    frags = lambda bounds, x: [layout.Fragment(i, f"{x}{i}", 10, 100, (lo,), (hi,)) for i, (lo, hi) in enumerate(bounds)]
+    t, s = GRAPHS[name]
+    return layout.Layout(None, ("k",), ("k",), frags(t, "t")), layout.Layout(None, ("k",), ("k",), frags(s, "s"))
+
+
+def six_jobs(spark: SparkSession, sf_dir: str) -> dict:
+    """The six production jobs: an original and a skew-aware plan each. One inner, three left outer (one with its inner side hot), a full outer, a product."""
+    return {
+        "1 inner, B": {"original": lambda: w3(spark, sf_dir, "original"), "b": lambda: w3(spark, sf_dir, "b")},
+        "2 left outer, H": {"original": lambda: w8(spark, sf_dir, "original", True), "h": lambda: w8(spark, sf_dir, "h", True, 5)},
+        "3 left outer, F": {"original": lambda: w5_inner_side(spark, sf_dir, "original"), "f": lambda: w5_inner_side(spark, sf_dir, "f")},
+        "4 full outer, F": {"original": lambda: w5_full(spark, sf_dir, "original"), "f": lambda: w5_full(spark, sf_dir, "f")},
+        "5 inner product, H": {"original": lambda: w5_words(spark, sf_dir, "original"), "h": lambda: w5_words(spark, sf_dir, "h")},
+        "6 two left outer, F": {"original": lambda: w4(spark, sf_dir, "original"), "f": lambda: w4(spark, sf_dir, "f")},
+    }
+
+
+def run_jobs(spark: SparkSession, sf_dir: str, timeout: float) -> list[dict]:
+    """Speed-up of every job over its original, under a time limit; a job cut off bounds its ratio."""
+    from . import metrics
+
+    return [
+        {"job": job} | row for job, plans in six_jobs(spark, sf_dir).items()
+        for row in metrics.compare({name: metrics.run(make(), timeout) for name, make in plans.items()}) if row["plan"] != "original"
+    ]

@@ -86,10 +86,11 @@ def input_bytes(df: DataFrame) -> int | None:
 
 
 def fits_broadcast(df: DataFrame, most: int = BROADCAST_BYTES) -> bool:
-    """Is a side small enough for every task? By what it reads, else by the bytes of its rows, counted."""
-    known = input_bytes(df)
-    joins = df._jdf.queryExecution().optimizedPlan().toString()
-    if known is not None and known * UNPACKED <= most and "Join" not in joins and "Generate" not in joins:
+    """Is a side small enough for every task? By the files it reads where it only picks from them, else by the bytes of its rows, counted."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    picks = not re.search(r"Join|Generate|Expand|Union", plan) and set(re.findall(r"(\w+)\(", plan)) <= {"cast", "isnotnull", "isnull", "Some"}
+    known = input_bytes(df) if picks else None
+    if known is not None and known * UNPACKED <= most:
         return True
     total = df.agg(F.sum(F.length(F.to_json(F.struct(*(F.col(f"`{c}`") for c in df.columns)))).cast("long"))).first()[0] if df.columns else 0
     return (total or 0) <= most
@@ -104,7 +105,13 @@ def scan_partitions(df: DataFrame) -> int | None:
 
 
 def layout_keys(df: DataFrame) -> list[str]:
-    """Columns by which a plan's rows already lie hashed (a bucketed table); none where that is not known."""
-    plan = df._jdf.queryExecution().executedPlan()
-    found = re.match(r"hashpartitioning\((.*), \d+\)$", plan.outputPartitioning().toString())
-    return re.findall(r"([^\s,#]+)#\d+L?", found.group(1)) if found else []
+    """Columns by which a plan's rows already lie hashed: those of the bucketed table that it picks from; none otherwise."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    leaves = plan.collectLeaves()
+    if leaves.size() != 1 or re.search(r"Join|Aggregate|Repartition|Generate|Window|Sort|Union", plan.toString()):
+        return []
+    leaf = leaves.apply(0)
+    if leaf.getClass().getSimpleName() != "LogicalRelation" or leaf.relation().getClass().getSimpleName() != "HadoopFsRelation":
+        return []
+    spec = leaf.relation().bucketSpec()
+    return spec.get().bucketColumnNames().mkString(",").split(",") if spec.isDefined() else []

@@ -7,17 +7,21 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, functions as F
 
 from ..keys import key_pairs
+from ..operators import detect
 
 
 def enrich(stream: DataFrame, dim: DataFrame, on, hot: DataFrame, how: str = "left", salt: int = 16) -> DataFrame:
     """Stream-static join, stateless, with rows of hot keys spread over ``salt`` tasks.
 
-    ``hot`` has the stream's key columns. Only the stream side may be preserved.
+    ``hot`` has the stream's key columns; it is broadcast only if it is a list that the driver
+    may hold. Only the stream side may be preserved.
     """
     if how not in ("inner", "left"):
         raise ValueError("a stream can be enriched by an inner or a left join")
     pairs = key_pairs(on)
-    listed = F.broadcast(hot.select(*(F.col(x).alias(f"_h{i}") for i, (x, _) in enumerate(pairs))).distinct().withColumn("_hot", F.lit(True)))
+    listed, rows = detect.pinned(hot.select(*(F.col(x).alias(f"_h{i}") for i, (x, _) in enumerate(pairs))).distinct())
+    listed = listed.withColumn("_hot", F.lit(True))
+    listed = listed if rows is None else F.broadcast(listed)
     match = lambda cols: [F.col(c) == F.col(f"_h{i}") for i, c in enumerate(cols)]
     spread = stream.join(listed, match([x for x, _ in pairs]), "left").withColumn(
         "_salt", F.when(F.col("_hot"), F.pmod(F.xxhash64(*stream.columns), F.lit(salt))).otherwise(0).cast("int")
