@@ -106,6 +106,8 @@ def test_bpe_odd_characters(vocabulary):
 
     tok, codec, r = Tokenizer.from_file(vocabulary), bpe_lexicon.Codec(vocabulary, None), random.Random(1)
     samples = ["<|endoftext|>Hi <|startoftext|> it's 3ª İstanbul ΣΑΣ ﬁ ½ \x1c\x85 á éx 汉字 😀😀 don't’s", "a" * 3000 + " " + "é" * 2000, "x\x1fy\xa0z ​ ǅ ẞ"]
+    samples += ["a!\x1c!b \x85c\xa0d it's <|endoftext|", "Don't STOP\n\n now!!  (ok) x1y2", "\x1c", " ", "ÀÉ ß ½x"]
+    samples += ["".join(r.choice("ab'sS.,!1 2\n\t\x1d\xa0é") for _ in range(120)) for _ in range(150)]
     samples += ["".join(chr(r.choice([r.randrange(0x300), r.randrange(0x3000), r.randrange(32, 127)])) for _ in range(200)) for _ in range(150)]
     for t in samples:
         t = t.encode("utf8", "ignore").decode()

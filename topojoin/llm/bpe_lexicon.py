@@ -20,7 +20,6 @@ import re
 import struct
 import tempfile
 import unicodedata
-import uuid
 from bisect import bisect_left
 from collections import Counter
 
@@ -29,12 +28,12 @@ from pyspark import SparkFiles
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .common import Memo, bounded_batches, map_rows, materialise
+from .common import Memo, bounded_batches, map_rows, materialise, new_folder
 
 #: Words compiled into the automaton, by corpus frequency. A bound of the driver's memory.
 LEXICON_WORDS = 100_000
-#: Distinct words that a counting task holds before it hands its counts on.
-COUNT_FLUSH = 300_000
+#: Distinct words, with what stands beside them between blanks, that a counting task holds before it hands its counts on.
+COUNT_FLUSH = 400_000
 LONGEST_WORD = 64
 #: Below this code point NFC changes nothing and lower-casing is the same everywhere.
 PLAIN_BELOW = 0x300
@@ -66,6 +65,12 @@ class Splitter:
         plain = pattern.replace("[^\\s\\p{L}\\p{N}]", f"[^{space}{letter}{number}]").replace("\\p{L}", letter).replace("[\\p{N}]", f"[{number}]")
         self.plain = re.compile(plain)
         self.rare = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]")
+        # Blanks to Python but not to the pattern, or the other way round; and what may begin a special token.
+        self.odd = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]|[\x1c-\x1f\x85\xa0]|<\\|")
+
+    def stretches(self, text: str) -> list[str] | None:
+        """What blanks part, lower-cased: no word spans a blank. None for texts that need more care."""
+        return text.lower().split() if self.odd.search(text) is None else None
 
     def words(self, text: str) -> list[str]:
         if self.rare.search(text) is None:
@@ -224,20 +229,30 @@ def word_counts(docs: DataFrame, path: str) -> DataFrame:
     """How often each word of the tokeniser occurs in the whole corpus."""
 
     def make():
-        splitter, held = Splitter(path), Counter()
+        splitter, held, words = Splitter(path), Counter(), Counter()
 
         def run(texts):
-            nonlocal held
+            nonlocal held, words
             for t in texts:
-                for words, _ in splitter.pieces(t or ""):
-                    held.update(words)
-            if len(held) > COUNT_FLUSH:
-                yield list(held), list(held.values())
-                held = Counter()
+                parts = splitter.stretches(t or "")
+                if parts is not None:
+                    held.update(parts)
+                else:
+                    for own, _ in splitter.pieces(t):
+                        words.update(own)
+            if len(held) + len(words) > COUNT_FLUSH:
+                yield counted()
+                held, words = Counter(), Counter()
+
+        def counted():
+            for stretch, n in held.items():
+                for w in splitter.plain.findall(stretch):
+                    words[w] += n
+            return list(words), list(words.values())
 
         def rest():
-            if held:
-                yield list(held), list(held.values())
+            if held or words:
+                yield counted()
 
         return run, rest
 
@@ -280,12 +295,20 @@ def frequent_words(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> lis
 
 
 def build_lexicon(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> str:
-    """Compile the corpus's most frequent words; returns the name under which executors find the file."""
-    merger = Merger(path)
-    name = f"lexicon-{uuid.uuid4().hex}.bin"
-    local = os.path.join(tempfile.mkdtemp(), name)
-    compile_lexicon([(w, merger.ids(w)) for w in frequent_words(docs, path, most)], local)
-    docs.sparkSession.sparkContext.addFile(local)
+    """Compile the corpus's most frequent words; returns the name under which executors find the file.
+
+    The file goes to the shared folder, from which every executor fetches its copy to map.
+    """
+    merger, spark = Merger(path), docs.sparkSession
+    shared = new_folder(spark, "lexicon")
+    name = f"{shared.rsplit('/', 1)[1]}.bin"
+    with tempfile.TemporaryDirectory() as folder:  # the driver's own, for as long as the copy takes
+        local = os.path.join(folder, name)
+        compile_lexicon([(w, merger.ids(w)) for w in frequent_words(docs, path, most)], local)
+        jvm = spark.sparkContext._jvm
+        at = jvm.org.apache.hadoop.fs.Path(f"{shared}/{name}")
+        at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).copyFromLocalFile(jvm.org.apache.hadoop.fs.Path(f"file://{local}"), at)
+    spark.sparkContext.addFile(f"{shared}/{name}")
     return name
 
 
@@ -296,6 +319,7 @@ class Codec:
         self.splitter, self.merger, self.lexicon = Splitter(path), Merger(path), lexicon
         self.token = {i: t for t, i in self.merger.vocab.items()} | {i: t for t, i in self.splitter.special.items()}
         self.memo = Memo(lambda w: struct.pack(f"<{len(i := self.word_ids(w))}I", *i))
+        self.whole = Memo(lambda stretch: b"".join(map(self.memo.__getitem__, self.splitter.plain.findall(stretch))))
         self.spoken = Memo(lambda b: " ".join(map(self.token.__getitem__, struct.unpack(f"<{len(b) // 4}I", b))))
 
     def word_ids(self, word: str) -> list[int]:
@@ -303,7 +327,10 @@ class Codec:
         return self.merger.ids(word) if known is None else known
 
     def encode(self, text: str) -> list[bytes]:
-        """Ids as little-endian 32-bit integers, one string of bytes for each word."""
+        """Ids as little-endian 32-bit integers, one string of bytes for each word, or for all words between two blanks."""
+        parts = self.splitter.stretches(text)
+        if parts is not None:
+            return list(map(self.whole.__getitem__, parts))
         out: list[bytes] = []
         for words, special in self.splitter.pieces(text):
             out += map(self.memo.__getitem__, words)
