@@ -75,6 +75,25 @@ def test_suffix_dedup(name, request):
     assert got == covered(texts(df))
 
 
+@pytest.mark.parametrize("heavy", (0, 1, 5))
+def test_suffix_dedup_with_split_anchors(odd, docs, heavy, monkeypatch):
+    """Anchors of more stretches than a task takes give the same result, whether all or some are split."""
+    monkeypatch.setattr(suffix_dedup, "HEAVY", heavy)
+    for df in (odd, docs):
+        got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix_dedup.report(df).collect()}
+        assert got == covered(texts(df))
+
+
+def test_suffix_dedup_of_a_common_passage(spark, monkeypatch):
+    """A passage in all documents, between different neighbours."""
+    monkeypatch.setattr(suffix_dedup, "HEAVY", 20)
+    r = random.Random(41)
+    passage = "".join(r.choice("abcdefgh ") for _ in range(260))
+    rows = [(i, "".join(r.choice("xyz ") for _ in range(r.randrange(0, 150))) + passage + "".join(r.choice("uvw ") for _ in range(r.randrange(0, 150)))) for i in range(150)]
+    got = {x.doc_id: (x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in suffix_dedup.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == covered(rows)
+
+
 def test_suffix_dedup_keeps_columns(odd):
     out = suffix_dedup.dedup(odd)
     assert out.columns == odd.columns and out.count() == odd.count()
@@ -283,6 +302,20 @@ def test_cdc_dedup(spark):
     assert kept.columns == df.columns and {x.doc_id: x.text for x in kept.collect()}[4] is None
 
 
+def test_cdc_dedup_with_common_digests_in_shares(spark, monkeypatch):
+    """The places of common chunks dealt in shares: the same bytes go."""
+    r = random.Random(44)
+    fresh = lambda n: " ".join("".join(r.choice("etaoinshrdlu") for _ in range(r.randrange(2, 9))) for _ in range(n))
+    passage = fresh(70)
+    rows = [(i, f"{fresh(20)} {passage} {fresh(20)}" if i % 3 else fresh(60)) for i in range(300)] + [(1000 + i, rows) for i, rows in enumerate([passage] * 30)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    report = lambda: sorted((x.doc_id, x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in cdc_dedup.report(df).collect())
+    whole = report()
+    monkeypatch.setattr(cdc_dedup, "SAMPLED", 1)
+    assert cdc_dedup.common_digests(df).count() > 3
+    assert report() == whole and sum(x[2] for x in whole) > 225 * len(passage)
+
+
 def test_cdc_dedup_takes_whole_short_passages(spark):
     r = random.Random(14)
     fresh = lambda n: " ".join("".join(r.choice("etaoinshrdlu") for _ in range(r.randrange(2, 9))) for _ in range(n))

@@ -11,6 +11,7 @@ the empty string; repeated rows give repeated results; other columns are ignored
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import heapq
 import json
@@ -151,6 +152,17 @@ class Merger:
         return [s for s in sym if s]
 
 
+@functools.lru_cache(4)
+def splitter_of(path: str) -> Splitter:
+    """One for all tasks of a worker process."""
+    return Splitter(path)
+
+
+@functools.lru_cache(4)
+def merger_of(path: str) -> Merger:
+    return Merger(path)
+
+
 def compile_lexicon(entries: list[tuple[str, list[int]]], path: str) -> None:
     """Write a minimal acyclic automaton of the words, each with its ids, to one file."""
     entries = sorted(dict(entries).items())
@@ -229,7 +241,7 @@ def word_counts(docs: DataFrame, path: str) -> DataFrame:
     """How often each word of the tokeniser occurs in the whole corpus."""
 
     def make():
-        splitter, held, words = Splitter(path), Counter(), Counter()
+        splitter, held, words = splitter_of(path), Counter(), Counter()
 
         def run(texts):
             nonlocal held, words
@@ -316,7 +328,7 @@ class Codec:
     """Encoder and decoder of one task."""
 
     def __init__(self, path: str, lexicon: Lexicon | None):
-        self.splitter, self.merger, self.lexicon = Splitter(path), Merger(path), lexicon
+        self.splitter, self.merger, self.lexicon = splitter_of(path), merger_of(path), lexicon
         self.token = {i: t for t, i in self.merger.vocab.items()} | {i: t for t, i in self.splitter.special.items()}
         self.memo = Memo(lambda w: struct.pack(f"<{len(i := self.word_ids(w))}I", *i))
         self.whole = Memo(lambda stretch: b"".join(map(self.memo.__getitem__, self.splitter.plain.findall(stretch))))

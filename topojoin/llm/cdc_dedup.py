@@ -8,7 +8,9 @@ extended byte by byte against it on both sides; what touches then is one passage
 passages of at least ``MIN_PASSAGE`` bytes are taken out.
 
 The chunks are dealt by digest once and sorted, so that the first occurrence comes
-first; the texts by document once, for the bytes around it and for the cuts.
+first; the texts by document once, for the bytes around it and for the cuts. The places
+of a digest that a sample shows to be common are dealt in shares, whose firsts are then
+compared, so that they do not gather in one task.
 
 Defined results: null stays null and counts as empty; texts shorter than
 ``MIN_PASSAGE`` are never cut; rows that repeat a doc_id and its text are one document,
@@ -31,7 +33,9 @@ from .common import map_rows, materialise, named_rows
 NEAR, MAX_CHUNK, MIN_PASSAGE = 16, 256, 64
 #: Bytes that a cut depends on, and bytes beside a first occurrence that a passage is extended over at most.
 WINDOW, BESIDE = 16, MAX_CHUNK
-
+#: One document in so many is looked at for common digests; how often one is seen there to be common, how many are listed at most,
+#: and the shares that its places are dealt in. All this sets who compares what, never what is found.
+SAMPLED, OFTEN, MOST_COMMON, SHARES = 64, 16, 10_000, 16
 
 
 def gear_table(seed: int = 0x9E3779B9) -> np.ndarray:
@@ -120,11 +124,30 @@ def _halves(digests: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return d[:, 0], d[:, 1]
 
 
+def common_digests(docs: DataFrame) -> DataFrame:
+    """Digests found so often in a sample of documents that their places are shared out over several tasks."""
+    some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(29)), F.lit(SAMPLED)) == 0)
+    often = chunks(some).groupBy("d1", "d2").count().where(F.col("count") >= OFTEN)
+    return often.orderBy(F.desc("count"), "d1", "d2").limit(MOST_COMMON).select("d1", "d2")
+
+
 def repeats(docs: DataFrame) -> DataFrame:
-    """doc_id, c array<struct<place, to, there>>: repeated chunks and the document and place of their first occurrence."""
+    """doc_id, c array<struct<place, to, there>>: repeated chunks and the document and place of their first occurrence.
+
+    For common digests that is the first of the firsts of ``SHARES`` shares, dealt by document.
+    """
     place = F.struct("doc_id", "place")
-    same = Window.partitionBy("d1", "d2").orderBy("doc_id", "place").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    again = chunks(docs).withColumn("first", F.first(place).over(same)).where(place != F.col("first"))
+    common = materialise(common_digests(docs), "common").withColumn("common", F.lit(True))
+    dealt = chunks(docs).join(F.broadcast(common), ["d1", "d2"], "left")  # ``MOST_COMMON`` digests
+    share = F.when(F.col("common"), F.pmod(F.xxhash64("doc_id", F.lit(31)), F.lit(SHARES))).otherwise(F.lit(0)).cast("int")
+    before = lambda *keys: F.first(place).over(
+        Window.partitionBy(*keys).orderBy("doc_id", "place").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    )
+    first = dealt.withColumn("share", share).withColumn("first", before("d1", "d2", "share"))
+    kept = materialise(first.where((place != F.col("first")) | F.col("common")).select("doc_id", "place", "d1", "d2", "first"), "places")
+    heads = kept.where(place == F.col("first")).withColumn("whole", before("d1", "d2")).select(place.alias("head"), "whole")
+    again = kept.join(F.broadcast(heads.distinct()), F.col("first") == F.col("head"), "left")  # ``SHARES`` of each common digest
+    again = again.withColumn("first", F.coalesce("whole", "first")).where(place != F.col("first"))
     one = F.struct("place", F.col("first.doc_id").alias("to"), F.col("first.place").alias("there"))
     runs = again.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.array_sort(F.collect_set(one)).alias("c"))
     return materialise(runs, "repeats")

@@ -11,7 +11,8 @@ strings around one anchor are a problem of their own:
 2. the different stretches of one anchor are dealt by anchor, and each task sorts
    their suffixes: triples at two of three positions are named in order, the string
    of names is sorted by recursion, the remaining suffixes follow from those and are
-   merged, and adjacent suffixes are compared over their first ``LENGTH`` bytes;
+   merged, and adjacent suffixes are compared over their first ``LENGTH`` bytes; an
+   anchor with too many different stretches for a task is split string by string;
 3. what is covered is merged document by document.
 
 Defined results: null counts as empty; texts shorter than ``LENGTH`` bytes lose
@@ -36,6 +37,8 @@ from .common import bounded_batches, map_rows, materialise, named_rows, partitio
 LENGTH, GRAM = 100, 40
 #: Bytes of text that a task scans at once (positions take 20 bits), records that it holds, bytes that one sort takes.
 PIECE, FLUSH, SORT = 1 << 19, 200_000, 1 << 20
+#: Different stretches of one anchor that one task sorts; anchors with more are split string by string.
+HEAVY = 1000
 #: Bytes of text whose records one task gathers, nearly, and bytes of text for a byte of a compressed file.
 TASK_BYTES, COMPRESSED = 1 << 28, 4
 
@@ -316,6 +319,7 @@ def repeated_windows(texts: list[bytes], docs: np.ndarray, starts: np.ndarray):
 
 
 STRETCH = StructType([StructField("anchor", LongType()), StructField("doc", LongType()), StructField("start", LongType()), StructField("raw", BinaryType())])
+STRING = StructType([StructField("doc", LongType()), StructField("start", LongType()), StructField("string", BinaryType())])
 SPAN = StructType([StructField("doc", LongType()), StructField("start", LongType()), StructField("end", LongType())])
 
 
@@ -362,6 +366,39 @@ def sorted_repeats(docs: DataFrame, open_rows: DataFrame, parts: int) -> DataFra
     return stretches.repartition(parts, "anchor").sortWithinPartitions("anchor").mapInArrow(run, SPAN)
 
 
+def split_repeats(docs: DataFrame, open_rows: DataFrame) -> DataFrame:
+    """The same for anchors with so many different stretches that no task should have them all: string by string.
+
+    Strings are dealt by their bytes and combined before they move; every place but the
+    first of each string is covered. A place is found again by itself, not by its string,
+    so that a string of very many documents is never gathered either.
+    """
+    lists = open_rows.groupBy("doc").agg(F.collect_list(F.struct("start", "end")).alias("todo"))
+    texts = docs.join(lists, F.col("doc_id") == F.col("doc")).select("doc", "text", "todo")
+
+    def cut():
+        def run(ids, texts, todo):
+            doc, at, strings = [], [], []
+            for i, t, rows in zip(ids, texts, todo):
+                raw = (t or "").encode("utf-8")
+                for x in rows:
+                    own = range(x["start"], x["end"] - LENGTH + 1)
+                    doc += [i] * len(own)
+                    at += own
+                    strings += [raw[k : k + LENGTH] for k in own]
+                if len(doc) > 50_000:
+                    yield doc, at, strings
+                    doc, at, strings = [], [], []
+            yield doc, at, strings
+
+        return run
+
+    strings = map_rows(texts, ["doc", "text", "todo"], cut, STRING, 64)
+    first = strings.groupBy("string").agg(F.min(F.struct("doc", "start")).alias("at")).select("at.doc", "at.start")
+    places = open_rows.select("doc", F.explode(F.sequence(F.col("start"), F.col("end") - LENGTH)).alias("start")).distinct()
+    return places.join(first, ["doc", "start"], "left_anti").select("doc", "start", (F.col("start") + LENGTH).alias("end"))
+
+
 def partitions_for(docs: DataFrame) -> int:
     """Enough partitions that a task holds the records of a bounded share of the text, by the size of the files read."""
     leaves = docs._jdf.queryExecution().optimizedPlan().collectLeaves()
@@ -377,8 +414,12 @@ def covered(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     own = own.dropDuplicates(["doc_id"]) if repeated else own
     parts = partitions_for(docs)
     found = materialise(gathered(scanned(own, parts), parts).drop("p", "rows"), "stretches")
-    whole = found.where("anchor is null").select("doc", "start", "end")
-    return named, whole.unionByName(sorted_repeats(own, found.where("anchor is not null"), parts))
+    whole, open_rows = found.where("anchor is null").select("doc", "start", "end"), found.where("anchor is not null")
+    heavy = materialise(open_rows.groupBy("anchor").count().where(F.col("count") > HEAVY).select("anchor"), "heavy")
+    if not heavy.isEmpty():
+        whole = whole.unionByName(split_repeats(own, open_rows.join(heavy, "anchor", "left_semi")))
+        open_rows = open_rows.join(heavy, "anchor", "left_anti")
+    return named, whole.unionByName(sorted_repeats(own, open_rows, parts))
 
 
 def merged(spans: list) -> list[list[int]]:
