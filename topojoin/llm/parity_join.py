@@ -291,13 +291,16 @@ class JaccardJoin:
     """One run: keeps what the rounds of tests share."""
 
     def __init__(self, docs: DataFrame, words: int, similar: int):
-        self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest_of("text"), "text")
+        self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
         self.words, self.similar = words, similar
         self.nodes = materialise(nodes(docs, words), "nodes")
         cols = [f"s{i}" for i in range(SKETCH_WORDS)]
         self.sets = self.nodes.where("n > 0").groupBy("sid").agg(
-            F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "digest")).alias("_at"), F.min("doc_id").alias("doc"), F.min("n").alias("n"), *(F.min(c).alias(c) for c in cols)
+            F.min("doc_id").alias("doc"), F.min("n").alias("n"), *(F.min(c).alias(c) for c in cols)
         )
+        bare = self.nodes.where("n > 0").groupBy("sid").agg(F.min("doc_id").alias("doc"), F.min("digest").alias("digest")).where("doc IS NULL")
+        lone = not self.nodes.where("doc_id IS NULL AND n > 0").isEmpty()
+        self.bare = materialise(bare.select("sid", "digest"), "bare") if lone else None  # sets that only rows without an id have
         self.wides = materialise(self.nodes.where("wide is not null").groupBy("sid").agg(F.min("wide").alias("wide")), "wides")
         keys = self.nodes.agg(F.sum("n")).first()[0] or 0  # a set has fewer keys than shingles
         parts = max(partitions(docs.sparkSession), -(-keys // TASK_KEYS))
@@ -367,9 +370,11 @@ class JaccardJoin:
 
         The names are written first, so that the planner knows their size and moves no texts for a short list.
         """
-        ids = self.hold(need.join(self.sets.select("sid", "_at"), "sid").select("_at.doc_id", "_at.digest", "sid"))
-        same = (self.docs["digest"] == ids["digest"]) & self.docs["doc_id"].eqNullSafe(ids["doc_id"])
-        texts = self.docs.join(ids, same).select("sid", "text")
+        ids = self.hold(need.join(self.sets.select("sid", "doc"), "sid").where("doc IS NOT NULL").select(F.col("doc").alias("doc_id"), "sid"))
+        texts = self.docs.join(ids, "doc_id").select("sid", "text")
+        if self.bare is not None:
+            bare = self.hold(need.join(self.bare, "sid"))
+            texts = texts.unionByName(self.docs.where("doc_id IS NULL").withColumn("digest", digest_of("text")).join(bare, "digest").select("sid", "text"))
         words = self.words
 
         def shingle():
@@ -377,7 +382,7 @@ class JaccardJoin:
 
             def run(sids, texts):
                 sets = [shingler(t) for t in texts]
-                ok = [i for i, s in enumerate(sets) if set_id(s) == sids[i]]  # for texts of one id whose digests agree
+                ok = [i for i, s in enumerate(sets) if set_id(s) == sids[i]]  # a doc_id can have several texts
                 yield [sids[i] for i in ok], [sets[i].tobytes() for i in ok]
 
             return run
@@ -412,7 +417,7 @@ class JaccardJoin:
         around = self.hold(map_rows(self.groups.join(hubs, "hub"), ["hub", "members"], spread, pair).distinct())
         lost = around.select(F.col("hub").alias("hub"), F.col("sid").alias("sid")).join(open_edges.select(F.col("a").alias("sid"), F.col("b").alias("hub")), ["hub", "sid"], "left_semi")
         named = labels.select(F.col("node").alias("sid"), "component")
-        looks = self.sets.drop("doc", "_at").join(self.wides, "sid", "left").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
+        looks = self.sets.drop("doc").join(self.wides, "sid", "left").join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
         near = self.hold(self.cells(lost, around, looks, self.near_cell(), SKETCH_CELL, "hub long, side string, sid long").distinct())
         lost, around = (near.where(F.col("side") == x).select(F.col("hub").alias("hub"), F.col("sid").alias("sid")) for x in "AB")
         bags = self.whole_sets(near.select("sid").distinct()).join(named, "sid", "left").withColumn("component", F.coalesce("component", "sid"))
