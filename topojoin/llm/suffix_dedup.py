@@ -336,9 +336,9 @@ def sorted_repeats(docs: DataFrame, open_rows: DataFrame, parts: int) -> DataFra
                 for x in rows:
                     for o, v in zip(out, (x["anchor"], i, x["start"], raw[x["start"] : x["end"]])):
                         o.append(v)
-                if len(out[0]) > 50_000:
-                    yield out
-                    out = [[], [], [], []]
+                    if len(out[0]) > 10_000:
+                        yield out
+                        out = [[], [], [], []]
             yield out
 
         return run
@@ -386,9 +386,9 @@ def split_repeats(docs: DataFrame, open_rows: DataFrame) -> DataFrame:
                     doc += [i] * len(own)
                     at += own
                     strings += [raw[k : k + LENGTH] for k in own]
-                if len(doc) > 50_000:
-                    yield doc, at, strings
-                    doc, at, strings = [], [], []
+                    if len(doc) > 10_000:  # a long document can have very many
+                        yield doc, at, strings
+                        doc, at, strings = [], [], []
             yield doc, at, strings
 
         return run
