@@ -368,10 +368,10 @@ class JaccardJoin:
     def whole_sets(self, need: DataFrame) -> DataFrame:
         """sid, bag: the set of each named node, written once. Repeated rows can give a node twice, which links bear.
 
-        The names are written first, so that the planner knows their size and moves no texts for a short list.
+        The texts move to the names by one shuffle, at any size: the list of names grows with the corpus.
         """
         ids = self.hold(need.join(self.sets.select("sid", "doc"), "sid").where("doc IS NOT NULL").select(F.col("doc").alias("doc_id"), "sid"))
-        texts = self.docs.join(ids, "doc_id").select("sid", "text")
+        texts = self.docs.join(ids.hint("shuffle_hash"), "doc_id").select("sid", "text")
         if self.bare is not None:
             bare = self.hold(need.join(self.bare, "sid"))
             texts = texts.unionByName(self.docs.where("doc_id IS NULL").withColumn("digest", digest_of("text")).join(bare, "digest").select("sid", "text"))
