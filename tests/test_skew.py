@@ -157,7 +157,7 @@ def test_plans(spark, pair):
     try:
         f = metrics.operators(skew_join(t, s, "b", "inner", "f", costs=ONE, n=6, threshold=3))
         assert f["SortMergeJoin"] == 1 and f["Exchange"] == 2
-        b = metrics.operators(skew_join(t, s, "b", "inner", "b", costs=ONE, n=6, threshold=3))
+        b = metrics.operators(skew_join(t, s, "b", "inner", "b", costs=ONE, n=6, threshold=3, spread="never"))
         assert b["SortMergeJoin"] == 1 and b["Exchange"] == 2 and b["BroadcastHashJoin"] >= 2 and "Generate" not in b
         h = metrics.operators(skew_join(t, s, "b", "inner", "h", costs=ONE, n=6, threshold=3))
         assert h["SortMergeJoin"] == 2 and h["Exchange"] == 4
