@@ -229,10 +229,20 @@ def six_jobs(spark: SparkSession, sf_dir: str) -> dict:
 
 
 def run_jobs(spark: SparkSession, sf_dir: str, timeout: float) -> list[dict]:
-    """Speed-up of every job over its original, under a time limit; a job cut off bounds its ratio."""
+    """Speed-up of every job over its original, detection included, under a time limit; a job cut off bounds its ratio."""
+    import time
+
     from . import metrics
 
+    def ran(make) -> metrics.Run:
+        began = time.perf_counter()
+        plan = make()  # finds the hot keys
+        spent = time.perf_counter() - began
+        run = metrics.run(plan, timeout)
+        run.latency_s += spent
+        return run
+
     return [
         {"job": job} | row for job, plans in six_jobs(spark, sf_dir).items()
-        for row in metrics.compare({name: metrics.run(make(), timeout) for name, make in plans.items()}) if row["plan"] != "original"
+        for row in metrics.compare({name: ran(make) for name, make in plans.items()}) if row["plan"] != "original"
     ]
