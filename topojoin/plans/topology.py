@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, functions as F
 
-from ..keys import Sides, hashable, join_keys, key_pairs, kind_of
-from ..session import BROADCAST_BYTES, fits_broadcast, partitions
+from ..keys import Sides, hashable, join_keys, key_pairs, kind_of, present
+from ..session import BROADCAST_BYTES, copy_bytes, materialise, partitions, row_bytes, scratch, surely_fits
 
 #: Join types that a graph may compute without removing duplicates afterwards.
 _ALL = {"inner", "left", "left_semi", "left_anti", "right", "right_semi", "right_anti", "full"}
@@ -77,14 +78,69 @@ def options(t, s, on, how: str = "inner") -> list[TopologyOption]:
 
 
 class TooLarge(ValueError):
-    """A side that should be broadcast is over the bound."""
+    """One row of a side that should be broadcast is over the bound."""
+
+
+def _joined(l: DataFrame, r: DataFrame, keys: list[str], how: str) -> DataFrame:  # noqa: E741
+    """Two sides under their internal names; the keys stay with their own columns."""
+    if not keys:
+        return l.crossJoin(r)
+    j = l.join(r, [l[c] == r[c] for c in keys], how)
+    if how.startswith("left_"):
+        return j
+    return j.select(*(l[c] for c in l.columns if c not in keys), *(r[c] for c in r.columns if c not in keys))
+
+
+def copies(weights: dict[int, int], parts: int, most: int) -> list[tuple[int, int]]:
+    """(part, blocks) of a side cut by keys: a part that its keys make larger than a copy goes in blocks of rows."""
+    return [(p, max(1, math.ceil(weights.get(p, 0) / most))) for p in range(parts)]
+
+
+def in_copies(s: Sides, side: str, how: str, total: int, most: int) -> DataFrame:
+    """The join with one side broadcast in copies of about ``most`` bytes, one after the other.
+
+    Copies go by the hash of the keys, so that a row of the other side meets the copy of its part alone. That
+    side does not move: its rows are written where they lie, in order of their parts, and every round reads
+    its own stretch. Rows that share a key are dealt to blocks where they exceed a copy; preserved rows
+    without a partner then come from a round of their own against the keys.
+    """
+    spark, keys, left = s.left.sparkSession, s.keys, side == "left"
+    copied, kept = (s.left, s.right) if left else (s.right, s.left)
+    shape = _joined(s.left, s.right, keys, how).schema
+    copied, semi = present(copied, keys), how.startswith("left_")
+    if semi:
+        copied = copied.select(*keys).distinct()
+        total = copied.agg(F.sum(row_bytes(copied))).first()[0] or 0
+    parts = max(1, math.ceil(1.25 * total / most)) if keys else 1  # keys spread unevenly: parts are a fifth smaller than a copy
+    part = F.pmod(F.xxhash64(*keys), F.lit(parts)).cast("int") if keys else F.lit(0)
+    cut = lambda df, label: materialise(df.withColumn("_part", part).sortWithinPartitions("_part"), label)
+    copied, kept = cut(copied.withColumn("_row", F.monotonically_increasing_id()), "copied"), cut(kept, "kept")
+    weights = {r[0]: r[1] for r in copied.groupBy("_part").agg(F.sum(row_bytes(copied.drop("_part", "_row")))).collect()}
+    path = scratch(spark, "copies")
+
+    add = lambda df: df.select(shape.names).write.mode("append").parquet(path)
+    meet = lambda copy, rest, how: add(_joined(*((copy, rest) if left else (rest, copy)), keys, how))
+
+    for p, blocks in copies(weights, parts, most):
+        mine, theirs = (df.where(F.col("_part") == p).drop("_part") for df in (copied, kept))
+        if blocks == 1 or semi:
+            meet(F.broadcast(mine.drop("_row")), theirs, how)
+            continue
+        for i in range(blocks):
+            meet(F.broadcast(mine.where(F.col("_row") % blocks == i).drop("_row")), theirs, "inner")
+        if how != "inner":
+            known = mine.select(*keys).distinct()
+            alone = theirs.join(F.broadcast(known), [theirs[c] == known[c] for c in keys], "left_anti")
+            add(alone.withColumns({f.name: F.lit(None).cast(f.dataType) for f in shape if f.name not in theirs.columns}))
+    return spark.read.schema(shape).parquet(path)
 
 
 def execute(kind: str, left: DataFrame, right: DataFrame, on=None, how: str = "inner", k: float = 1, n: int | None = None, most: int = BROADCAST_BYTES) -> DataFrame:
     """The join under a topology, over plain DataFrames.
 
-    A side is broadcast only if it fits ``most`` bytes. ``k`` merges or splits the partitions
-    of a symmetric join, and merges S to k groups in a full cross. A cross join takes no key;
+    A side is broadcast in one copy if it fits ``most`` bytes and the memory there is (``session.copy_bytes``), else
+    in several, one after the other (``in_copies``); one row over ``most`` is refused. ``k`` merges or splits the
+    partitions of a symmetric join, and merges S to k groups in a full cross. A cross join takes no key;
     a natural one takes the columns that both sides have.
     """
     n = n or partitions(left.sparkSession)
@@ -93,26 +149,28 @@ def execute(kind: str, left: DataFrame, right: DataFrame, on=None, how: str = "i
     how = kind_of(how)
     if not is_legal(kind, how):
         raise ValueError(f"{kind} cannot compute a {how} join without repeated rows")
-    small = {"broadcast_left": left, "broadcast_right": right}.get(kind)
-    if small is not None and not fits_broadcast(small, most):
-        raise TooLarge(f"{kind}: the side to copy is over {most} bytes; use the symmetric topology or a skew join")
+    if how.startswith("right_"):
+        mirror = {"broadcast_left": "broadcast_right", "broadcast_right": "broadcast_left"}.get(kind, kind)
+        return execute(mirror, right, left, [(y, x) for x, y in key_pairs(on)], how.replace("right", "left"), k, n, most)
+    side = {"broadcast_left": "left", "broadcast_right": "right"}.get(kind)
+    if side:
+        small, fits = left if side == "left" else right, copy_bytes(left.sparkSession, most)
+        if not surely_fits(small, fits):
+            named = Sides(*(df.toDF(*(f"{x}{i}" for i in range(len(df.columns)))) for x, df in (("l", left), ("r", right))), [], left.columns, right.columns) if how == "cross" else Sides.of(left, right, on)
+            rows = getattr(named, side)
+            total, widest = rows.agg(F.sum(row_bytes(rows)), F.max(row_bytes(rows))).first()
+            if (widest or 0) > most:
+                raise TooLarge(f"{kind}: a row of the side to copy is over {most} bytes; use the symmetric topology or a skew join")
+            if (total or 0) > fits:
+                how = "inner" if how == "cross" else how
+                return named.output(in_copies(named, side, how, total, fits), how)
     if how == "cross":
         if kind == "serial":
             return left.coalesce(1).crossJoin(right.coalesce(1))
         sides = {"broadcast_left": (F.broadcast(left), right), "broadcast_right": (left, F.broadcast(right)), "full_cross": (left, right.hint("shuffle_replicate_nl"))}
         return sides[kind][0].crossJoin(sides[kind][1])
-    if how.startswith("right_"):
-        mirror = {"broadcast_left": "broadcast_right", "broadcast_right": "broadcast_left"}.get(kind, kind)
-        return execute(mirror, right, left, [(y, x) for x, y in key_pairs(on)], how.replace("right", "left"), k, n, most)
     s = Sides.of(left, right, on)
-    cond = lambda l, r, keys: [l[c] == r[c] for c in keys]
-
-    def joined(l, r, keys):
-        j = l.join(r, cond(l, r, keys), how)
-        if how.startswith("left_"):
-            return j
-        return j.select(*(l[c] for c in l.columns if c not in keys), *(r[c] for c in r.columns if c not in keys))
-
+    joined = lambda l, r, keys: _joined(l, r, keys, how)
     if kind == "serial":
         return s.output(joined(s.left.coalesce(1), s.right.coalesce(1).hint("merge"), s.keys), how)
     if kind == "broadcast_right":

@@ -6,7 +6,8 @@ import atexit
 import re
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
+from pyspark.sql.types import BinaryType, BooleanType, DateType, NumericType, StringType, TimestampNTZType, TimestampType
 
 #: Settings of the three kinds of run; all can be changed while a session runs.
 PROFILES = {
@@ -85,17 +86,42 @@ def input_bytes(df: DataFrame) -> int | None:
     return sum(sizes) if all(x < 1 << 55 for x in sizes) else None
 
 
-def fits_broadcast(df: DataFrame, most: int = BROADCAST_BYTES) -> bool:
-    """Is a side small enough for every task? By the files it reads where it only picks from them, else by the bytes of its rows, counted."""
+def surely_fits(df: DataFrame, most: int = BROADCAST_BYTES) -> bool:
+    """Is a side that only picks from its files small by their size?"""
     plan = df._jdf.queryExecution().optimizedPlan().toString()
     picks = not re.search(r"Join|Generate|Expand|Union", plan) and set(re.findall(r"(\w+)\(", plan)) <= {"cast", "isnotnull", "isnull", "Some"}
     known = input_bytes(df) if picks else None
-    if known is not None and known * UNPACKED <= most:
+    return known is not None and known * UNPACKED <= most
+
+
+def fits_broadcast(df: DataFrame, most: int = BROADCAST_BYTES) -> bool:
+    """Is a side small enough for every task? By the files it reads where it only picks from them, else by the bytes of its rows, counted."""
+    if surely_fits(df, most):
         return True
     total = df.agg(F.sum(F.length(F.to_json(F.struct(*(F.col(f"`{c}`") for c in df.columns)))).cast("long"))).first()[0] if df.columns else 0
     return (total or 0) <= most
 
 
+def copy_bytes(spark: SparkSession, most: int = BROADCAST_BYTES) -> int:
+    """Most bytes of one copy: ``most``, and no more than a sixth of the memory of the driver, which builds it, or of an executor, which holds it."""
+    sc = spark.sparkContext
+    heaps = [int(sc._jvm.java.lang.Runtime.getRuntime().maxMemory())]
+    if not sc._jsc.sc().isLocal():
+        heaps.append(int(sc._jsc.sc().executorMemory()) << 20)
+    return min(most, min(heaps) // 6)
+
+
+def row_bytes(df: DataFrame) -> Column:
+    """Bytes of a row in a hash table: 64 around it, a word for every column, and what lies outside the words."""
+    flat = (NumericType, BooleanType, DateType, TimestampType, TimestampNTZType)
+    size = F.lit(64 + 8 * len(df.columns)).cast("long")
+    for f in df.schema:
+        c = F.col(f"`{f.name}`")
+        if not isinstance(f.dataType, flat):
+            size = size + F.coalesce(F.octet_length(c) if isinstance(f.dataType, (StringType, BinaryType)) else F.octet_length(F.to_json(F.struct(c))), F.lit(0))
+    return size
+
+
 def scan_partitions(df: DataFrame) -> int | None:
     """Partitions of a plan without a shuffle (the splits of its files); None where it has one."""
     execution = df._jdf.queryExecution()
