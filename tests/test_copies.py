@@ -49,3 +49,29 @@ def test_a_row_over_the_bound_is_refused(sides):
     wide = sides[1].withColumn("w", F.repeat(F.lit("x"), MOST))
     with pytest.raises(topology.TooLarge):
         topology.execute("broadcast_left", wide, sides[0], "k", most=MOST)
+
+
+@pytest.mark.parametrize("how", ["inner", "left", "left_semi", "left_anti"])
+def test_right_side_in_copies(sides, how):
+    """A preserved row meets its part only: with a partner it is never also filled with nulls, without one it comes once."""
+    many, few = sides
+    for l, r in ((many, few), (few, many)):  # noqa: E741
+        same(topology.execute("broadcast_right", l, r, "k", how, most=MOST), l.join(r, "k", how))
+
+
+@pytest.mark.parametrize("kind", ["broadcast_left", "broadcast_right"])
+def test_cross_join_in_copies(sides, kind):
+    many, few = sides
+    same(topology.execute(kind, many, few, how="cross", most=MOST), many.crossJoin(few))
+
+
+def test_keys_that_are_all_null(spark, sides):
+    none = spark.range(200).select(F.lit(None).cast("long").alias("k"), "id")
+    for how in ("left", "left_semi", "left_anti"):
+        same(topology.execute("broadcast_right", sides[1], none, "k", how, most=MOST), sides[1].join(none, "k", how))
+
+
+def test_bcast_right_in_copies(spark, sf, duck, monkeypatch):
+    monkeypatch.setattr(topology, "copy_bytes", lambda *_: 60_000)
+    got, want = catalog.QUERIES["bcast_right"](spark, sf), duck.sql(catalog.ORACLE["bcast_right"])
+    assert bag(got.collect(), got.columns) == bag(want.fetchall(), want.columns)
