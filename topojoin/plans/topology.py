@@ -91,6 +91,10 @@ def _joined(l: DataFrame, r: DataFrame, keys: list[str], how: str) -> DataFrame:
     return j.select(*(l[c] for c in l.columns if c not in keys), *(r[c] for c in r.columns if c not in keys))
 
 
+#: Small row groups: a round skips those of other parts, and a writer holds little beside a sort or a hash table.
+GROUPS = {"parquet.block.size": 8 << 20}
+
+
 def copies(weights: dict[int, int], parts: int, most: int) -> list[tuple[int, int]]:
     """(part, blocks) of a side cut by keys: a part that its keys make larger than a copy goes in blocks of rows."""
     return [(p, max(1, math.ceil(weights.get(p, 0) / most))) for p in range(parts)]
@@ -111,14 +115,16 @@ def in_copies(s: Sides, side: str, how: str, total: int, most: int) -> DataFrame
     if semi:
         copied = copied.select(*keys).distinct()
         total = copied.agg(F.sum(row_bytes(copied))).first()[0] or 0
-    parts = max(1, math.ceil(1.25 * total / most)) if keys else 1  # keys spread unevenly: parts are a fifth smaller than a copy
+    parts = max(1, math.ceil(1.1 * total / most)) if keys else 1  # keys spread a little unevenly: parts are a tenth smaller than a copy
     part = F.pmod(F.xxhash64(*keys), F.lit(parts)).cast("int") if keys else F.lit(0)
-    cut = lambda df, label: materialise(df.withColumn("_part", part).sortWithinPartitions("_part"), label)
-    copied, kept = cut(copied.withColumn("_row", F.monotonically_increasing_id()), "copied"), cut(kept, "kept")
+    cut = lambda df: df.withColumn("_part", part).sortWithinPartitions("_part")
+    # Numbered in the order of their parts, the rows of a part make even blocks whatever order the input has.
+    copied = materialise(cut(copied).withColumn("_row", F.monotonically_increasing_id()), "copied", **GROUPS)
+    kept = materialise(cut(kept), "kept", **GROUPS)
     weights = {r[0]: r[1] for r in copied.groupBy("_part").agg(F.sum(row_bytes(copied.drop("_part", "_row")))).collect()}
     path = scratch(spark, "copies")
 
-    add = lambda df: df.select(shape.names).write.mode("append").parquet(path)
+    add = lambda df: df.select(shape.names).write.mode("append").options(**GROUPS).parquet(path)
     meet = lambda copy, rest, how: add(_joined(*((copy, rest) if left else (rest, copy)), keys, how))
 
     for p, blocks in copies(weights, parts, most):
