@@ -157,6 +157,14 @@ def test_ids_round_trip(odd, vocabulary):
     assert back[3] == "" and back[10] == "one</w> two</w> three</w>"
 
 
+def test_bpe_capitals_with_small_letters_far_off(vocabulary):
+    from tokenizers import Tokenizer
+
+    tok, codec = Tokenizer.from_file(vocabulary), bpe_lexicon.Codec(vocabulary, None)
+    for t in [f"ab{chr(c)}cd. {chr(c)}! {chr(c)}{chr(c)}1" for c in range(0x300)] + ["ȺȾab ȺȾ!"]:
+        assert np.frombuffer(b"".join(codec.encode(t)), "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids
+
+
 # -- similarity join --------------------------------------------------------------------
 
 def brute_components(rows, words, similar):

@@ -65,9 +65,11 @@ class Splitter:
         space = "\t-\r \x85\xa0"
         plain = pattern.replace("[^\\s\\p{L}\\p{N}]", f"[^{space}{letter}{number}]").replace("\\p{L}", letter).replace("[\\p{N}]", f"[{number}]")
         self.plain = re.compile(plain)
-        self.rare = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]")
+        # Capitals whose small letters lie beyond what the plain pattern knows as letters.
+        beyond = "".join(c for c in low if any(x >= chr(PLAIN_BELOW) and unicodedata.category(x)[0] in "LN" for x in c.lower()))
+        self.rare = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]|[{beyond}]")
         # Blanks to Python but not to the pattern, or the other way round; and what may begin a special token.
-        self.odd = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]|[\x1c-\x1f\x85\xa0]|<\\|")
+        self.odd = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]|[\x1c-\x1f\x85\xa0{beyond}]|<\\|")
 
     def stretches(self, text: str) -> list[str] | None:
         """What blanks part, lower-cased: no word spans a blank. None for texts that need more care."""
