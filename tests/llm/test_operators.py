@@ -157,6 +157,13 @@ def test_ids_round_trip(odd, vocabulary):
     assert back[3] == "" and back[10] == "one</w> two</w> three</w>"
 
 
+def odd_samples():
+    r = random.Random(3)
+    out = ["<|endoftext|>Hi <|startoftext|> it's", "İstanbul ÉCLAIR Àéx ÀÉ", None, "", " ", "x\x1fy\xa0z", "汉字 ab", "ab<|c", "a\x00b \x0bC", "DON'T don't ½x"]
+    out += ["".join(r.choice("ab'sS.,!1 2\n\t\x1d\xa0éÉİ") for _ in range(120)) for _ in range(50)]
+    return out + ["".join(chr(r.randrange(0x300)) for _ in range(100)) for _ in range(50)] + ["".join(r.choice("aB'É1 \t\r") for _ in range(90)) for _ in range(50)]
+
+
 def test_bpe_capitals_with_small_letters_far_off(vocabulary):
     from tokenizers import Tokenizer
 
@@ -165,6 +172,78 @@ def test_bpe_capitals_with_small_letters_far_off(vocabulary):
         assert np.frombuffer(b"".join(codec.encode(t)), "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids
 
 
+@pytest.mark.parametrize("kind", ("string", "large_string"))
+def test_bpe_of_columns(vocabulary, kind):
+    """Plain and odd texts in one column, read from its middle, whatever the width of its offsets."""
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    tok, codec, samples = Tokenizer.from_file(vocabulary), bpe_lexicon.Codec(vocabulary, None), odd_samples()
+    whole = pa.array(samples, getattr(pa, kind)())
+    for at, n in ((0, len(samples)), (3, 1), (5, 40), (2, 3), (len(samples), 0)):
+        ids = codec.encode_all(whole.slice(at, n))
+        said = codec.decode_all(ids)
+        assert len(ids) == len(said) == n
+        for t, i, d in zip(samples[at : at + n], ids, said):
+            want = tok.encode(t or "", add_special_tokens=False).ids
+            assert np.frombuffer(i, "<u4").tolist() == want
+            assert bytes(d).decode() == tok.decode(want, skip_special_tokens=False)
+
+
+def test_bpe_looks_up_a_stretch_once_a_batch(vocabulary, monkeypatch):
+    """Work in Python follows the different stretches of a batch, not its places; the tasks of a worker share what they met."""
+    import pyarrow as pa
+
+    codec, asked = bpe_lexicon.Codec(vocabulary, None), []
+    whole = codec.whole
+    monkeypatch.setattr(codec, "whole", type("Asked", (), {"__getitem__": lambda _, s: (asked.append(s), whole[s])[1]})())
+    texts = pa.array(["the cat, The dog " * 500, "a dog the cat, " * 500])
+    assert [len(x) // 4 for x in codec.encode_all(texts)] == [2500, 2500]
+    assert sorted(asked) == ["", "a", "cat,", "dog", "the"]  # a blank at the end leaves an empty stretch
+
+
+def test_bpe_codec_serves_all_tasks_of_a_worker(tmp_path, vocabulary):
+    path = str(tmp_path / "words.bin")
+    bpe_lexicon.compile_lexicon([("ab", bpe_lexicon.Merger(vocabulary).ids("ab"))], path)
+    assert bpe_lexicon.codec_of(vocabulary, path) is bpe_lexicon.codec_of(vocabulary, path)
+
+
+def test_bpe_memos_are_bounded_in_bytes(vocabulary, monkeypatch):
+    """They live as long as the worker, so long words must not pile up."""
+    import pyarrow as pa
+
+    monkeypatch.setattr(bpe_lexicon, "MEMO_BYTES", 5_000)
+    codec, r = bpe_lexicon.Codec(vocabulary, None), random.Random(5)
+    for _ in range(20):
+        texts = [" ".join("".join(r.choice("abé") for _ in range(400)) for _ in range(5))]
+        ids = codec.encode_all(pa.array(texts))
+        assert bytes(ids[0]) == b"".join(bpe_lexicon.Codec(vocabulary, None).encode(texts[0]))
+        for memo in (codec.memo, codec.whole):
+            assert memo and sum(len(k) + len(v) for k, v in memo.items()) == memo.size <= 5_000
+
+
+def test_bpe_stretches_are_the_same_to_arrow_and_python(vocabulary):
+    """Both engines find the same texts odd, and what Arrow cuts lower-cases to what Python cuts."""
+    import pyarrow as pa
+
+    splitter = bpe_lexicon.splitter_of(vocabulary)
+    texts = [f"a{chr(c)}B" for c in range(0x11000) if not 0xD800 <= c < 0xE000]
+    odd, parts = splitter.stretches(pa.array(texts))
+    assert odd.to_pylist() == [re.search(splitter.odd, t) is not None for t in texts]
+    assert all(o or [x.lower() for x in p] == t.lower().split() for t, o, p in zip(texts, odd.to_pylist(), parts.to_pylist()))
+
+
+@pytest.mark.parametrize("flush", (1, 1 << 40))
+def test_word_counts(spark, vocabulary, flush, monkeypatch):
+    from collections import Counter
+
+    monkeypatch.setattr(bpe_lexicon, "COUNT_FLUSH", flush)
+    samples = odd_samples()
+    want = Counter(w for t in samples for own, _ in bpe_lexicon.splitter_of(vocabulary).pieces(t or "") for w in own)
+    df = spark.createDataFrame([(t,) for t in samples], "text string")
+    assert {r.word: r.n for r in bpe_lexicon.word_counts(df, vocabulary).collect()} == want
+
+
 # -- similarity join --------------------------------------------------------------------
 
 def brute_components(rows, words, similar):

@@ -3,7 +3,9 @@
 Words that are frequent in the corpus are compiled into an acyclic automaton with
 shared suffixes; the number of a word (the count of words before it, summed along
 its path) points to its ids. Executors memory-map the compiled file. Words outside
-the lexicon are merged exactly, so the lexicon's bound changes speed alone.
+the lexicon are merged exactly, so the lexicon's bound changes speed alone. Texts are
+cut, and their ids and tokens put together, a column at a time: Python sees each
+different stretch between blanks once a batch.
 
 Defined results: null counts as the empty text, which has no ids and decodes to
 the empty string; repeated rows give repeated results; other columns are ignored.
@@ -25,8 +27,11 @@ from bisect import bisect_left
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import SparkFiles
 from pyspark.sql import DataFrame, functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from .common import Memo, bounded_batches, map_rows, materialise, new_folder
@@ -36,6 +41,8 @@ LEXICON_WORDS = 100_000
 #: Distinct words, with what stands beside them between blanks, that a counting task holds before it hands its counts on.
 COUNT_FLUSH = 400_000
 LONGEST_WORD = 64
+#: Letters and bytes of ids that a memo of a worker holds at most, however long the words are.
+MEMO_BYTES = 32 << 20
 #: Below this code point NFC changes nothing and lower-casing is the same everywhere.
 PLAIN_BELOW = 0x300
 
@@ -68,12 +75,14 @@ class Splitter:
         # Capitals whose small letters lie beyond what the plain pattern knows as letters.
         beyond = "".join(c for c in low if any(x >= chr(PLAIN_BELOW) and unicodedata.category(x)[0] in "LN" for x in c.lower()))
         self.rare = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]|[{beyond}]")
-        # Blanks to Python but not to the pattern, or the other way round; and what may begin a special token.
-        self.odd = re.compile(f"[^\x00-{chr(PLAIN_BELOW - 1)}]|[\x1c-\x1f\x85\xa0{beyond}]|<\\|")
+        # Blanks to Python but not to the pattern, or the other way round; and what may begin a special token. Arrow reads it, too.
+        self.odd = f"[^\\x00-{chr(PLAIN_BELOW - 1)}]|[\\x1c-\\x1f\\x85\\xa0{beyond}]|<\\|"
 
-    def stretches(self, text: str) -> list[str] | None:
-        """What blanks part, lower-cased: no word spans a blank. None for texts that need more care."""
-        return text.lower().split() if self.odd.search(text) is None else None
+    def stretches(self, texts: pa.Array) -> tuple[pa.Array, pa.ListArray]:
+        """Which texts need more care; and what blanks part in the others, A-Z lower-cased: no word spans a blank."""
+        texts = pc.fill_null(texts, "")
+        odd = pc.match_substring_regex(texts, self.odd)
+        return odd, pc.ascii_split_whitespace(pc.ascii_lower(pc.if_else(odd, pa.scalar("", texts.type), texts)))
 
     def words(self, text: str) -> list[str]:
         if self.rare.search(text) is None:
@@ -247,20 +256,20 @@ def word_counts(docs: DataFrame, path: str) -> DataFrame:
 
         def run(texts):
             nonlocal held, words
-            for t in texts:
-                parts = splitter.stretches(t or "")
-                if parts is not None:
-                    held.update(parts)
-                else:
-                    for own, _ in splitter.pieces(t):
-                        words.update(own)
+            odd, parts = splitter.stretches(texts)
+            counts = pc.value_counts(parts.values)
+            for stretch, n in zip(_strings(counts.field("values")), counts.field("counts").tolist()):
+                held[stretch] += n
+            for t in texts.filter(odd).to_pylist():
+                for own, _ in splitter.pieces(t):
+                    words.update(own)
             if len(held) + len(words) > COUNT_FLUSH:
                 yield counted()
                 held, words = Counter(), Counter()
 
         def counted():
             for stretch, n in held.items():
-                for w in splitter.plain.findall(stretch):
+                for w in splitter.plain.findall(stretch.lower()):
                     words[w] += n
             return list(words), list(words.values())
 
@@ -274,19 +283,19 @@ def word_counts(docs: DataFrame, path: str) -> DataFrame:
     return _map_with_rest(docs, make, schema).groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def _map_with_rest(docs: DataFrame, make, schema: StructType) -> DataFrame:
-    """``map_rows`` over texts for a function that also has something to say when the task ends."""
-    import pyarrow as pa
-    from pyspark.sql.pandas.types import to_arrow_schema
+def _strings(values: pa.Array) -> list[str]:
+    return values.to_numpy(zero_copy_only=False).tolist()
+
 
+def _map_with_rest(docs: DataFrame, make, schema: StructType) -> DataFrame:
+    """Batches of texts to rows, for a function that also has something to say when the task ends."""
     arrow = to_arrow_schema(schema)
 
     def run(batches):
         each, rest = make()
         out = lambda g: (pa.RecordBatch.from_arrays([pa.array(v, type=f.type) for v, f in zip(x, arrow)], schema=arrow) for x in g)
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                yield from out(each(batch.slice(at, 256).column(0).to_pylist()))
+            yield from out(each(batch.column(0)))
         yield from out(rest())
 
     bounded_batches(docs.sparkSession)
@@ -326,25 +335,38 @@ def build_lexicon(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> str:
     return name
 
 
+class SizedMemo(Memo):
+    """A memo bounded by the size of its keys and values, too: it outlives a task."""
+
+    size = 0
+
+    def __missing__(self, key):
+        out = self.fn(key)
+        self.size += len(key) + len(out)
+        if len(self) >= self.most or self.size > MEMO_BYTES:
+            self.clear()
+            self.size = len(key) + len(out)
+        self[key] = out
+        return out
+
+
 class Codec:
-    """Encoder and decoder of one task."""
+    """Encoder and decoder."""
 
     def __init__(self, path: str, lexicon: Lexicon | None):
         self.splitter, self.merger, self.lexicon = splitter_of(path), merger_of(path), lexicon
         self.token = {i: t for t, i in self.merger.vocab.items()} | {i: t for t, i in self.splitter.special.items()}
-        self.memo = Memo(lambda w: struct.pack(f"<{len(i := self.word_ids(w))}I", *i))
-        self.whole = Memo(lambda stretch: b"".join(map(self.memo.__getitem__, self.splitter.plain.findall(stretch))))
-        self.spoken = Memo(lambda b: " ".join(map(self.token.__getitem__, struct.unpack(f"<{len(b) // 4}I", b))))
+        #: The bytes of each token behind a blank, by id.
+        self.spelled = pa.array([f" {self.token.get(i, '')}".encode() for i in range(max(self.token) + 1)], pa.large_binary())
+        self.memo = SizedMemo(lambda w: struct.pack(f"<{len(i := self.word_ids(w))}I", *i))
+        self.whole = SizedMemo(lambda stretch: b"".join(map(self.memo.__getitem__, self.splitter.plain.findall(stretch.lower()))))
 
     def word_ids(self, word: str) -> list[int]:
         known = self.lexicon.ids(word) if self.lexicon else None
         return self.merger.ids(word) if known is None else known
 
     def encode(self, text: str) -> list[bytes]:
-        """Ids as little-endian 32-bit integers, one string of bytes for each word, or for all words between two blanks."""
-        parts = self.splitter.stretches(text)
-        if parts is not None:
-            return list(map(self.whole.__getitem__, parts))
+        """Ids of any text as little-endian 32-bit integers, one string of bytes for each word."""
         out: list[bytes] = []
         for words, special in self.splitter.pieces(text):
             out += map(self.memo.__getitem__, words)
@@ -352,9 +374,39 @@ class Codec:
                 out.append(np.array([special], "<u4").tobytes())
         return out
 
+    def encode_all(self, texts: pa.Array) -> list[bytes | memoryview]:
+        """The ids of each text. Each different stretch is looked up once; Arrow copies its ids to all its places."""
+        odd, parts = self.splitter.stretches(texts)
+        stretches = parts.values.dictionary_encode()
+        each = pa.array(list(map(self.whole.__getitem__, _strings(stretches.dictionary))), pa.large_binary())
+        data, at = _data_and_ends(each.take(stretches.indices))
+        ends = at[parts.offsets.to_numpy()].tolist()
+        out = [data[a:b] for a, b in zip(ends, ends[1:])]
+        for i in np.flatnonzero(odd.to_numpy(zero_copy_only=False)):
+            out[i] = b"".join(self.encode(texts[i].as_py()))
+        return out
+
+    def decode_all(self, ids: list[bytes | memoryview]) -> list[memoryview]:
+        """Tokens joined by blanks, in UTF-8: this tokeniser's file names no decoder."""
+        joined = np.frombuffer(b"".join(ids), "<u4")
+        data, at = _data_and_ends(self.spelled.take(pa.array(joined)))
+        ends = at[np.cumsum([0] + [len(i) // 4 for i in ids])].tolist()
+        return [data[a:b][1:] for a, b in zip(ends, ends[1:])]
+
     def decode(self, parts: list[bytes]) -> str:
-        """Tokens joined by blanks: this tokeniser's file names no decoder."""
-        return " ".join(map(self.spoken.__getitem__, parts))
+        return str(self.decode_all([b"".join(parts)])[0], "utf-8")
+
+
+def _data_and_ends(values: pa.LargeBinaryArray) -> tuple[memoryview, np.ndarray]:
+    """The bytes of all values one after the other, and where each one begins; the last entry is the end."""
+    _, ends, data = values.buffers()
+    return memoryview(data or b"").cast("B"), np.frombuffer(ends, np.int64) if len(values) else np.zeros(1, np.int64)
+
+
+@functools.lru_cache(1)
+def codec_of(path: str, lexicon: str) -> Codec:
+    """One for all tasks of a worker process, with the words that it has met. ``lexicon`` is new for every run."""
+    return Codec(path, Lexicon(lexicon))
 
 
 CODED = StructType(
@@ -367,22 +419,12 @@ def encode_decode(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> Data
     """One row per document: number of ids, digest of the ids, digest of the decoded text."""
     name = build_lexicon(docs, path, most)
 
-    def make():
-        codec = Codec(path, Lexicon(SparkFiles.get(name)))
-
-        def run(ids, texts):
-            n, a, b = [], [], []
-            for t in texts:
-                parts = codec.encode(t or "")
-                raw = b"".join(parts)
-                n.append(len(raw) // 4)
-                a.append(hashlib.sha256(raw).hexdigest())
-                b.append(hashlib.sha256(codec.decode([p for p in parts if p]).encode("utf-8")).hexdigest())
-            yield ids, n, a, b
-
-        return run
+    def columns(codec, texts):
+        ids = codec.encode_all(texts)
+        digests = ([hashlib.sha256(x).hexdigest() for x in of] for of in (ids, codec.decode_all(ids)))
+        return [len(x) // 4 for x in ids], *digests
 
-    return map_rows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), ["doc_id", "text"], make, CODED)
+    return _map_coded(docs, path, name, columns, CODED)
 
 
 def token_ids(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> DataFrame:
@@ -391,16 +433,25 @@ def token_ids(docs: DataFrame, path: str, most: int = LEXICON_WORDS) -> DataFram
 
     name = build_lexicon(docs, path, most)
 
-    def make():
-        codec = Codec(path, Lexicon(SparkFiles.get(name)))
+    def columns(codec, texts):
+        return ([np.frombuffer(x, "<u4").tolist() for x in codec.encode_all(texts)],)
 
-        def run(ids, texts):
-            yield ids, [np.frombuffer(b"".join(codec.encode(t or "")), "<u4").tolist() for t in texts]
+    schema = StructType([StructField("doc_id", LongType()), StructField("ids", ArrayType(IntegerType()))])
+    return _map_coded(docs, path, name, columns, schema)
 
-        return run
 
-    schema = StructType([StructField("doc_id", LongType()), StructField("ids", ArrayType(IntegerType()))])
-    return map_rows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), ["doc_id", "text"], make, schema)
+def _map_coded(docs: DataFrame, path: str, name: str, columns, schema: StructType) -> DataFrame:
+    """doc_id, and the columns that a function makes of a codec and a batch of texts."""
+    arrow = to_arrow_schema(schema)
+
+    def run(batches):
+        codec = codec_of(path, SparkFiles.get(name))
+        for batch in batches:
+            made = zip(columns(codec, batch.column(1)), list(arrow)[1:], strict=True)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(v, type=f.type) for v, f in made)], schema=arrow)
+
+    bounded_batches(docs.sparkSession)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
 
 def decode_ids(encoded: DataFrame, path: str) -> DataFrame:
